@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import fingerprints, ngram_join, packing
+from . import fingerprints, ngram_join, packing, substrings
 from .shared import table
 
 
@@ -18,6 +18,10 @@ def op3_multiset_fingerprint(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.fingerprints(table(spark, sf_dir, "documents"))
 
 
+def op4_fm_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substrings.remove_repeated(table(spark, sf_dir, "documents"), texts=False).drop("kept_text")
+
+
 def op10_hilbert_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from inclusion_engine import _tokenizer_assets
 
@@ -27,9 +31,11 @@ def op10_hilbert_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_ngram_jaccard_join": op2_ngram_jaccard_join,
     "op3_multiset_fingerprint": op3_multiset_fingerprint,
+    "op4_fm_substring_dedup": op4_fm_substring_dedup,
     "op10_hilbert_packing": op10_hilbert_packing,
 }
 
 ORACLES: dict[str, str] = {
     "op2_ngram_jaccard_join": ngram_join.ORACLE,
+    "op4_fm_substring_dedup": substrings.ORACLE,
 }
