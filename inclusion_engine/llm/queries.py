@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import context_tree, fingerprints, ngram_join, packing, substrings
+from . import context_tree, fingerprints, ngram_join, packing, substrings, toxicity
 from .shared import table
 
 
@@ -22,6 +22,11 @@ def op4_fm_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substrings.remove_repeated(table(spark, sf_dir, "documents"), texts=False).drop("kept_text")
 
 
+def op5_toxicity_grammar(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return toxicity.scored(docs, toxicity.fit(docs, table(spark, sf_dir, "labels"))).drop("clauses")
+
+
 def op8_context_tree_score(spark: SparkSession, sf_dir: str) -> DataFrame:
     return context_tree.scores(table(spark, sf_dir, "documents"))
 
@@ -36,6 +41,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_ngram_jaccard_join": op2_ngram_jaccard_join,
     "op3_multiset_fingerprint": op3_multiset_fingerprint,
     "op4_fm_substring_dedup": op4_fm_substring_dedup,
+    "op5_toxicity_grammar": op5_toxicity_grammar,
     "op8_context_tree_score": op8_context_tree_score,
     "op10_hilbert_packing": op10_hilbert_packing,
 }

@@ -16,6 +16,9 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 SLICE_BYTES = 4_000_000
+#: Letters, apostrophes and all bytes beyond ASCII: what words of prose are made of.
+IS_LETTER = np.zeros(256, dtype=bool)
+IS_LETTER[[0x27, *range(0x41, 0x5B), *range(0x61, 0x7B), *range(0x80, 0x100)]] = True
 _RANDOM = np.random.default_rng(0x5EED)
 _TABLE = _RANDOM.integers(1, 2**63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 IS_SPACE = np.zeros(256, dtype=bool)
@@ -77,11 +80,11 @@ def column_bytes(column: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.nda
     return whole[offs[0] : offs[-1]], offs - offs[0]
 
 
-def slices(batch: pa.RecordBatch, text: str = "text", limit: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
+def slices(batch: pa.RecordBatch, limit: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
     """Cut a batch so that each part holds at most ``limit`` text bytes, or one text."""
     if not batch.num_rows:
         return
-    lengths = pc.fill_null(pc.binary_length(batch.column(batch.schema.get_field_index(text))), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+    lengths = pc.fill_null(pc.binary_length(batch.column(batch.schema.get_field_index("text"))), 0).to_numpy(zero_copy_only=False).astype(np.int64)
     total, begin = np.concatenate([[0], np.cumsum(lengths)]), 0
     while begin < batch.num_rows:
         stop = int(np.searchsorted(total, total[begin] + limit, side="right")) - 1
@@ -90,14 +93,14 @@ def slices(batch: pa.RecordBatch, text: str = "text", limit: int = SLICE_BYTES)
         begin = stop
 
 
-def words(column: pa.Array, lower: bool = False) -> Words:
-    """Find and hash every word of a column."""
+def words(column: pa.Array, lower: bool = False, letters: bool = False) -> Words:
+    """Find and hash every word of a column; with ``letters``, words end at any other character."""
     buf, offs = column_bytes(column)
     n, texts = len(buf), len(offs) - 1
     if not n:
         none = np.zeros(0, dtype=np.int64)
         return Words(buf, offs, none, none, np.zeros(0, dtype=np.uint64), np.zeros(texts + 1, dtype=np.int64))
-    inside = ~IS_SPACE[buf]
+    inside = IS_LETTER[buf] if letters else ~IS_SPACE[buf]
     edge = np.zeros(n + 1, dtype=bool)
     edge[offs] = True
     begins = inside.copy()
@@ -109,15 +112,22 @@ def words(column: pa.Array, lower: bool = False) -> Words:
     if not len(start):
         return Words(buf, offs, start, end, np.zeros(0, dtype=np.uint64), first)
     span = np.diff(np.append(start, n))
-    # white space hashes to 0, so the sum from one start to the next is that of the word alone
+    # what is outside words hashes to 0, so the sum from one start to the next is that of the word alone
     place = np.arange(start[0], n) - np.repeat(start, span)
     width = end - start
     np.minimum(place, np.repeat(width, span), out=place)
     value = (_LOWER if lower else _TABLE)[buf[start[0] :]] * powers(int(width.max()) + 1)[place]
+    if letters:
+        value *= inside[start[0] :]
     total = np.add.reduceat(value, start - start[0])
     return Words(buf, offs, start, end, mix(total + width.astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93)), first)
 
 
+def hash_words(items: list[str]) -> np.ndarray:
+    """The hashes that ``words`` gives to these words."""
+    return np.concatenate([words(pa.array([x])).hash for x in items]) if items else np.zeros(0, dtype=np.uint64)
+
+
 def runs(h: np.ndarray, length: int) -> np.ndarray:
     """A hash for each run of ``length`` consecutive word hashes (one for each start)."""
     n = len(h) - length + 1
