@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import context_tree, fingerprints, ngram_join, packing, substrings, toxicity
+from . import context_tree, fingerprints, mixing, ngram_join, packing, secrets_scan, substrings, toxicity
 from .shared import table
 
 
@@ -27,10 +27,20 @@ def op5_toxicity_grammar(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.scored(docs, toxicity.fit(docs, table(spark, sf_dir, "labels"))).drop("clauses")
 
 
+def op6_forest_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    forest = secrets_scan.train(secrets_scan.labelled_findings(spark))
+    return secrets_scan.findings(table(spark, sf_dir, "documents"), forest)
+
+
 def op8_context_tree_score(spark: SparkSession, sf_dir: str) -> DataFrame:
     return context_tree.scores(table(spark, sf_dir, "documents"))
 
 
+def op9_fair_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "source", "n_chars")
+    return mixing.scheduled(docs)
+
+
 def op10_hilbert_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from inclusion_engine import _tokenizer_assets
 
@@ -42,7 +52,9 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_multiset_fingerprint": op3_multiset_fingerprint,
     "op4_fm_substring_dedup": op4_fm_substring_dedup,
     "op5_toxicity_grammar": op5_toxicity_grammar,
+    "op6_forest_secret_scan": op6_forest_secret_scan,
     "op8_context_tree_score": op8_context_tree_score,
+    "op9_fair_mixing": op9_fair_mixing,
     "op10_hilbert_packing": op10_hilbert_packing,
 }
 
