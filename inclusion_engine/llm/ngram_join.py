@@ -1,22 +1,24 @@
 """Set-similarity join of documents on word shingles by universe partitioning.
 
-Shingle hashes are split into contiguous segments, as many as the size band
+Shingle hashes are split into contiguous segments, as many (m) as the size band
 asks for.  Two sets whose symmetric difference is at most H differ in at most H
-of m segments, so among the H + 1 segments that come first in one global order
-of contents (rarest first: the cost-based allocation) they share one unchanged
-segment.  Sets of the smallest band index every segment and all its one-element
-deletions, which bear one difference in a segment, so half as many segments do.
-Shared segments give candidates; every link is verified on the whole sets.
-
-Costs come from a bounded sample of shingle frequencies; they steer which
-segments are indexed, never whether a link is found.  Copies of a set are
-indexed once for each task.  A bucket of candidates is first verified as a star;
-only members that stay in different components are then compared with each
-other, so a group of near copies is never expanded into all its pairs.
+of the m segments, so in one global order of segment contents they share one of
+the H + 1 segments that each has first.  The order is by cost: how many documents
+have that very segment, empty segments last.  A document needs only as many of
+its shared segments as its unshared ones leave of H + 1; most need none.  Sets of
+the small bands index every segment and all its one-element deletions instead,
+which bear one difference in a segment, so half as many segments do.  Shared
+segments give candidates; every link is verified on the whole sets.
+
+Copies of a set are indexed once for each task.  A bucket of candidates is first
+verified as a star around the member that is in most buckets; only members that
+stay in different components are then compared with each other, so a group of
+near copies is not expanded into all its pairs.
 
 Rows: null or empty text, or no words: an empty set, linked with nothing.  A null
 doc_id takes no part in links and keeps a null component.  Repeated doc_ids are
-one node.  Extra columns are ignored.  An empty table gives an empty result.
+one node if their texts are equal; with several texts, a doc_id has the links of
+all of them.  Extra columns are ignored.  An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -33,9 +35,9 @@ from .components import components
 from .shared import forget, partitions, written
 
 WIDTH = 5
-SMALL = 16
-SAMPLE_DOCS = 4000
-FREQUENT = 8
+#: Up to this size, segments and their one-element deletions are indexed.
+SMALL = 24
+SLICE_ROWS = 30_000
 
 
 def shingle_sets(column: pa.Array, width: int = WIDTH) -> list[np.ndarray]:
@@ -60,63 +62,80 @@ def most_different(s: int, y: int, percent: int) -> int:
 
 def schemes(s: int, percent: int) -> list[tuple[int, int]]:
     """(band limit, largest partner) of each segmentation in which a set of this size is indexed."""
-    band = SMALL
+    band = 6
     while band < s:
         band *= 2
     largest = 100 * s // percent
     return [(band, min(largest, band))] + ([(2 * band, largest)] if largest > band else [])
 
 
-def signatures(s: np.ndarray, frequent: np.ndarray, percent: int = 75) -> np.ndarray:
-    """The signatures under which a sorted set of hashes is indexed."""
-    out = []
-    mixed = tb.mix(s)
-    if len(frequent):
-        common = frequent[np.minimum(np.searchsorted(frequent, s), len(frequent) - 1)] == s
-    else:
-        common = np.zeros(len(s), dtype=bool)
-    high = (s >> np.uint64(32)).astype(np.uint64)
+def segments(band: int, percent: int) -> int:
+    most = most_different(band, band, percent)
+    return (most + 2) // 2 if band <= SMALL else -(-115 * (most + 1) // 100)
+
+
+def _name(i: np.ndarray, band: int) -> np.ndarray:
+    return (np.asarray(i).astype(np.uint64) + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15) ^ np.uint64(band)
+
+
+def _places(s: np.ndarray, m: int) -> np.ndarray:
+    return (((s >> np.uint64(32)) * np.uint64(m)) >> np.uint64(32)).astype(np.int64)
+
+
+def signatures(s: np.ndarray, percent: int = 75) -> list[np.ndarray]:
+    """The signatures of a sorted set of hashes in each of its schemes."""
+    out, mixed = [], tb.mix(s)
     for band, partner in schemes(len(s), percent):
-        most = most_different(band, band, percent)
-        m = (most + 2) // 2 if band == SMALL else -(-115 * (most + 1) // 100)
-        place = ((high * np.uint64(m)) >> np.uint64(32)).astype(np.int64)
+        m = segments(band, percent)
+        place = _places(s, m)
         begin = np.flatnonzero(np.diff(place, prepend=-1))
         filled = place[begin]
-        name = lambda i, band=band: (np.asarray(i).astype(np.uint64) + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15) ^ np.uint64(band)
         content = np.add.reduceat(mixed, begin)
-        if band == SMALL:
+        if band <= SMALL:
             total = np.zeros(m, dtype=np.uint64)
             total[filled] = content
-            out += [tb.mix(total + name(np.arange(m))), tb.mix(total[place] - mixed + name(place))]
+            sig = [tb.mix(total + _name(np.arange(m), band))]
+            if most_different(len(s), partner, percent) or most_different(len(s), -(-percent * len(s) // 100), percent):
+                sig.append(tb.mix(total[place] - mixed + _name(place, band)))
+            out.append(np.unique(np.concatenate(sig)))
             continue
+        sig = tb.mix(content + _name(filled, band))
         need = min(m, most_different(len(s), partner, percent) + 1)
-        rare = np.minimum(np.add.reduceat((~common).astype(np.int64), begin), 254)
-        sig = tb.mix(content + name(filled))
-        order = ((255 - rare).astype(np.uint64) << np.uint64(56)) | (sig >> np.uint64(8))
-        if need < len(sig):
-            sig = sig[np.argpartition(order, need - 1)[:need]]
-        elif need > len(sig):
-            empty = np.setdiff1d(np.arange(m), filled)
-            blank = tb.mix(name(empty))
-            sig = np.concatenate([sig, np.sort(blank)[: need - len(sig)]])
+        if need > len(sig):
+            blank = np.sort(tb.mix(_name(np.setdiff1d(np.arange(m), filled), band)))
+            sig = np.concatenate([sig, blank[: need - len(sig)]])
         out.append(sig)
-    return np.concatenate(out)
+    return out
 
 
-def _sizes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        for part in tb.slices(batch):
-            sets = shingle_sets(part.column(1))
-            a = [int(x.sum(dtype=np.uint64)) if len(x) else 0 for x in sets]
-            b = [int(np.bitwise_xor.reduce(tb.mix(x))) if len(x) else 0 for x in sets]
-            yield pa.record_batch([part.column(0), pa.array([len(x) for x in sets], pa.int64()), pa.array(np.array(a, dtype=np.uint64).view(np.int64)), pa.array(np.array(b, dtype=np.uint64).view(np.int64))], names=["doc_id", "n_shingles", "fa", "fb"])
+def spare(s: np.ndarray, percent: int) -> list[int]:
+    """For each scheme of a set: how many of its segments may be left out, -1 where none is to be chosen."""
+    out = []
+    for band, partner in schemes(len(s), percent):
+        if band <= SMALL:
+            out.append(-1)
+            continue
+        m = segments(band, percent)
+        filled = 1 + int(np.count_nonzero(np.diff(_places(s, m))))
+        out.append(max(filled - min(m, most_different(len(s), partner, percent) + 1), 0))
+    return out
 
 
-def _hashes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        for part in tb.slices(batch):
-            sets = shingle_sets(part.column(1))
-            yield pa.record_batch([pa.array(np.concatenate(sets).view(np.int64))], names=["h"])
+def _sizes(percent: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in tb.slices(batch):
+                sets = shingle_sets(part.column(1))
+                a = [int(x.sum(dtype=np.uint64)) if len(x) else 0 for x in sets]
+                b = [int(np.bitwise_xor.reduce(tb.mix(x))) if len(x) else 0 for x in sets]
+                left = [(spare(x, percent) + [-1])[:2] if len(x) else [-1, -1] for x in sets]
+                yield pa.record_batch([part.column(0), pa.array([len(x) for x in sets], pa.int64()), pa.array(np.array(a, dtype=np.uint64).view(np.int64)), pa.array(np.array(b, dtype=np.uint64).view(np.int64)), pa.array([x[0] for x in left], pa.int32()), pa.array([x[1] for x in left], pa.int32())], names=SIZES_NAMES)
+
+    return run
+
+
+SIZES = "doc_id long, n_shingles long, fa long, fb long, spare0 int, spare1 int"
+SIZES_NAMES = [x.split()[0] for x in SIZES.split(", ")]
 
 
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -125,51 +144,101 @@ def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.record_batch([part.column(0), pa.array([x.tobytes() for x in shingle_sets(part.column(1))], pa.large_binary()).cast(pa.binary())], names=["doc_id", "shingles"])
 
 
-def _indexer(frequent: np.ndarray, parts: int, percent: int):
+def _narrow(x: np.ndarray) -> bytes:
+    """The upper 48 bits; the rest follows from the part."""
+    return x.astype("<u8").view(np.uint8).reshape(-1, 8)[:, 2:].tobytes()
+
+
+def _widen(raw: bytes) -> np.ndarray:
+    out = np.zeros((len(raw) // 6, 8), dtype=np.uint8)
+    out[:, 2:] = np.frombuffer(raw, dtype=np.uint8).reshape(-1, 6)
+    return out.view("<u8").ravel().astype(np.uint64)
+
+
+def _indexer(parts: int, percent: int):
     def index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[tuple[int, int]] = set()
         for batch in batches:
-            for part in tb.slices(batch):
-                ids = part.column(0).to_pylist()
-                sig, doc, docs = [], [], []
-                for i, s in zip(ids, shingle_sets(part.column(1)), strict=True):
-                    if i is None or not len(s):
-                        continue
-                    mark = (int(s.sum(dtype=np.uint64)), len(s))
-                    if mark in seen:
+            for whole in tb.slices(batch):
+                for k in range(0, whole.num_rows, SLICE_ROWS):
+                    part = whole.slice(k, SLICE_ROWS)
+                    sig, at, docs = [], [], []
+                    for i, s in zip(part.column(0).to_pylist(), shingle_sets(part.column(1)), strict=True):
+                        mark = (int(s.sum(dtype=np.uint64)), len(s))
+                        if i is None or not len(s) or mark in seen:
+                            continue
+                        seen.add(mark)
+                        for scheme, x in enumerate(signatures(s, percent)):
+                            sig.append(x)
+                            at.append(np.full(len(x), 2 * len(docs) + scheme, dtype=np.uint16))
+                        docs.append(i)
+                    if not docs:
                         continue
-                    seen.add(mark)
-                    x = signatures(s, frequent, percent)
-                    sig.append(x)
-                    doc.append(np.full(len(x), len(docs), dtype=np.uint32))
-                    docs.append(i)
-                if not docs:
-                    continue
-                sig, doc, docs = np.concatenate(sig), np.concatenate(doc), np.array(docs, dtype=np.int64)
-                to = (sig % np.uint64(parts)).astype(np.int64)
-                order = np.argsort(to, kind="stable")
-                sig, doc, to = sig[order], doc[order], to[order]
-                cut = np.flatnonzero(np.diff(to, prepend=-1)).tolist() + [len(to)]
-                rows: list[tuple] = []
-                for a, b in zip(cut[:-1], cut[1:], strict=True):
-                    used, at = np.unique(doc[a:b], return_inverse=True)
-                    rows.append((int(to[a]), sig[a:b].tobytes(), at.astype(np.uint32).tobytes(), docs[used].tobytes()))
-                part_, s_, d_, i_ = zip(*rows, strict=True)
-                yield pa.record_batch([pa.array(part_, pa.int32()), pa.array(s_, pa.binary()), pa.array(d_, pa.binary()), pa.array(i_, pa.binary())], names=["part", "sigs", "at", "docs"])
+                    sig, at, docs = np.concatenate(sig), np.concatenate(at), np.array(docs, dtype=np.int64)
+                    to = ((sig & np.uint64(0xFFFF)) % np.uint64(parts)).astype(np.uint16) if parts <= 0xFFFF else (sig % np.uint64(parts)).astype(np.int64)
+                    order = np.argsort(to, kind="stable")
+                    sig, at, to = sig[order], at[order], to[order].astype(np.int64)
+                    cut = np.flatnonzero(np.diff(to, prepend=-1)).tolist() + [len(to)]
+                    rows: list[tuple] = []
+                    for a, b in zip(cut[:-1], cut[1:], strict=True):
+                        # at is in order of documents: the first of each, and steps from one to the next
+                        used = np.unique(at[a:b] >> 1)
+                        place = np.searchsorted(used, at[a:b] >> 1).astype(np.uint16) * 2 + (at[a:b] & 1)
+                        ids = docs[used]
+                        rows.append((int(to[a]), _narrow(sig[a:b]), place.astype(np.uint16).tobytes(), np.diff(ids, prepend=0).astype(np.int64).tobytes()))
+                    cols = list(zip(*rows, strict=True))
+                    kinds = [pa.int32(), pa.binary(), pa.binary(), pa.binary()]
+                    yield pa.record_batch([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], names=["part", "sigs", "at", "docs"])
 
     return index
 
 
-def _buckets(group: pa.Table) -> pa.Table:
-    """The signatures of a part that several documents have, with each of these documents."""
-    blob = [group.column(k).to_pylist() for k in ("sigs", "at", "docs")]
-    sig = np.concatenate([np.frombuffer(x, dtype=np.uint64) for x in blob[0]])
-    doc = np.concatenate([np.frombuffer(d, dtype=np.int64)[np.frombuffer(a, dtype=np.uint32)] for a, d in zip(*blob[1:], strict=True)])
-    order = np.argsort(sig, kind="stable")
-    sig, doc = sig[order], doc[order]
-    begin = np.flatnonzero(np.concatenate([[True], sig[1:] != sig[:-1]]))
-    keep = np.repeat(np.diff(np.append(begin, len(sig))) > 1, np.diff(np.append(begin, len(sig))))
-    return pa.table({"sig": pa.array(sig[keep].view(np.int64)), "id": pa.array(doc[keep])})
+def _counted(parts: int):
+    """The signatures of a part that several documents have, for each part of documents: signature, number of documents, document, scheme."""
+
+    def run(group: pa.Table) -> pa.Table:
+        part = group.column("part")[0].as_py()
+        blob = [group.column(k).to_pylist() for k in ("sigs", "at", "docs")]
+        sig = _widen(b"".join(blob[0])) | np.uint64(part & 0xFFFF)
+        at = [np.frombuffer(x, dtype=np.uint16) for x in blob[1]]
+        doc = np.concatenate([np.cumsum(np.frombuffer(d, dtype=np.int64))[a >> 1] for a, d in zip(at, blob[2], strict=True)])
+        scheme = (np.concatenate(at) & 1).astype(np.uint8)
+        order = np.argsort(sig, kind="stable")
+        s = sig[order]
+        begin = np.flatnonzero(np.concatenate([[True], s[1:] != s[:-1]]))
+        size = np.diff(np.append(begin, len(s)))
+        many = np.repeat(size > 1, size)
+        count, keep = np.repeat(size, size)[many], order[many]
+        sig, doc, scheme = sig[keep], doc[keep], scheme[keep]
+        to = (tb.mix(doc.view(np.uint64)) % np.uint64(parts)).astype(np.int64)
+        order = np.argsort(to, kind="stable")
+        cut = np.flatnonzero(np.diff(to[order], prepend=-1)).tolist() + [len(to)]
+        rows = []
+        for a, b in zip(cut[:-1], cut[1:], strict=True):
+            k = order[a:b]
+            rows.append((int(to[k[0]]), sig[k].tobytes(), count[k].astype(np.int32).tobytes(), doc[k].tobytes(), scheme[k].tobytes()))
+        cols = list(zip(*rows, strict=True)) if rows else [[]] * 5
+        return pa.table([pa.array(c, t) for c, t in zip(cols, [pa.int64()] + [pa.binary()] * 4, strict=True)], names=["home", "sigs", "counts", "docs", "schemes"])
+
+    return run
+
+
+def _chosen(left: pa.Table, right: pa.Table) -> pa.Table:
+    """Of each document's shared signatures, the cheapest that its unshared ones leave of the H + 1 needed."""
+    none = pa.table({"sig": pa.array([], pa.int64()), "id": pa.array([], pa.int64())})
+    if not left.num_rows:
+        return none
+    sig, count, doc, scheme = (np.frombuffer(b"".join(left.column(k).to_pylist()), dtype=t) for k, t in (("sigs", np.uint64), ("counts", np.int32), ("docs", np.int64), ("schemes", np.uint8)))
+    ids, at = np.unique(right.column("doc_id").to_numpy(), return_index=True)
+    spares = np.stack([right.column(k).to_numpy()[at] for k in ("spare0", "spare1")])
+    order = np.lexsort((sig, count, scheme, doc))
+    sig, doc, scheme = sig[order], doc[order], scheme[order]
+    begin = np.flatnonzero(np.concatenate([[True], (doc[1:] != doc[:-1]) | (scheme[1:] != scheme[:-1])]))
+    size = np.diff(np.append(begin, len(doc)))
+    free = spares[scheme[begin], np.searchsorted(ids, doc[begin])]
+    keep = np.where(free < 0, size, np.maximum(size - free, 0))
+    mine = np.arange(len(doc)) - np.repeat(begin, size) < np.repeat(keep, size)
+    return pa.table({"sig": pa.array(sig[mine].view(np.int64)), "id": pa.array(doc[mine])})
 
 
 def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -184,14 +253,6 @@ def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.record_batch([batch.column(0), batch.column(1), pa.array(n)], names=["a", "b", "shared"])
 
 
-def frequent_shingles(docs: DataFrame) -> np.ndarray:
-    """Shingles that are common in a sample of about SAMPLE_DOCS documents; at most the sample's shingles / FREQUENT values."""
-    every = max(1, docs.count() // SAMPLE_DOCS)
-    sample = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(every)) == 0).mapInArrow(_hashes, "h long")
-    rows = sample.groupBy("h").count().where(F.col("count") >= FREQUENT).select("h").toPandas()
-    return np.sort(rows["h"].to_numpy(dtype=np.int64, copy=True).view(np.uint64))
-
-
 def _links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs (a, b, na, nb) that link."""
     with_a = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("sa")), "a")
@@ -200,38 +261,60 @@ def _links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return shared.join(pairs, ["a", "b"]).where(F.lit(100) * F.col("shared") >= F.lit(percent) * (F.col("na") + F.col("nb") - F.col("shared"))).select("a", "b")
 
 
+def _candidates(docs: DataFrame, sizes: DataFrame, same: DataFrame, parts: int, percent: int) -> DataFrame:
+    """(sig, id, n): the chosen signatures that several different sets have; id is the first doc_id of a set."""
+    index = docs.mapInArrow(_indexer(parts, percent), "part int, sigs binary, at binary, docs binary")
+    shared = index.groupBy("part").applyInArrow(_counted(parts), "home long, sigs binary, counts binary, docs binary, schemes binary")
+    known = sizes.where("doc_id is not null").mapInArrow(_homes(parts), "home long, doc_id long, spare0 int, spare1 int")
+    chosen = shared.groupBy("home").cogroup(known.groupBy("home")).applyInArrow(_chosen, "sig long, id long")
+    found = chosen.join(same, F.col("id") == F.col("doc_id")).select("sig", F.col("first").alias("id"), "n").distinct()
+    several = found.groupBy("sig").count().where("count > 1").select("sig")
+    return found.join(several, "sig", "left_semi")
+
+
+def _homes(parts: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            home = tb.mix(batch.column(0).to_numpy().view(np.uint64)) % np.uint64(parts)
+            yield pa.record_batch([pa.array(home.astype(np.int64)), batch.column(0), batch.column(4), batch.column(5)], names=["home", "doc_id", "spare0", "spare1"])
+
+    return run
+
+
+def _fetched(docs: DataFrame, asked: DataFrame) -> DataFrame:
+    """The shingle sets of the documents asked for."""
+    return written(docs.join(asked, "doc_id", "left_semi").dropDuplicates(["doc_id"]).mapInArrow(_sets, "doc_id long, shingles binary"), "sets")
+
+
 def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
     """(doc_id, n_shingles, component_id) for every row of ``docs`` (doc_id, text)."""
-    spark = docs.sparkSession
-    docs = docs.select("doc_id", "text")
-    sizes = written(docs.mapInArrow(_sizes, "doc_id long, n_shingles long, fa long, fb long"), "sizes")
-    whole = sizes.where("n_shingles > 0 and doc_id is not null").distinct()
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    parts = partitions(docs.sparkSession)
+    sizes = written(docs.mapInArrow(_sizes(percent), SIZES), "sizes")
+    whole = sizes.where("n_shingles > 0 and doc_id is not null").dropDuplicates(["doc_id", "fa", "fb", "n_shingles"])
     firsts = whole.groupBy("n_shingles", "fa", "fb").agg(F.min("doc_id").alias("first"))
     same = written(whole.join(firsts, ["n_shingles", "fa", "fb"]).select("doc_id", "first", F.col("n_shingles").alias("n")), "copies")
-
-    parts = 4 * partitions(spark)
-    index = docs.mapInArrow(_indexer(frequent_shingles(docs), parts, percent), "part int, sigs binary, at binary, docs binary")
-    found = index.groupBy("part").applyInArrow(_buckets, "sig long, id long")
-    buckets = written(found.join(same, F.col("id") == F.col("doc_id")).select("sig", F.col("first").alias("id"), "n").distinct(), "buckets")
+    buckets = written(_candidates(docs, sizes, same, parts, percent), "buckets")
 
     fits = lambda p: p.where(f"100 * least(na, nb) >= {percent} * greatest(na, nb)")
-    heads = buckets.groupBy("sig").agg(F.min_by(F.struct("id", "n"), "id").alias("head"), F.count("*").alias("k")).where("k > 1")
-    star = heads.join(buckets, "sig").where("id <> head.id").select(F.col("head.id").alias("a"), F.col("id").alias("b"), F.col("head.n").alias("na"), F.col("n").alias("nb"))
+    rank = buckets.groupBy("id").agg(F.count("*").alias("k"))
+    heads = buckets.join(rank, "id").groupBy("sig").agg(F.max_by(F.struct("id", "n"), F.struct("k", -F.col("id"))).alias("head"), F.count("*").alias("size")).where("size > 1")
+    star = heads.join(buckets, "sig").where("id <> head.id").select(F.least("head.id", "id").alias("a"), F.greatest("head.id", "id").alias("b"), F.when(F.col("head.id") < F.col("id"), F.col("head.n")).otherwise(F.col("n")).alias("na"), F.when(F.col("head.id") < F.col("id"), F.col("n")).otherwise(F.col("head.n")).alias("nb"))
     tested = written(fits(star.distinct()), "pairs")
-    several = buckets.join(heads.select("sig"), "sig", "left_semi").select("id").distinct()
-    sets = written(docs.join(several.withColumnRenamed("id", "doc_id"), "doc_id", "left_semi").dropDuplicates(["doc_id"]).mapInArrow(_sets, "doc_id long, shingles binary"), "sets")
-    links = written(_links(tested, sets, percent), "verified")
+    asked = tested.select("a").union(tested.select("b")).distinct().toDF("doc_id")
+    links = written(_links(tested, _fetched(docs, asked), percent), "verified")
     copies = same.where("doc_id <> first").select(F.col("first").alias("a"), F.col("doc_id").alias("b"))
     cc = written(components(links), "components")
 
-    placed = buckets.join(heads.select("sig"), "sig", "left_semi").join(cc, "id", "left").select("sig", "id", "n", F.coalesce("component_id", "id").alias("c"))
+    placed = buckets.join(cc, "id", "left").select("sig", "id", "n", F.coalesce("component_id", "id").alias("c"))
     mixed = placed.groupBy("sig").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("sig")
     placed = placed.join(mixed, "sig", "left_semi")
     left, right = placed.select("sig", F.col("id").alias("a"), F.col("n").alias("na"), F.col("c").alias("ca")), placed.select("sig", F.col("id").alias("b"), F.col("n").alias("nb"), F.col("c").alias("cb"))
-    rest = fits(left.join(right, "sig").where("a < b and ca <> cb")).select("a", "b", "na", "nb").distinct().join(tested, ["a", "b"], "left_anti")
-    more = _links(written(rest, "pairs"), sets, percent)
+    rest = written(fits(left.join(right, "sig").where("a < b and ca <> cb")).select("a", "b", "na", "nb").distinct().join(tested, ["a", "b"], "left_anti"), "pairs")
+    asked = rest.select("a").union(rest.select("b")).distinct().toDF("doc_id")
+    more = written(_links(rest, _fetched(docs, asked), percent), "verified")
     out = written(components(links.union(more).union(copies)), "components")
-    for t in (buckets, tested, sets, links, cc):
+    for t in (buckets, tested, links, cc, rest, more):
         forget(t)
     return sizes.join(out, sizes.doc_id == out.id, "left").select(sizes.doc_id, "n_shingles", F.coalesce("component_id", sizes.doc_id).alias("component_id"))
 
