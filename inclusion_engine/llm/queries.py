@@ -6,10 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import context_tree, fingerprints, mixing, ngram_join, packing, secrets_scan, substrings, toxicity
+from . import context_tree, cover_tree, fingerprints, mixing, ngram_join, packing, secrets_scan, substrings, toxicity
 from .shared import table
 
 
+def op1_cover_tree_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return cover_tree.near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
 def op2_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.near_duplicates(table(spark, sf_dir, "documents"))
 
@@ -48,6 +52,7 @@ def op10_hilbert_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_cover_tree_dedup": op1_cover_tree_dedup,
     "op2_ngram_jaccard_join": op2_ngram_jaccard_join,
     "op3_multiset_fingerprint": op3_multiset_fingerprint,
     "op4_fm_substring_dedup": op4_fm_substring_dedup,
@@ -59,6 +64,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 }
 
 ORACLES: dict[str, str] = {
+    "op1_cover_tree_dedup": cover_tree.ORACLE,
     "op2_ngram_jaccard_join": ngram_join.ORACLE,
     "op4_fm_substring_dedup": substrings.ORACLE,
 }
