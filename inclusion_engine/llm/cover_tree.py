@@ -100,10 +100,7 @@ def dual_traversal(a: CoverTree, b: CoverTree, limit: float) -> tuple[np.ndarray
         upto = np.cumsum(size)
         while begin < len(one):
             stop = max(int(np.searchsorted(upto, (upto[begin - 1] if begin else 0) + PAIRS_AT_ONCE, side="right")), begin + 1)
-            for x, y, d in _expanded(a, b, one[begin:stop], two[begin:stop], limit):
-                if same:
-                    keep = x <= y
-                    x, y, d = x[keep], y[keep], d[keep]
+            for x, y, d in _expanded(a, b, one[begin:stop], two[begin:stop], limit, same):
                 reach = a.radius[x] + b.radius[y]
                 keep = d <= limit + reach + SLACK
                 x, y, d, reach = x[keep], y[keep], d[keep], reach[keep]
@@ -122,7 +119,7 @@ def dual_traversal(a: CoverTree, b: CoverTree, limit: float) -> tuple[np.ndarray
     return np.concatenate([m[0] for m in maybe]), np.concatenate([m[1] for m in maybe]), whole
 
 
-def _expanded(a: CoverTree, b: CoverTree, one: np.ndarray, two: np.ndarray, limit: float) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+def _expanded(a: CoverTree, b: CoverTree, one: np.ndarray, two: np.ndarray, limit: float, same: bool) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """Pairs of children of node pairs, with the distances of their centres (large products without those surely too far); a node without children stands for itself."""
     xs, ys = [], []
     for i, j in zip(one.tolist(), two.tolist(), strict=True):
@@ -137,10 +134,15 @@ def _expanded(a: CoverTree, b: CoverTree, one: np.ndarray, two: np.ndarray, limi
                 close = np.sqrt(np.maximum(squares, 0)) <= limit + a.radius[x[part]][:, None] + b.radius[y][None] + 1e-6
                 r, c = np.nonzero(close)
                 xx, yy = x[part][r], y[c]
+                if same and i == j:
+                    xx, yy = xx[xx <= yy], yy[xx <= yy]
                 yield xx, yy, np.linalg.norm(a.points[a.centre[xx]] - b.points[b.centre[yy]], axis=1)
         else:
-            xs.append(np.repeat(x, len(y)))
-            ys.append(np.tile(y, len(x)))
+            xx, yy = np.repeat(x, len(y)), np.tile(y, len(x))
+            if same and i == j:
+                xx, yy = xx[xx <= yy], yy[xx <= yy]
+            xs.append(xx)
+            ys.append(yy)
     if xs:
         x, y = np.concatenate(xs), np.concatenate(ys)
         yield x, y, np.linalg.norm(a.points[a.centre[x]] - b.points[b.centre[y]], axis=1)

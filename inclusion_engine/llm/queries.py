@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import context_tree, cover_tree, fingerprints, mixing, ngram_join, packing, secrets_scan, substrings, toxicity
+from . import context_tree, cover_tree, fingerprints, licenses, mixing, ngram_join, packing, secrets_scan, substrings, toxicity
 from .shared import table
 
 
@@ -36,6 +36,10 @@ def op6_forest_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets_scan.findings(table(spark, sf_dir, "documents"), forest)
 
 
+def op7_patience_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.findings(table(spark, sf_dir, "documents"))
+
+
 def op8_context_tree_score(spark: SparkSession, sf_dir: str) -> DataFrame:
     return context_tree.scores(table(spark, sf_dir, "documents"))
 
@@ -58,6 +62,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_fm_substring_dedup": op4_fm_substring_dedup,
     "op5_toxicity_grammar": op5_toxicity_grammar,
     "op6_forest_secret_scan": op6_forest_secret_scan,
+    "op7_patience_license_scan": op7_patience_license_scan,
     "op8_context_tree_score": op8_context_tree_score,
     "op9_fair_mixing": op9_fair_mixing,
     "op10_hilbert_packing": op10_hilbert_packing,
