@@ -34,12 +34,20 @@ from .shared import partitions
 DIMENSIONS, BITS = 4, 10
 TIE_BITS = 63 - DIMENSIONS * BITS
 SAMPLE_PER_RANGE = 64
-CACHE = 400_000
+CACHE = 600_000
+SLOT_BITS = 20
+JOINED = 500
 _CHUNK = np.random.default_rng(0xC41).integers(1, 2**63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 
 
-def chunk_starts(buf: np.ndarray, offs: np.ndarray) -> np.ndarray:
-    """Starts of chunks that can be encoded on their own: at white space after anything that is surely not white space."""
+_ALPHA = np.zeros(256, dtype=bool)
+_ALPHA[[*range(0x41, 0x5B), *range(0x61, 0x7B)]] = True
+_MARK = np.zeros(256, dtype=bool)
+_MARK[[c for c in range(0x21, 0x7F) if not chr(c).isalnum()]] = True
+
+
+def chunk_starts(buf: np.ndarray, offs: np.ndarray, whole: bool = False) -> np.ndarray:
+    """Starts of chunks that can be encoded on their own: at white space after anything that is surely not white space and, unless ``whole``, at a mark after a letter."""
     n = len(buf)
     space = tb.IS_SPACE[buf]
     cut = np.zeros(n, dtype=bool)
@@ -49,6 +57,8 @@ def chunk_starts(buf: np.ndarray, offs: np.ndarray) -> np.ndarray:
         # fixed values: the UTF-8 forms of white space beyond ASCII, and control characters
         odd = (p1 < 0x21) | ((p2 == 0xC2) & ((p1 == 0x85) | (p1 == 0xA0))) | ((p3 == 0xE1) & (p2 == 0x9A)) | ((p3 == 0xE2) & ((p2 == 0x80) | (p2 == 0x81))) | ((p3 == 0xE3) & (p2 == 0x80))
         cut[1:] = space[1:] & ~space[:-1] & ~odd
+        if not whole:
+            cut[1:] |= _MARK[buf[1:]] & _ALPHA[p1]
     at = offs[:-1][np.diff(offs) > 0]
     cut[at] = True
     return np.flatnonzero(cut)
@@ -64,48 +74,96 @@ def chunk_hashes(buf: np.ndarray, start: np.ndarray) -> np.ndarray:
 
 
 class Encoder:
-    """Token ids of whole columns; distinct chunks are remembered up to a bound."""
+    """Token ids of whole columns; distinct chunks are remembered up to a bound.
+
+    New chunks that begin with white space and end with a sure non-space are
+    encoded joined, and told apart by the byte lengths of their tokens.
+    """
 
     def __init__(self, path: str) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.known, self.begin, self.count = np.zeros(0, dtype=np.uint64), np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64)
-        self.ids = np.zeros(0, dtype=np.uint32)
-
-    def _learn(self, hashes: np.ndarray, texts: list[str]) -> None:
-        found = [x.ids for x in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
-        count = np.fromiter(map(len, found), dtype=np.int64, count=len(found))
-        flat = np.fromiter((i for x in found for i in x), dtype=np.uint32, count=int(count.sum()))
-        begin = len(self.ids) + np.cumsum(count) - count
-        known = np.concatenate([self.known, hashes])
+        vocabulary = self.tokenizer.get_vocab(with_added_tokens=True)
+        added = {t.content for t in self.tokenizer.get_added_tokens_decoder().values()}
+        self.added = [t.encode() for t in added]
+        self.bytes_of = np.zeros(max(vocabulary.values()) + 1, dtype=np.int64)
+        for token, i in vocabulary.items():
+            # one character stands for one byte, but for added tokens
+            self.bytes_of[i] = len(token.encode()) if token in added else len(token)
+        self._clear()
+
+    def _clear(self) -> None:
+        self.known, self.entry = np.zeros(0, dtype=np.uint64), np.zeros(0, dtype=np.int64)
+        self.begin, self.count, self.ids = np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.int64), np.zeros(0, dtype=np.uint32)
+        self.slot_key, self.slot_entry = np.zeros(1 << SLOT_BITS, dtype=np.uint64), np.full(1 << SLOT_BITS, -1, dtype=np.int64)
+
+    def _encoded(self, chunks: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of all chunks one after another, and how many each has."""
+        alone = [k for k, c in enumerate(chunks) if not (c[0] in b" \t\n\r\x0b\x0c" and 0x21 <= c[-1] < 0x7F)]
+        apart = set(alone)
+        joined = [k for k in range(len(chunks)) if k not in apart]
+        texts = [b"".join(chunks[k] for k in joined[i : i + JOINED]) for i in range(0, len(joined), JOINED)] + [chunks[k] for k in alone]
+        ids = [x.ids for x in self.tokenizer.encode_batch_fast([t.decode("utf-8", "replace") for t in texts], add_special_tokens=False)]
+        flat = np.fromiter((i for x in ids for i in x), dtype=np.uint32, count=sum(map(len, ids)))
+        some = len(texts) - len(alone)
+        cut = sum(map(len, ids[:some]))
+        ends = np.cumsum(np.fromiter((len(chunks[k]) for k in joined), dtype=np.int64, count=len(joined)))
+        upto = np.searchsorted(np.cumsum(self.bytes_of[flat[:cut]]), ends, side="right")
+        count = np.zeros(len(chunks), dtype=np.int64)
+        count[joined] = np.diff(upto, prepend=0)
+        count[alone] = [len(x) for x in ids[some:]]
+        order = np.argsort(np.array(joined + alone, dtype=np.int64), kind="stable")
+        size = count[joined + alone]
+        begin = (np.cumsum(size) - size)[order]
+        total = np.cumsum(count)
+        return flat[np.arange(len(flat)) - np.repeat(total - count, count) + np.repeat(begin, count)], count
+
+    def _learn(self, hashes: np.ndarray, chunks: list[bytes]) -> None:
+        flat, count = self._encoded(chunks)
+        known, entry = np.concatenate([self.known, hashes]), np.concatenate([self.entry, len(self.begin) + np.arange(len(hashes))])
         order = np.argsort(known, kind="stable")
-        self.known, self.begin, self.count = known[order], np.concatenate([self.begin, begin])[order], np.concatenate([self.count, count])[order]
+        self.known, self.entry = known[order], entry[order]
+        self.begin, self.count = np.concatenate([self.begin, len(self.ids) + np.cumsum(count) - count]), np.concatenate([self.count, count])
         self.ids = np.concatenate([self.ids, flat])
 
-    def encode(self, buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """The ids of all texts one after another, each text closed by id 0, and the number of ids of each text."""
-        start = chunk_starts(buf, offs)
-        distinct, at, inverse = np.unique(chunk_hashes(buf, start), return_index=True, return_inverse=True)
-        if len(self.known) > CACHE:
-            self.known, self.begin, self.count, self.ids = self.known[:0], self.begin[:0], self.count[:0], self.ids[:0]
+    def _entries(self, buf: np.ndarray, start: np.ndarray, h: np.ndarray) -> np.ndarray:
+        slot = (h >> np.uint64(64 - SLOT_BITS)).astype(np.int64)
+        found = self.slot_entry[slot]
+        miss = np.flatnonzero((found < 0) | (self.slot_key[slot] != h))
+        if not len(miss):
+            return found
+        distinct, at, inverse = np.unique(h[miss], return_index=True, return_inverse=True)
         place = np.searchsorted(self.known, distinct)
         new = np.ones(len(distinct), dtype=bool) if not len(self.known) else self.known[np.minimum(place, len(self.known) - 1)] != distinct
         if new.any():
-            end = np.append(start[1:], len(buf))
-            raw = buf.tobytes()
-            self._learn(distinct[new], [raw[start[i] : end[i]].decode("utf-8", "replace") for i in at[new].tolist()])
+            end, raw = np.append(start[1:], len(buf)), memoryview(buf)
+            self._learn(distinct[new], [bytes(raw[start[i] : end[i]]) for i in miss[at[new]].tolist()])
             place = np.searchsorted(self.known, distinct)
-        begin, count = (self.begin[place][inverse], self.count[place][inverse]) if len(distinct) else (np.zeros(0, dtype=np.int64),) * 2
+        entry = self.entry[place]
+        found[miss] = entry[inverse]
+        where = (distinct >> np.uint64(64 - SLOT_BITS)).astype(np.int64)
+        where, last = np.unique(where, return_index=True)
+        self.slot_key[where], self.slot_entry[where] = distinct[last], entry[last]
+        return found
+
+    def encode(self, buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """The ids of all texts one after another, each text closed by id 0; the number of ids of each text; the hashes of the chunks, and each text's first one."""
+        if len(self.known) > CACHE:
+            self._clear()
+        raw = buf.tobytes()
+        # an added token is matched before words are split, so no cut may fall into one
+        start = chunk_starts(buf, offs, any(t in raw for t in self.added))
+        h = chunk_hashes(buf, start)
+        entry = self._entries(buf, start, h)
         first = np.searchsorted(start, offs)
         ends = first[1:]
-        begin, count = np.insert(begin, ends, len(self.ids)), np.insert(count, ends, 1)
-        source = np.append(self.ids, np.uint32(0))
+        begin, count = np.insert(self.begin[entry], ends, len(self.ids)), np.insert(self.count[entry], ends, 1)
         total = np.cumsum(count)
-        flat = source[np.arange(total[-1]) - np.repeat(total - count, count) + np.repeat(begin, count)]
+        flat = np.append(self.ids, np.uint32(0))[np.repeat(begin - total + count, count) + np.arange(total[-1] if len(total) else 0)]
         upto = np.concatenate([[0], total])[np.append(0, ends + np.arange(1, len(offs)))]
-        return flat, np.diff(upto)
+        return flat, np.diff(upto), h, first
 
 
 def hilbert(points: np.ndarray, bits: int) -> np.ndarray:
@@ -135,15 +193,15 @@ def hilbert(points: np.ndarray, bits: int) -> np.ndarray:
     return key
 
 
-def curve_keys(column: pa.Array, ids: pa.Array) -> np.ndarray:
-    """63 bits: the Hilbert key of a text's hashed words, then bits of the doc_id, so that equal texts can be cut apart."""
-    w = tb.words(column, lower=True)
-    n = np.maximum(w.counts, 1)
+def curve_keys(h: np.ndarray, first: np.ndarray, ids: pa.Array) -> np.ndarray:
+    """63 bits: the Hilbert key of a text's hashed words (``first``: where each text's begin), then bits of the doc_id, so that equal texts can be cut apart."""
+    n = np.maximum(np.diff(first), 1)
     points = np.zeros((len(n), DIMENSIONS), dtype=np.int64)
     for k in range(DIMENSIONS):
-        part = ((w.hash >> np.uint64(8 * k)) & np.uint64(255)).astype(np.float64) - 127.5
-        total = np.concatenate([[0.0], np.cumsum(part)])
-        mean = np.round((total[w.first[1:]] - total[w.first[:-1]]) / n / 74, 6)
+        # whole numbers, so that a text's point does not depend on what stands before it
+        part = ((h >> np.uint64(8 * k)) & np.uint64(255)).astype(np.int64) * 2 - 255
+        total = np.concatenate([[0], np.cumsum(part)])
+        mean = (total[first[1:]] - total[first[:-1]]) / n / 148
         points[:, k] = np.minimum((2**BITS / (1 + np.exp(-6 * mean))).astype(np.int64), 2**BITS - 1)
     tie = tb.mix(np.array([0 if i is None else i for i in ids.to_pylist()], dtype=np.int64).view(np.uint64)) >> np.uint64(64 - TIE_BITS)
     return (hilbert(points, BITS) << TIE_BITS) | tie.astype(np.int64)
@@ -152,7 +210,9 @@ def curve_keys(column: pa.Array, ids: pa.Array) -> np.ndarray:
 def _keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for part in tb.slices(batch):
-            yield pa.record_batch([pa.array(curve_keys(part.column(1), part.column(0)))], names=["key"])
+            buf, offs = tb.column_bytes(part.column(1))
+            start = chunk_starts(buf, offs)
+            yield pa.record_batch([pa.array(curve_keys(chunk_hashes(buf, start), np.searchsorted(start, offs), part.column(0)))], names=["key"])
 
 
 def _tokens(path: str, bounds: np.ndarray):
@@ -161,8 +221,8 @@ def _tokens(path: str, bounds: np.ndarray):
         for batch in batches:
             for part in tb.slices(batch):
                 encoder = encoder or Encoder(path)
-                flat, count = encoder.encode(*tb.column_bytes(part.column(1)))
-                key = curve_keys(part.column(1), part.column(0))
+                flat, count, h, first = encoder.encode(*tb.column_bytes(part.column(1)))
+                key = curve_keys(h, first, part.column(0))
                 wide = encoder.tokenizer.get_vocab_size() > 65536
                 size = 4 if wide else 2
                 raw = pa.py_buffer(flat.astype(np.uint32 if wide else np.uint16).tobytes())
