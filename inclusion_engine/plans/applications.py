@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Mapping
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import masks
@@ -68,22 +68,25 @@ def drop_redundant_semi_join(left: DataFrame, right: DataFrame, x: list[str], y:
         valid = is_valid(left, right, x, y)
     if valid:
         return left
-    on = [left[a] == right[b] for a, b in zip(x, y, strict=True)]
-    cond = on[0]
-    for t in on[1:]:
-        cond = cond & t
-    return left.join(right, cond, "left_semi")
+    keys, cond = _keys(left, right, x, y)
+    return left.join(keys, cond, "left_semi")
 
 
 def drop_redundant_join(left: DataFrame, right: DataFrame, x: list[str], y: list[str], known: MiningResult | None = None) -> DataFrame:
     """The left columns of an inner join; the join goes where the inclusion holds and its right side identifies a row."""
     if is_unique(right, y):
         return drop_redundant_semi_join(left, right, x, y, known)
+    keys, cond = _keys(left, right, x, y)
+    return left.join(keys, cond).select(*left.columns)
+
+
+def _keys(left: DataFrame, right: DataFrame, x: list[str], y: list[str]) -> tuple[DataFrame, Column]:
+    """The right key columns under names of their own, and the join condition."""
     keys = right.select(*[F.col(c).alias(f"_k{i}") for i, c in enumerate(y)])
-    cond = left[x[0]] == keys["_k0"]
+    cond = F.col(f"`{x[0]}`") == F.col("_k0")
     for i, c in enumerate(x[1:], 1):
-        cond = cond & (left[c] == keys[f"_k{i}"])
-    return left.join(keys, cond).select(*[left[c] for c in left.columns])
+        cond = cond & (F.col(f"`{c}`") == F.col(f"_k{i}"))
+    return keys, cond
 
 
 def redundant_columns(result: MiningResult, right: DataFrame) -> Mapping[str, list[str]]:

@@ -12,7 +12,7 @@ from ..functions.masks import UnaryInclusion
 from ..operators import coordinates as co
 from ..operators import families as fam
 from ..operators.unary import discover_unary
-from ..sources.tables import with_row_id
+from ..sources.tables import canonical, with_row_id
 from .ledger import Ledger, coordinate_accesses
 from .sides import Sides
 
@@ -78,7 +78,7 @@ def max_inclusions(
         return MiningResult(u, [], ledger)
     if strategy == "auto":
         with ledger.phase("estimate"):
-            a, b = (df.select(*dict.fromkeys(c)).distinct().withColumn("id", F.lit(0).cast("long")) for df, c in ((left, [x.lhs for x in u]), (right, [x.rhs for x in u])))
+            a, b = (_canonical(df, c).distinct().withColumn("id", F.lit(0).cast("long")) for df, c in ((left, [x.lhs for x in u]), (right, [x.rhs for x in u])))
             strategy = "distinct" if co.coordinate_volume(a, b, u) <= SMALL_VOLUME else "refine"
     ledger.method = ledger.method or strategy
     if strategy in ("pairs", "distinct"):
@@ -92,12 +92,16 @@ def max_inclusions(
     return MiningResult(u, masks.with_min_arity(found, n, min_arity), ledger)
 
 
+def _canonical(df: DataFrame, names: list[str]) -> DataFrame:
+    return df.select(*[canonical(df, c).alias(c) for c in dict.fromkeys(names)])
+
+
 def _by_coordinates(left: DataFrame, right: DataFrame, u: list[UnaryInclusion], distinct: bool, nulls: str, early_exit: bool, budget: int | None, ledger: Ledger) -> list[int]:
     n = len(u)
     with ledger.phase("coordinates"):
         sides = []
         for df, names in ((left, [x.lhs for x in u]), (right, [x.rhs for x in u])):
-            df = df.select(*[F.col(f"`{c}`") for c in dict.fromkeys(names)])
+            df = _canonical(df, names)
             sides.append(with_row_id(df.distinct() if distinct else df))
         a, b = sides
         ledger.accesses_measured += 2

@@ -96,7 +96,7 @@ def stateful(families: DataFrame, key: str, n: int) -> DataFrame:
         for part in parts:
             now = masks.fold(([int(m) for m in f] for f in part["family"]), now)
         state.update((json.dumps(now),))
-        state.setTimeoutDuration("1 hour")
+        state.setTimeoutDuration(3_600_000)
         if now != before or before == [full]:
             yield pd.DataFrame({key: [k[0]], "family": [now]})
 
