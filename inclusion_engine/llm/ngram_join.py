@@ -11,9 +11,11 @@ which bear one difference in a segment, so half as many segments do.  Shared
 segments give candidates; every link is verified on the whole sets.
 
 Copies of a set are indexed once for each task.  A bucket of candidates is first
-verified as a star around the member that is in most buckets; only members that
-stay in different components are then compared with each other, so a group of
-near copies is not expanded into all its pairs.
+verified as a star around the member that is in most buckets.  Buckets whose
+members stay in different components are then gone through in groups, cut into
+blocks of bounded size: each pair of blocks is one task, which compares members of
+different components that share a signature and returns a spanning forest of the
+links, so pairs are never rows of a table.
 
 Rows: null or empty text, or no words: an empty set, linked with nothing.  A null
 doc_id takes no part in links and keeps a null component.  Repeated doc_ids are
@@ -38,6 +40,9 @@ WIDTH = 5
 #: Up to this size, segments and their one-element deletions are indexed.
 SMALL = 24
 SLICE_ROWS = 30_000
+#: Bits of the map of documents whose sets are wanted (8 MB), and shingles in a block of a task.
+BITMAP_BITS = 26
+BLOCK_SHINGLES = 300_000
 
 
 def shingle_sets(column: pa.Array, width: int = WIDTH) -> list[np.ndarray]:
@@ -138,10 +143,17 @@ SIZES = "doc_id long, n_shingles long, fa long, fb long, spare0 int, spare1 int"
 SIZES_NAMES = [x.split()[0] for x in SIZES.split(", ")]
 
 
-def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        for part in tb.slices(batch):
-            yield pa.record_batch([part.column(0), pa.array([x.tobytes() for x in shingle_sets(part.column(1))], pa.large_binary()).cast(pa.binary())], names=["doc_id", "shingles"])
+def _sets(bits: np.ndarray):
+    """The sets of the documents whose bit is set."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            at = batch.column(2).to_numpy() - 1
+            batch = batch.filter(pa.array((bits[at >> 3] >> (at & 7)) & 1 == 1))
+            for part in tb.slices(batch):
+                yield pa.record_batch([part.column(0), pa.array([x.tobytes() for x in shingle_sets(part.column(1))], pa.binary())], names=["doc_id", "shingles"])
+
+    return run
 
 
 def _narrow(x: np.ndarray) -> bytes:
@@ -282,8 +294,97 @@ def _homes(parts: int):
 
 
 def _fetched(docs: DataFrame, asked: DataFrame) -> DataFrame:
-    """The shingle sets of the documents asked for."""
-    return written(docs.join(asked, "doc_id", "left_semi").dropDuplicates(["doc_id"]).mapInArrow(_sets, "doc_id long, shingles binary"), "sets")
+    """(doc_id, shingles) of the documents asked for.
+
+    A bitmap of fixed size lets through all that are asked for and few others, so
+    texts are not shuffled; the join that follows is exact.
+    """
+    bit = F.pmod(F.xxhash64("doc_id"), F.lit(1 << BITMAP_BITS)) + 1
+    maps = asked.select(bit.alias("bit")).groupBy(F.bitmap_bucket_number("bit").alias("n")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("bit")).alias("bits")).collect()
+    size = 1 << 12
+    bits = np.zeros(1 << (BITMAP_BITS - 3), dtype=np.uint8)
+    for r in maps:
+        bits[(r.n - 1) * size : r.n * size] = np.frombuffer(bytes(r.bits), dtype=np.uint8)
+    rows = docs.where("doc_id is not null").select("doc_id", "text", bit.alias("bit")).mapInArrow(_sets(bits), "doc_id long, shingles binary")
+    return written(rows.join(asked, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "sets")
+
+
+def _blocks(percent: int):
+    def run(group: pa.Table) -> pa.Table:
+        """Links of a pair of blocks between members of different components; one for each two components that are not yet joined."""
+        ids, comp = group.column("id").to_numpy(), group.column("c").to_numpy()
+        block = group.column("block").to_numpy()
+        sets = [np.frombuffer(x.as_buffer(), dtype=np.uint64) for x in group.column("shingles")]
+        sigs = [np.array(x, dtype=np.int64) for x in group.column("sigs").to_pylist()]
+        n = np.array([len(x) for x in sets])
+        side = block == block.min()
+        left, right = np.flatnonzero(side), np.flatnonzero(~side if (~side).any() else side)
+        may = (comp[left][:, None] != comp[right][None]) & (100 * np.minimum(n[left][:, None], n[right][None]) >= percent * np.maximum(n[left][:, None], n[right][None]))
+        may &= _common(sigs, left, right) > 0
+        out = []
+        count = int(may.sum())
+        if count > 20 * len(ids):
+            shared = _common(sets, left, right)
+            may &= 100 * shared >= percent * (n[left][:, None] + n[right][None] - shared)
+            pairs = zip(*np.nonzero(may), strict=True)
+        else:
+            pairs = ((a, b) for a, b in zip(*np.nonzero(may), strict=True) if _linked(sets[left[a]], sets[right[b]], percent))
+        root: dict[int, int] = {}
+
+        def top(x: int) -> int:
+            while root.setdefault(x, x) != x:
+                root[x] = root[root[x]]
+                x = root[x]
+            return x
+
+        for a, b in pairs:
+            x, y = top(int(comp[left[a]])), top(int(comp[right[b]]))
+            if x != y:
+                root[x] = y
+                out.append((int(ids[left[a]]), int(ids[right[b]])))
+        return pa.table({"a": pa.array([x[0] for x in out], pa.int64()), "b": pa.array([x[1] for x in out], pa.int64())})
+
+    return run
+
+
+def _linked(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
+    both = np.concatenate([x, y])
+    both.sort()
+    shared = np.count_nonzero(both[1:] == both[:-1])
+    return 100 * shared >= percent * (len(both) - shared)
+
+
+def _common(items: list[np.ndarray], left: np.ndarray, right: np.ndarray, columns: int = 1024) -> np.ndarray:
+    """How many items each of ``left`` shares with each of ``right``, by products of incidence matrices."""
+    size = np.array([len(x) for x in items])
+    flat, owner = np.concatenate(items), np.repeat(np.arange(len(items)), size)
+    value, at, times = np.unique(flat, return_inverse=True, return_counts=True)
+    keep = times[at] > 1
+    at, owner = at[keep], owner[keep]
+    _, at = np.unique(at, return_inverse=True)
+    total = np.zeros((len(left), len(right)), dtype=np.float32)
+    order = np.argsort(at, kind="stable")
+    at, owner = at[order], owner[order]
+    for begin in range(0, int(at[-1]) + 1 if len(at) else 0, columns):
+        a, b = np.searchsorted(at, (begin, begin + columns))
+        here = np.zeros((len(items), columns), dtype=np.float32)
+        here[owner[a:b], at[a:b] - begin] = 1
+        total += here[left] @ here[right].T
+    return total.astype(np.int64)
+
+
+def _rest(placed: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Links between different components of buckets (sig, id, n, c)."""
+    heads = placed.groupBy("sig").agg(F.min("id").alias("a"))
+    groups = written(components(placed.join(heads, "sig").select("a", F.col("id").alias("b"))), "groups")
+    members = placed.groupBy("id", "n", "c").agg(F.collect_set("sig").alias("sigs")).join(groups, "id").withColumnRenamed("component_id", "g")
+    total = members.groupBy("g").agg(F.ceil((F.sum("n") + 1) / BLOCK_SHINGLES).alias("blocks"))
+    members = members.join(total, "g").withColumn("block", F.pmod(F.xxhash64("id", F.lit(3)), F.col("blocks")).cast("int"))
+    members = members.join(sets, F.col("id") == F.col("doc_id"))
+    other = F.explode(F.sequence(F.lit(0), (F.col("blocks") - 1).cast("int")))
+    rows = members.select("g", "id", "c", "block", "sigs", "shingles", other.alias("other"))
+    rows = rows.withColumns({"lo": F.least("block", "other"), "hi": F.greatest("block", "other")})
+    return rows.groupBy("g", "lo", "hi").applyInArrow(_blocks(percent), "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
@@ -301,20 +402,17 @@ def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
     heads = buckets.join(rank, "id").groupBy("sig").agg(F.max_by(F.struct("id", "n"), F.struct("k", -F.col("id"))).alias("head"), F.count("*").alias("size")).where("size > 1")
     star = heads.join(buckets, "sig").where("id <> head.id").select(F.least("head.id", "id").alias("a"), F.greatest("head.id", "id").alias("b"), F.when(F.col("head.id") < F.col("id"), F.col("head.n")).otherwise(F.col("n")).alias("na"), F.when(F.col("head.id") < F.col("id"), F.col("n")).otherwise(F.col("head.n")).alias("nb"))
     tested = written(fits(star.distinct()), "pairs")
-    asked = tested.select("a").union(tested.select("b")).distinct().toDF("doc_id")
-    links = written(_links(tested, _fetched(docs, asked), percent), "verified")
+    sets = _fetched(docs, buckets.select(F.col("id").alias("doc_id")).distinct())
+    links = written(_links(tested, sets, percent), "verified")
     copies = same.where("doc_id <> first").select(F.col("first").alias("a"), F.col("doc_id").alias("b"))
     cc = written(components(links), "components")
 
     placed = buckets.join(cc, "id", "left").select("sig", "id", "n", F.coalesce("component_id", "id").alias("c"))
     mixed = placed.groupBy("sig").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("sig")
-    placed = placed.join(mixed, "sig", "left_semi")
-    left, right = placed.select("sig", F.col("id").alias("a"), F.col("n").alias("na"), F.col("c").alias("ca")), placed.select("sig", F.col("id").alias("b"), F.col("n").alias("nb"), F.col("c").alias("cb"))
-    rest = written(fits(left.join(right, "sig").where("a < b and ca <> cb")).select("a", "b", "na", "nb").distinct().join(tested, ["a", "b"], "left_anti"), "pairs")
-    asked = rest.select("a").union(rest.select("b")).distinct().toDF("doc_id")
-    more = written(_links(rest, _fetched(docs, asked), percent), "verified")
+    placed = written(placed.join(mixed, "sig", "left_semi"), "placed")
+    more = written(_rest(placed, sets, percent), "verified")
     out = written(components(links.union(more).union(copies)), "components")
-    for t in (buckets, tested, links, cc, rest, more):
+    for t in (buckets, tested, sets, links, cc, placed, more):
         forget(t)
     return sizes.join(out, sizes.doc_id == out.id, "left").select(sizes.doc_id, "n_shingles", F.coalesce("component_id", sizes.doc_id).alias("component_id"))
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -24,6 +25,9 @@ def written(df: DataFrame, name: str = "table") -> DataFrame:
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._written_path = path
+    # shuffle files of plans that are over go once their plans do
+    gc.collect()
+    spark._jvm.System.gc()
     return out
 
 

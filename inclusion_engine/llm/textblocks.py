@@ -15,7 +15,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-SLICE_BYTES = 4_000_000
+SLICE_BYTES = 1_500_000
 #: Letters, apostrophes and all bytes beyond ASCII: what words of prose are made of.
 IS_LETTER = np.zeros(256, dtype=bool)
 IS_LETTER[[0x27, *range(0x41, 0x5B), *range(0x61, 0x7B), *range(0x80, 0x100)]] = True
