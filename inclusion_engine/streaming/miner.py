@@ -83,8 +83,8 @@ def _folded(families, n: int):
     return run(families)
 
 
-def stateful(families: DataFrame, key: str, n: int) -> DataFrame:
-    """(key, family) of a stream (key, family array<bigint>): each key's antichain is kept as state and given out when it changes."""
+def stateful(families: DataFrame, key: str, n: int, idle_ms: int | None = None) -> DataFrame:
+    """(key, family) of a stream (key, family array<bigint>): each key's antichain is kept as state and given out when it changes; with ``idle_ms``, the state of a key without rows for so long goes."""
     full = (1 << n) - 1
 
     def run(k: tuple, parts: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
@@ -96,12 +96,13 @@ def stateful(families: DataFrame, key: str, n: int) -> DataFrame:
         for part in parts:
             now = masks.fold(([int(m) for m in f] for f in part["family"]), now)
         state.update((json.dumps(now),))
-        state.setTimeoutDuration(3_600_000)
+        if idle_ms is not None:
+            state.setTimeoutDuration(idle_ms)
         if now != before or before == [full]:
             yield pd.DataFrame({key: [k[0]], "family": [now]})
 
     kind = dict(families.dtypes)[key]
-    return families.groupBy(key).applyInPandasWithState(run, f"{key} {kind}, family array<bigint>", "masks string", "update", "ProcessingTimeTimeout")
+    return families.groupBy(key).applyInPandasWithState(run, f"{key} {kind}, family array<bigint>", "masks string", "update", "NoTimeout" if idle_ms is None else "ProcessingTimeTimeout")
 
 
 def late_rows(query: StreamingQuery) -> int:

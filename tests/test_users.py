@@ -84,9 +84,8 @@ def test_windows_and_state(spark, tmp_path):
     assert windowed(left, right, u, "ts", "1 day", gap="2 hours").count() == 2
     spark.createDataFrame([("k", [3]), ("k", [1, 2]), ("q", [3])], "key string, family array<long>").coalesce(1).write.parquet(str(tmp_path / "f"))
     stream = spark.readStream.schema("key string, family array<long>").parquet(str(tmp_path / "f"))
-    q = stateful(stream, "key", 2).writeStream.format("memory").queryName("state_out").outputMode("update").start()
-    q.processAllAvailable()
-    q.stop()
+    q = stateful(stream, "key", 2).writeStream.format("memory").queryName("state_out").outputMode("update").trigger(availableNow=True).start()
+    assert q.awaitTermination(120)
     last = {r.key: r.family for r in spark.sql("select * from state_out").collect()}
     assert last == {"k": [1, 2], "q": [3]}
 
