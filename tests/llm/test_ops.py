@@ -1,0 +1,358 @@
+"""Each operator against brute force on small fixtures with nulls, ties, empty and odd rows."""
+
+import collections
+import hashlib
+import itertools
+import math
+import random
+import re
+import zlib
+
+import numpy as np
+import pytest
+from pyspark.sql import functions as F
+
+from inclusion_engine.llm import context_tree, cover_tree, fingerprints, licenses, mixing, ngram_join, packing, secrets_scan, substrings, toxicity
+from inclusion_engine.llm import textblocks as tb
+
+WORD = re.compile(r"[^\x20\x09-\x0D]+")
+LOWER = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, id long, part string"
+
+
+def frame(spark, texts, ids=None):
+    ids = list(range(len(texts))) if ids is None else ids
+    # extra columns whose names clash with names used inside
+    return spark.createDataFrame([(i, t, "en", f"s{k % 3}" if k % 7 else None, None if t is None else len(t), k, "x") for k, (i, t) in enumerate(zip(ids, texts, strict=True))], SCHEMA)
+
+
+@pytest.fixture(scope="module")
+def texts():
+    rng = random.Random(5)
+    words = [f"w{k}" for k in range(400)]
+    base = [" ".join(rng.choice(words) for _ in range(n)) for n in (3, 5, 6, 9, 14, 30, 60, 200, 900)]
+    out = [None, "", "  \n ", "Ünïcode  Wörter", "one", "ONE", *base]
+    for b in base[2:]:
+        for rate in (0.01, 0.05, 0.12):
+            ws = b.split()
+            out.append(" ".join(rng.choice(words) if rng.random() < rate else x for x in ws))
+        out.append(b)
+    passage = " ".join(rng.choice(words) for _ in range(40))
+    out += [f"{' '.join(rng.choice(words) for _ in range(20))} {passage}\n{' '.join(rng.choice(words) for _ in range(15))}" for _ in range(12)]
+    out.append("a " * 500)
+    out.append("a " * 501)
+    return out
+
+
+def shingles(text):
+    ws = WORD.findall((text or "").translate(LOWER))
+    if not ws:
+        return set()
+    return {tuple(ws[i : i + 5]) for i in range(len(ws) - 4)} if len(ws) >= 5 else {tuple(ws)}
+
+
+def least_reachable(n, links):
+    label = list(range(n))
+    changed = True
+    while changed:
+        changed = False
+        for a, b in links:
+            low = min(label[a], label[b])
+            if label[a] != low or label[b] != low:
+                label[a] = label[b] = low
+                changed = True
+    return label
+
+
+def test_ngram_join(spark, texts):
+    sets = [shingles(t) for t in texts]
+    links = [(a, b) for a, b in itertools.combinations(range(len(texts)), 2) if sets[a] and sets[b] and 100 * len(sets[a] & sets[b]) >= 75 * len(sets[a] | sets[b])]
+    expected = least_reachable(len(texts), links)
+    got = {r.doc_id: r for r in ngram_join.near_duplicates(frame(spark, texts)).collect()}
+    assert [got[i].n_shingles for i in range(len(texts))] == [len(s) for s in sets]
+    assert [got[i].component_id for i in range(len(texts))] == expected
+    kept = {r.doc_id for r in ngram_join.drop_near_duplicates(frame(spark, texts)).collect()}
+    assert kept == set(expected)
+
+
+def test_ngram_join_hard_groups(spark):
+    """Many near copies of one text that are mostly too far from each other, and sizes around every band."""
+    rng = random.Random(1)
+    words = [f"v{k}" for k in range(5000)]
+    base = [rng.choice(words) for _ in range(150)]
+    texts = [" ".join(rng.choice(words) if rng.random() < rate else x for x in base) for rate in (0.0, 0.02, 0.03, 0.04) for _ in range(25)]
+    for n in range(5, 40):
+        row = [rng.choice(words) for _ in range(n)]
+        texts += [" ".join(row), " ".join([*row, "extra"]), " ".join(row[:-1])]
+    sets = [shingles(t) for t in texts]
+    links = [(a, b) for a, b in itertools.combinations(range(len(texts)), 2) if 100 * len(sets[a] & sets[b]) >= 75 * len(sets[a] | sets[b])]
+    got = {r.doc_id: r.component_id for r in ngram_join.near_duplicates(frame(spark, texts)).collect()}
+    assert [got[i] for i in range(len(texts))] == least_reachable(len(texts), links)
+
+
+def test_substrings(spark, texts):
+    got = {r.doc_id: r for r in substrings.remove_repeated(frame(spark, texts)).collect()}
+    ws = [WORD.findall(t or "") for t in texts]
+    first = {}
+    for d, w in enumerate(ws):
+        for i in range(len(w) - 12):
+            first.setdefault(tuple(w[i : i + 13]), d)
+    for d, w in enumerate(ws):
+        gone = set()
+        for i in range(len(w) - 12):
+            if first[tuple(w[i : i + 13])] < d:
+                gone |= set(range(i, i + 13))
+        kept = " ".join(x for i, x in enumerate(w) if i not in gone)
+        assert (got[d].n_words, got[d].n_removed, got[d].kept_text) == (len(w), len(gone), kept)
+        assert got[d].kept_sha256 == hashlib.sha256(kept.encode()).hexdigest()
+
+
+def test_fm_index():
+    rng = np.random.default_rng(0)
+    words, lengths = rng.integers(0, 5, 300).astype(np.uint64), np.array([100, 1, 150, 49])
+    index = substrings.FMIndex(words, lengths)
+    parts = np.split(words, np.cumsum(lengths)[:-1])
+    runs = [tuple(p.tolist()) for p in parts]
+    query = np.concatenate([rng.integers(0, 5, 60), parts[2][10:40], [99], parts[0][5:15]]).astype(np.uint64)
+    stats = index.matching_statistics(query)
+    held = lambda x: any(x == r[i : i + len(x)] for r in runs for i in range(len(r) - len(x) + 1))
+    for e in range(len(query)):
+        longest = max((n for n in range(e + 2) if held(tuple(query[e + 1 - n : e + 1].tolist()))), default=0)
+        assert stats[e] == longest
+
+
+def test_fingerprints(spark, texts):
+    docs = frame(spark, texts)
+    rows = {r.doc_id: r for r in fingerprints.fingerprints(docs).collect()}
+    plain = [t or "" for t in texts]
+    for i, t in enumerate(plain):
+        n, nxt = len(t), plain[(i + 1) % len(plain)]
+        edited = t[: n - n // 2] + nxt[: n // 2]
+        assert rows[i].n_chars == n and rows[i].edited_sha256 == hashlib.sha256(edited.encode()).hexdigest()
+        assert 0 <= rows[i].near_edited <= 1 and 0 <= rows[i].near_next <= 1
+        for j, o in enumerate(plain):
+            assert (rows[i].fingerprint == rows[j].fingerprint) == (t == o)
+    v = fingerprints.vector
+    parts = spark.createDataFrame([("a b. c\nd, e", "d, e\na b. c", "a b. c", "d, e")], "x string, y string, p string, q string")
+    r = parts.select((v(F.col("x")) == v(F.col("y"))).alias("order"), (fingerprints.inserted(v(F.col("p")), v(F.col("q"))) == v(F.col("x"))).alias("ins"), (fingerprints.deleted(v(F.col("x")), v(F.col("q"))) == v(F.col("p"))).alias("del")).first()
+    assert r.order and r.ins and r["del"]
+    old, fingerprints.LONG = fingerprints.LONG, 50
+    try:
+        assert {r.doc_id: r.fingerprint for r in fingerprints.fingerprints(docs).collect()} == {i: r.fingerprint for i, r in rows.items()}
+    finally:
+        fingerprints.LONG = old
+    assert fingerprints.fingerprints(frame(spark, ["alone"])).first().near_next == 1.0
+
+
+def test_packing(spark, texts):
+    from inclusion_engine import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    odd = ["a  b   c  d", "x<|endoftext|>y <|endoftext|> z", "don't we're I'll 'quote'", "tab\t\tend  ", "é, ü. ß!  \n\n fin", "\x1c \x1d x", "日本語 テキスト", "foo.bar,baz;;  qux"]
+    rows = [*texts, *odd, "word " * 3000]
+    pieces = packing.packed(frame(spark, rows), path).collect()
+    tokenizer = Tokenizer.from_file(path)
+    by, seq = collections.defaultdict(list), collections.defaultdict(list)
+    for p in pieces:
+        by[p.doc_id].append(p)
+        seq[p.sequence_id].append(p)
+    for i, t in enumerate(rows):
+        ids, at = np.array([*tokenizer.encode(t or "", add_special_tokens=False).ids, 0], dtype="<u4"), 0
+        for p in sorted(by[i], key=lambda p: p.start):
+            assert (p.start, p.doc_tokens) == (at, len(ids)), t
+            assert p.ids_crc32 == zlib.crc32(ids[at : at + p.length].tobytes()), t
+            at += p.length
+        assert at == len(ids)
+    for s in seq.values():
+        at = 0
+        for p in sorted(s, key=lambda p: p.offset):
+            assert p.offset == at
+            at += p.length
+        assert at == 1024 or at & (at - 1) == 0
+
+
+def test_hilbert_is_a_curve():
+    points = np.array(list(itertools.product(range(8), repeat=3)))
+    order = np.argsort(packing.hilbert(points, 3))
+    assert sorted(packing.hilbert(points, 3).tolist()) == list(range(512))
+    assert (np.abs(np.diff(points[order], axis=0)).sum(axis=1) == 1).all()
+
+
+def test_cover_tree(spark):
+    rng = np.random.default_rng(2)
+    base = rng.normal(size=(60, 8))
+    vectors = [*base, *(base[rng.integers(0, 60, 200)] + 0.12 * rng.normal(size=(200, 8))), *base[:5], *(2 * base[:3])]
+    rows = [(i, int(i % 3), [float(x) for x in v]) for i, v in enumerate(vectors)]
+    n = len(rows)
+    odd = [None, [], [0.0] * 8, [1.0, None] + [0.0] * 6, [math.nan] * 8, [math.inf] * 8]
+    rows += [(n + k, 0, v) for k, v in enumerate(odd)] + [(n + 10, None, [1.0] * 8), (n + 11, None, [1.0] * 8), (n + 12, 0, [1.0] * 4)]
+    df = spark.createDataFrame([(*r, "x") for r in rows], "vec_id long, label int, embedding array<double>, w string")
+    x = np.array(vectors)
+    c = (x @ x.T) / np.outer(np.linalg.norm(x, axis=1), np.linalg.norm(x, axis=1))
+    lab = np.arange(n) % 3
+    a = (c >= 0.93) & (lab[:, None] == lab[None])
+    np.fill_diagonal(a, False)
+    expected = least_reachable(n, list(zip(*np.nonzero(a), strict=True)))
+    for chunk in (2000, 20):
+        old, cover_tree.CHUNK = cover_tree.CHUNK, chunk
+        try:
+            got = {r.vec_id: r for r in cover_tree.near_duplicates(df).collect()}
+        finally:
+            cover_tree.CHUNK = old
+        assert [got[i].n_links for i in range(n)] == a.sum(1).tolist()
+        assert [got[i].component_id for i in range(n)] == expected
+        assert all(got[i].n_links == 0 and got[i].kept for i in range(n, n + 13) if i in got)
+
+
+def test_context_tree(spark, texts):
+    rows = {r.doc_id: r for r in context_tree.scores(frame(spark, texts)).collect()}
+    tokens = [[*WORD.findall((t or "").translate(LOWER)), None] for t in texts]
+    count = collections.Counter(w for i, ts in enumerate(tokens) if zlib.crc32(str(i).encode()) % 7 != 2 for w in ts)
+    whole, kinds = sum(count.values()), len(count)
+    for i, ts in enumerate(tokens):
+        r = rows[i]
+        assert (r.n_tokens, r.n_known, r.train_tokens, r.held_out) == (len(ts), sum(count[w] > 0 for w in ts), whole, zlib.crc32(str(i).encode()) % 7 == 2)
+        assert r.base_score == pytest.approx(sum(math.log10((count[w] + 1) / (whole + kinds + 1)) for w in ts))
+        assert r.score < 0
+    model = context_tree.trained(frame(spark, texts))
+    context = 0x2061 << 8
+    assert sum(10 ** model.log10(np.arange(256, dtype=np.uint64) | np.uint64(context))) == pytest.approx(1, abs=1e-4)
+
+
+def test_context_tree_weights_by_hand():
+    """One-bit statistics: half the estimate and half the product of the longer contexts."""
+    key = np.array([0x616162, 0x616163, 0x626162], dtype=np.uint64)
+    tree = context_tree.subtree(key, np.array([5, 2, 3]), 2)
+    deep, short = tree[0], tree[-1]
+    kt = lambda a, b: math.lgamma(a + 0.5) + math.lgamma(b + 0.5) - math.lgamma(a + b + 1) - math.log(math.pi)
+    assert np.allclose(deep.estimate, [kt(a, b) for a, b in zip(deep.zeros, deep.ones, strict=True)])
+    assert len(short.key) <= len(deep.key)
+    below = sum(w for k, w in zip(tree[-2].key, tree[-2].weighted, strict=True) if context_tree.shorten(np.array([k], dtype=np.uint64), 2)[0] == short.key[0])
+    assert short.weighted[0] == pytest.approx(math.log(0.5) + np.logaddexp(short.estimate[0], below))
+
+
+def test_toxicity(spark):
+    machine, lexicon = toxicity.grammar(), toxicity.Lexicon()
+
+    def weight(text):
+        words = {w for w in toxicity.WORD.findall(text.lower()) if lexicon.symbols.get(w) in (toxicity.INSULT, toxicity.THREAT)}
+        return sum(c[2] for c in toxicity.clauses(text, words, lexicon, machine))
+
+    assert weight("you are an idiot") > weight("the idiot of it") > weight('she said "idiot"') > 0
+    assert weight("you are not an idiot") < weight("you are an idiot") / 3
+    assert weight("they will kill you") > 0 == weight("to kill the process")
+    rng = random.Random(0)
+    texts = [" ".join(rng.choice("alpha beta gamma delta".split()) for _ in range(30)) for _ in range(200)]
+    toxic = [int(i % 4 == 0) for i in range(200)]
+    texts = [f"{t}, zorgle gamma. idiot" if y else t for t, y in zip(texts, toxic, strict=True)]
+    docs = frame(spark, [*texts, None, ""], [*range(200), 200, None])
+    labels = spark.createDataFrame([*((i, y, 1) for i, y in enumerate(toxic)), (None, 1, 1), (3, None, 1)], "doc_id long, toxic int, quality int")
+    c = toxicity.fit(docs, labels)
+    rows = {r.doc_id: r for r in toxicity.scored(docs, c).collect()}
+    assert all(rows[i].predicted == toxic[i] for i in range(200)) and rows[200].predicted == 0
+    assert all(rows[i].held_out == (zlib.crc32(str(i).encode()) % 3 == 1) for i in range(201)) and not rows[None].held_out
+    assert {r.doc_id for r in toxicity.drop_toxic(docs, c).collect()} == {i for i in range(200) if not toxic[i]} | {200, None}
+    assert toxicity.fit(docs, labels.limit(0)).weights == toxicity.PRIOR
+
+
+def test_secrets(spark):
+    forest = secrets_scan.train(secrets_scan.labelled_findings(spark, 2600))
+    key = "9f8e7d6c5b4a39281706f5e4d3c2b1a09f8e7d6c"
+    texts = [f'so token = "{key}" and', f"see commit {key} there", "card 4952935900253052 x", None, "", "plain words only", f'token = "{key}" and again secret = "{key}"!']
+    docs = frame(spark, texts)
+    found = [(r.doc_id, r.start, r.length, r.is_secret) for r in secrets_scan.findings(docs, forest).orderBy("doc_id", "start").collect()]
+    expected = [(i, m.start(), len(m.group())) for i, t in enumerate(texts) for m in re.finditer(secrets_scan.CANDIDATE, t or "")]
+    assert [f[:3] for f in found] == expected
+    assert [f[3] for f in found] == [True, False, False, True, True]
+    out = {r.doc_id: r for r in secrets_scan.redact(docs, forest).collect()}
+    assert out[0].text == 'so token = "[SECRET]" and' and out[0].n_chars == len(out[0].text)
+    assert out[1].text == texts[1] and out[3].text is None and out[6].text == 'token = "[SECRET]" and again secret = "[SECRET]"!'
+    assert secrets_scan.redact(docs, forest).columns == docs.columns
+    many = frame(spark, [" ".join(f"{key}{k}" for k in range(600))])
+    starts = [r.start for r in secrets_scan.findings(many, forest).orderBy("start").collect()]
+    assert starts == [m.start() for m in re.finditer(secrets_scan.CANDIDATE, " ".join(f"{key}{k}" for k in range(600)))]
+    evaluated = secrets_scan.labelled_findings(spark, 5200).where("xxhash64(candidate) % 2 = 0")
+    share = evaluated.select(forest.votes(secrets_scan.features(F.col("before"), F.col("candidate"), F.col("after"))).alias("v"), "label").select(F.avg(((F.col("v") >= 0.5).cast("int") == F.col("label")).cast("int"))).first()[0]
+    assert share > 0.95
+
+
+def test_licenses():
+    scanner = licenses.Scanner()
+    mit = licenses.TEMPLATES["MIT"]
+    text = f"Header words.\n{mit.replace('sublicense', 'lend')}\nReleased under the MIT License. Later: Released under the MIT License."
+    names = [f[0] for f in scanner.scan(text)]
+    assert names == ["MIT", "MIT (notice)", "MIT (notice)"]
+    assert scanner.scan("released the birds under a license to sing") == [] and scanner.scan("") == []
+    rng = random.Random(0)
+    for _ in range(50):
+        a = [rng.choice("abcdefgh") for _ in range(rng.randint(0, 12))]
+        b = [rng.choice("abcdefgh") for _ in range(rng.randint(0, 12))]
+        pairs = licenses.align(a, b)
+        assert all(a[i] == b[j] for i, j in pairs)
+        assert all(p[0] < q[0] and p[1] < q[1] for p, q in itertools.pairwise(pairs))
+    values = [rng.randint(0, 50) for _ in range(40)]
+    best = [1] * 40
+    for i in range(40):
+        for j in range(i):
+            if values[j] < values[i]:
+                best[i] = max(best[i], best[j] + 1)
+    assert len(licenses.increasing(values)) == max(best)
+
+
+def test_licenses_frame(spark):
+    docs = frame(spark, ["x\nLicensed under CC BY-NC 4.0. y", None, "", "nothing here"])
+    r = licenses.findings(docs).collect()
+    assert [(x.doc_id, x.license, x.coverage) for x in r] == [(0, "CC-BY-NC-4.0 (notice)", 1.0)] and docs.first().text[r[0].start : r[0].end] == "Licensed under CC BY-NC 4.0"
+
+
+def test_mixing(spark):
+    quota = mixing.quotas({"a": 5, "b": 3, "c": 1}, 100)
+    order = mixing.period(quota)
+    count = collections.Counter()
+    for t, s in enumerate(order, 1):
+        count[s] += 1
+        assert all(abs(quota[x] / 100 * t - count[x]) < 1 for x in quota)
+    blocks = {"a": 40, "b": 7, "c": 3}
+    phases, slots = mixing.plan(blocks, {"a": 0.5, "b": 0.3, "c": 0.2}, 20)
+    where = {(p, s, k): i for p, s, k, i in slots}
+    at = []
+    for s, n in blocks.items():
+        for b in range(n):
+            p = max((p for p in phases if p[1] == s and p[2] <= b), key=lambda p: p[2])
+            turn, k = divmod(b - p[2], p[3])
+            at.append(p[4] + turn * p[5] + where[p[0], s, k])
+    assert sorted(at) == list(range(50))
+    rng = random.Random(4)
+    docs = frame(spark, [None, *("x" * rng.randint(0, 400) for _ in range(300))])
+    rows = mixing.scheduled(docs, {"s0": 2.0, "s1": 1.0}, block_chars=1000).collect()
+    assert len(rows) == 301 and max(abs(r.lag) for r in rows) < 1
+    by = collections.defaultdict(set)
+    for r in rows:
+        by[r.slot].add((r.lane, r.block))
+    assert all(len(v) == 1 for v in by.values())
+    assert {r.lane for r in rows} == {"s:s0", "s:s1", "s:s2", "none"}
+    assert mixing.mixed(docs).columns == docs.columns
+
+
+def test_empty_tables(spark):
+    docs = frame(spark, ["x"]).limit(0)
+    from inclusion_engine import _tokenizer_assets
+
+    assert ngram_join.near_duplicates(docs).count() == 0
+    assert substrings.remove_repeated(docs).count() == 0
+    assert fingerprints.fingerprints(docs).count() == 0
+    assert packing.packed(docs, _tokenizer_assets.path("byte_bpe_50k.json")).count() == 0
+    assert context_tree.scores(docs).count() == 0
+    assert mixing.scheduled(docs).count() == 0
+    assert cover_tree.near_duplicates(spark.createDataFrame([], "vec_id long, label int, embedding array<float>")).count() == 0
+
+
+def test_words():
+    import pyarrow as pa
+
+    rows = ["a b", None, "", " ç d\x0be ", "A  a", "x" * 3000]
+    w = tb.words(pa.array(rows), lower=True)
+    assert w.counts.tolist() == [2, 0, 0, 2, 2, 1]
+    assert w.hash[4] == w.hash[5] == tb.hash_words(["a"])[0]
+    assert [p.num_rows for p in tb.slices(pa.record_batch([pa.array(rows)], names=["text"]), 10)] == [3, 1, 1, 1]
