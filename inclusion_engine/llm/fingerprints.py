@@ -10,6 +10,10 @@ SHA-256 digest, and SIGN lanes of 20 bits that sum one random bit for each of th
 paragraph's clauses.  From the second part, the inner product of two clause
 multisets is estimated, and with it their likeness 2<a,b> / (<a,a> + <b,b>).
 
+Texts of ordinary length are exploded into paragraphs and clauses, whose lanes are
+summed by a hash aggregate; texts of more than LONG characters, whose sums could
+leave their fields, are summed in their row with a mask after each step.
+
 Rows: a null text is an empty one (one empty paragraph, no clauses; two texts
 without clauses are alike 1 if their lanes are equal, else 0).  Null doc_ids come
 first in the order, repeated doc_ids are ordered by their texts.  Extra columns
@@ -33,6 +37,8 @@ FIELD = 21
 ONES = 1 | 1 << FIELD | 1 << 2 * FIELD
 LANES = (2**20 - 1) * ONES
 MOST_QUANTILES = 256
+LONG = 2**20
+CLAUSE = r"[.!?,;:|\n]+"
 
 
 def _total(items: Column, value: Callable[[Column], Column], mask: int) -> Column:
@@ -55,7 +61,7 @@ def _bits(shift: int) -> Callable[[Column], Column]:
 
 def sign_lanes(text: Column) -> Column:
     """The packed sums of the clauses' random bits, then the number of clauses."""
-    clauses = F.filter(F.transform(F.split(text, r"[.!?,;:|\n]+"), lambda c: F.trim(c)), lambda c: c != "")
+    clauses = F.filter(F.transform(F.split(text, CLAUSE), lambda c: F.trim(c)), lambda c: c != "")
     out = [_total(_hash(clauses, seed), _bits(j), LANES) for seed in SEEDS for j in range(FIELD)]
     return F.array(*out, F.size(clauses).cast("long"))
 
@@ -134,17 +140,36 @@ def _ordered(docs: DataFrame) -> tuple:
     return rows.repartition(n, "bucket"), Window.partitionBy("bucket").orderBy("ghost", "k", "text")
 
 
+def _summed(texts: DataFrame, keys: list[str]) -> DataFrame:
+    """(keys, v): vector() of the column t of each row, by exploding it; the keys tell rows apart."""
+    lines = texts.select(*keys, F.explode(F.split("t", "\n")).alias("p"))
+    clauses = lines.select(*keys, F.sha2("p", 256).alias("d"), F.posexplode(F.split("p", CLAUSE)).alias("at", "c"))
+    clause = F.trim("c")
+    rows = clauses.select(*keys, "d", (F.col("at") == 0).alias("head"), (clause != "").alias("some"), *[F.xxhash64(clause, F.lit(seed)).alias(f"h{i}") for i, seed in enumerate(SEEDS)])
+    zero = F.lit(0).cast("long")
+    sums = [F.sum(F.when(F.col("head"), F.xxhash64("d", F.lit(j)).bitwiseAND(F.lit(0xFFFFFFFF))).otherwise(zero)).alias(f"e{j}") for j in range(EQUALITY)]
+    sums += [F.sum(F.when(F.col("some"), F.shiftrightunsigned(f"h{i}", j).bitwiseAND(F.lit(ONES))).otherwise(zero)).alias(f"s{i}_{j}") for i in range(len(SEEDS)) for j in range(FIELD)]
+    out = rows.groupBy(*keys).agg(*sums, F.sum(F.when(F.col("some"), F.lit(1).cast("long")).otherwise(zero)).alias("n"))
+    lanes = [F.col(f"e{j}").bitwiseAND(F.lit(0xFFFFFFFF)) for j in range(EQUALITY)] + [F.col(f"s{i}_{j}").bitwiseAND(F.lit(LANES)) for i in range(len(SEEDS)) for j in range(FIELD)]
+    return out.select(*keys, F.array(*lanes, F.col("n")).alias("v"))
+
+
 def fingerprints(docs: DataFrame) -> DataFrame:
     """(doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next) of every row of ``docs`` (doc_id, text)."""
     rows, w = _ordered(docs)
     n, half = F.char_length("text"), F.floor(F.char_length("text") / 2).cast("int")
-    rows = rows.withColumn("next", F.lead("text").over(w))
+    rows = rows.withColumns({"next": F.lead("text").over(w), "r": F.row_number().over(w)})
     edited = F.concat(F.col("text").substr(F.lit(1), n - half), F.coalesce("next", F.lit("")).substr(F.lit(1), half))
-    rows = rows.select("bucket", "ghost", "k", "doc_id", "text", n.cast("long").alias("n_chars"), edited.alias("edited"))
-    rows = rows.select("*", vector(F.col("text")).alias("v"), vector(F.col("edited")).alias("ve"), F.sha2("edited", 256).alias("edited_sha256"))
-    rows = rows.withColumn("vn", F.lead("v").over(w)).where(~F.col("ghost"))
-    rows = rows.withColumns({"s": signs(F.col("v")), "se": signs(F.col("ve")), "sn": signs(F.col("vn"))})
-    return rows.select(
+    rows = rows.select("bucket", "ghost", "k", "r", "doc_id", n.cast("long").alias("n_chars"), F.explode(F.array(F.struct(F.lit(0).alias("which"), F.col("text").alias("t")), F.struct(F.lit(1).alias("which"), edited.alias("t")))).alias("x"))
+    rows = rows.select("bucket", "ghost", "k", "r", "doc_id", "n_chars", "x.which", "x.t")
+    rows = rows.withColumn("sha", F.when(F.col("which") == 1, F.sha2("t", 256)))
+    keys = ["bucket", "ghost", "k", "r", "doc_id", "n_chars", "which", "sha"]
+    size = F.char_length("t")
+    both = _summed(rows.where(size <= LONG), keys).unionByName(rows.where(size > LONG).select(*keys, vector(F.col("t")).alias("v")))
+    one = both.groupBy("bucket", "ghost", "k", "r", "doc_id", "n_chars").agg(F.max(F.when(F.col("which") == 0, F.col("v"))).alias("v"), F.max(F.when(F.col("which") == 1, F.col("v"))).alias("ve"), F.max("sha").alias("edited_sha256"))
+    one = one.withColumn("vn", F.lead("v").over(Window.partitionBy("bucket").orderBy("r"))).where(~F.col("ghost"))
+    one = one.withColumns({"s": signs(F.col("v")), "se": signs(F.col("ve")), "sn": signs(F.col("vn"))})
+    return one.select(
         "doc_id", "n_chars", "edited_sha256", as_text(F.col("v")).alias("fingerprint"), as_text(F.col("ve")).alias("edited_fingerprint"),
         likeness(F.col("s"), F.col("se"), F.col("v"), F.col("ve")).alias("near_edited"), likeness(F.col("s"), F.col("sn"), F.col("v"), F.col("vn")).alias("near_next"),
     )
