@@ -11,8 +11,10 @@ from pyspark.sql import functions as F
 from . import oracles as o
 from . import workloads as w
 
+from .functions import masks
 from .operators import coordinates as co
 from .operators import families as fam
+from .operators import joins
 from .operators.unary import discover_unary, discover_unary_database
 from .operators.validate import violations
 from .plans import applications as app
@@ -215,6 +217,33 @@ def _(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, COUNTS)
 
 
+ACCESSES = "workload string, method string, accesses long, n_maximal int"
+
+
+@query("accesses_table", "select * from (values ('single9', 'coordinates', 18::bigint, 1::int), ('single9', 'hyperclique', 37, 1), ('single10', 'coordinates', 20, 1), ('single10', 'hyperclique', 46, 1), ('nearmiss9', 'coordinates', 18, 9), ('nearmiss9', 'hyperclique', 502, 9), ('nearmiss10', 'coordinates', 20, 10), ('nearmiss10', 'hyperclique', 1013, 10)) t(workload, method, accesses, n_maximal)")
+def _(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Accesses of both methods on the synthetic workloads: two reads a unary inclusion, and validations really made."""
+    rows = []
+    for name, make in (("single", w.single), ("nearmiss", w.near_miss)):
+        for n in (9, 10):
+            x, ledger, counted = make(spark, sf_dir, n), Ledger(), Ledger()
+            r = max_inclusions(x.left, x.right, x.unary, "refine", ledger=ledger)
+            h = hyperclique(x.left, x.right, x.unary, ledger=counted)
+            rows += [(f"{name}{n}", "coordinates", ledger.accesses_paper, len(r.masks)), (f"{name}{n}", "hyperclique", counted.accesses_measured, len(h.masks))]
+    return spark.createDataFrame(rows, ACCESSES)
+
+
+@query("ablation_dense")
+def _(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same result under each option of refinement, with what it cost."""
+    x, rows = w.dense(spark, sf_dir), []
+    for name, options in (("default", {}), ("no pruning", {"prune": False}), ("no early exit", {"early_exit": False}), ("all rows", {"distinct": False}), ("batch 64", {"batch": 64})):
+        ledger = Ledger()
+        r = max_inclusions(x.left, x.right, x.unary, "refine", ledger=ledger, **options)
+        rows.append((name, len(r.masks), ledger.rounds, ledger.rows_folded, ledger.accesses_measured, ledger.max_antichain))
+    return spark.createDataFrame(rows, "options string, n_maximal int, rounds int, rows_folded long, accesses long, max_antichain int")
+
+
 # variants
 def _nulls(left: bool, right: bool, mode: str) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -230,7 +259,10 @@ query("nulls_equal", o.maxima(NULLED, "sup0", "cus0", SC, nulls="equal"))(_nulls
 query("nulls_wildcard", SUPPLIER_CUSTOMER)(_nulls(True, False, "wildcard"))
 
 
-@query("one_to_one_supplier_customer")
+ONE_TO_ONE = [m for m in range(1, 1 << len(SC)) if all(len({SC[k][side] for k in masks.bits(m)}) == masks.arity(m) for side in (0, 1))]
+
+
+@query("one_to_one_supplier_customer", o.maxima(o.PLACED, "sup", "cus", SC, candidates=ONE_TO_ONE))
 def _(spark: SparkSession, sf_dir: str) -> DataFrame:
     x = w.supplier_customer(spark, sf_dir)
     return shown(spark, max_inclusions(x.left, x.right, None, "refine", repeats="forbid"))
@@ -270,6 +302,34 @@ def _(spark: SparkSession, sf_dir: str) -> DataFrame:
     return app.drop_redundant_semi_join(left, right, ["l_orderkey"], ["o_orderkey"]).agg(F.count("*").alias("n"), F.sum("l_orderkey").alias("s"))
 
 
+@query("check_integrity_suppliers", "select 'R[s_nationkey] ⊆ S[n_regionkey]' as declared, s_nationkey::varchar as violating from (select distinct s_nationkey from supplier) where s_nationkey not in (select n_regionkey from nation)")
+def _(spark: SparkSession, sf_dir: str) -> DataFrame:
+    declared = [(["s_nationkey"], ["n_regionkey"]), (["s_nationkey"], ["n_nationkey"])]
+    return app.check_integrity(load_table(spark, sf_dir, "supplier"), load_table(spark, sf_dir, "nation"), declared)
+
+
+@query("join_rewrite", "select count(*) as n, sum(l_orderkey)::bigint as s from lineitem join orders on o_orderkey = l_orderkey")
+def _(spark: SparkSession, sf_dir: str) -> DataFrame:
+    left, right = load_table(spark, sf_dir, "lineitem"), load_table(spark, sf_dir, "orders")
+    return app.drop_redundant_join(left, right, ["l_orderkey"], ["o_orderkey"]).agg(F.count("*").alias("n"), F.sum("l_orderkey").alias("s"))
+
+
+@query("asof_events", "with a as (select event_id, user_id, ts from events where event_type = 'purchase'), b as (select user_id, ts, max(event_id) as last_id from events where event_type <> 'purchase' group by user_id, ts) select a.event_id, (select b.last_id from b where b.user_id = a.user_id and b.ts <= a.ts order by b.ts desc limit 1) as last_id from a")
+def _(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For each purchase, the user's latest other event at or before it."""
+    events = load_table(spark, sf_dir, "events").select("event_id", "user_id", "ts", "event_type")
+    left = events.where("event_type = 'purchase'").drop("event_type")
+    right = events.where("event_type <> 'purchase'").groupBy("user_id", "ts").agg(F.max("event_id").alias("last_id"))
+    return joins.asof_join(left, right, "ts", ["user_id"], ["last_id"]).select("event_id", "last_id")
+
+
+@query("range_orders", "select o_orderkey, p_partkey from orders join (select p_partkey, p_retailprice * 100 as lo, p_retailprice * 100 + 50 as hi from part) on o_totalprice >= lo and o_totalprice < hi")
+def _(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Orders whose price lies in a part's price range; an equality join of buckets."""
+    part = load_table(spark, sf_dir, "part").select("p_partkey", (F.col("p_retailprice") * 100).alias("lo"), (F.col("p_retailprice") * 100 + 50).alias("hi"))
+    return joins.range_join(load_table(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice"), part, "o_totalprice", "lo", "hi", 1000.0).select("o_orderkey", "p_partkey")
+
+
 SMALL = ("region", "nation", "supplier", "customer")
 
 

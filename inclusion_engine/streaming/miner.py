@@ -105,6 +105,11 @@ def stateful(families: DataFrame, key: str, n: int, idle_ms: int | None = None)
     return families.groupBy(key).applyInPandasWithState(run, f"{key} {kind}, family array<bigint>", "masks string", "update", "NoTimeout" if idle_ms is None else "ProcessingTimeTimeout")
 
 
+def without_repeats(stream: DataFrame, keys: list[str], time: str, delay: str) -> DataFrame:
+    """A stream whose repeated keys within the watermark go; harmless for the result, and less work."""
+    return stream.withWatermark(time, delay).dropDuplicatesWithinWatermark(keys)
+
+
 def late_rows(query: StreamingQuery) -> int:
-    """Rows that a watermark has dropped so far, from the query's progress."""
-    return sum(op.get("numRowsDroppedByWatermark", 0) for p in query.recentProgress for op in json.loads(p.json if isinstance(p.json, str) else json.dumps(p))["stateOperators"]) if query.recentProgress else 0
+    """Rows that watermarks have dropped so far, from the query's progress."""
+    return sum(op.numRowsDroppedByWatermark for p in query.recentProgress for op in p.stateOperators)
