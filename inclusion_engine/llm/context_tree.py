@@ -43,7 +43,7 @@ SLOT_BITS = 21
 CHUNK_BITS = 15
 GROUP_DOCS = 1500
 CACHE_BITS = 21
-FLUSH = 6_000_000
+FLUSH = 3_000_000
 
 
 def held_out(doc: int | None, modulus: int = 7, remainder: int = 2) -> bool:
@@ -255,6 +255,22 @@ class Model:
             self.known = [np.zeros(1 << 16, dtype=bool)] * 2
         self.one, self.share = one, zero
 
+    def __getstate__(self) -> dict:
+        """Tables with few nodes travel as places and entries."""
+        small = {}
+        for depth, full in self.tables.items():
+            at = np.flatnonzero(full)
+            small[depth] = (at.astype(np.int32), full[at]) if 3 * len(at) < 2 * len(full) else full
+        return self.__dict__ | {"tables": small}
+
+    def __setstate__(self, state: dict) -> None:
+        self.__dict__ |= state
+        for depth, held in self.tables.items():
+            if isinstance(held, tuple):
+                full = np.zeros(1 << SLOT_BITS, dtype=np.uint64)
+                full[held[0]] = held[1]
+                self.tables[depth] = full
+
     def log10(self, gram: np.ndarray) -> np.ndarray:
         """log10 of the probability of each gram's last byte after the bytes before it."""
         out = np.zeros(len(gram))
@@ -310,9 +326,9 @@ class Scorer:
 def trained(docs: DataFrame, modulus: int = 7, remainder: int = 2) -> Model:
     """The mixture learnt from the rows of ``docs`` (doc_id, text) that are not held out."""
     parts = partitions(docs.sparkSession)
-    counts = docs.select("doc_id", "text").mapInArrow(_gram_counts(parts, modulus, remainder), "part int, grams binary, counts binary")
-    nodes = counts.groupBy("part").applyInArrow(_weighted, WEIGHTED)
-    rows = nodes.groupBy("depth", "chunk").applyInArrow(_placed, "depth int, chunk int, a binary, b binary").collect()  # a fixed number of chunks
+    counts = docs.select("doc_id", "text").mapInArrow(tb.tidy(_gram_counts(parts, modulus, remainder)), "part int, grams binary, counts binary")
+    nodes = counts.groupBy("part").applyInArrow(tb.tidy_group(_weighted), WEIGHTED)
+    rows = nodes.groupBy("depth", "chunk").applyInArrow(tb.tidy_group(_placed), "depth int, chunk int, a binary, b binary").collect()  # a fixed number of chunks
     tables = {d: np.zeros(1 << SLOT_BITS, dtype=np.uint64) for d in range(2, DEPTH + 1)}
     short = {0: (b"", b""), 1: (b"", b"")}
     for r in rows:
@@ -412,9 +428,9 @@ def scores(docs: DataFrame, modulus: int = 7, remainder: int = 2) -> DataFrame:
     n = partitions(spark)
     groups = max(n, -(-docs.count() // GROUP_DOCS))
     rows = docs.select(F.pmod(F.xxhash64("doc_id"), F.lit(groups)).alias("grp"), "doc_id", "text").repartition(n, "grp")
-    counts = rows.groupBy("grp").applyInArrow(_word_counts(4 * n, modulus, remainder), "part int, grp long, words binary, counts binary")
-    totals = counts.groupBy("part").applyInArrow(_totals, "grp long, words binary, counts binary")
-    whole = totals.where("grp = -1").select("counts").mapInArrow(_sums, "tokens long, words long").agg(F.coalesce(F.sum("tokens"), F.lit(0)).alias("train_tokens"), F.coalesce(F.sum("words"), F.lit(0)).alias("words"))
-    out = rows.groupBy("grp").cogroup(totals.where("grp >= 0").groupBy("grp")).applyInArrow(_scored(model, modulus, remainder), SCORED)
+    counts = rows.groupBy("grp").applyInArrow(tb.tidy_group(_word_counts(n, modulus, remainder)), "part int, grp long, words binary, counts binary")
+    totals = counts.groupBy("part").applyInArrow(tb.tidy_group(_totals), "grp long, words binary, counts binary")
+    whole = totals.where("grp = -1").select("counts").mapInArrow(tb.tidy(_sums), "tokens long, words long").agg(F.coalesce(F.sum("tokens"), F.lit(0)).alias("train_tokens"), F.coalesce(F.sum("words"), F.lit(0)).alias("words"))
+    out = rows.groupBy("grp").cogroup(totals.where("grp >= 0").groupBy("grp")).applyInArrow(tb.tidy_pair(_scored(model, modulus, remainder)), SCORED)
     base = F.col("log_counts") - F.col("n_tokens") * F.log10((F.col("train_tokens") + F.col("words") + 1).cast("double"))
     return out.crossJoin(F.broadcast(whole)).select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", base.alias("base_score"), "score")  # whole is one row

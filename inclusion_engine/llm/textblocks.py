@@ -8,7 +8,8 @@ never a prefix.  Null texts count as empty.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -137,3 +138,44 @@ def runs(h: np.ndarray, length: int) -> np.ndarray:
     for k, p in enumerate(powers(length + 1)[1:]):
         total += h[k : k + n] * p
     return mix(total)
+
+
+def release() -> None:
+    """Give freed memory back: workers stay for later tasks, beside the next ones."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def tidy(f: Callable) -> Callable:
+    """A function of batches that gives memory back at its end."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from f(batches)
+        release()
+
+    return run
+
+
+def tidy_group(f: Callable) -> Callable:
+    """The same for a function of one group."""
+
+    def run(group: pa.Table) -> pa.Table:
+        out = f(group)
+        release()
+        return out
+
+    return run
+
+
+def tidy_pair(f: Callable) -> Callable:
+    """The same for a function of two groups."""
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        out = f(left, right)
+        release()
+        return out
+
+    return run
