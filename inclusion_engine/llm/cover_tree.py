@@ -50,7 +50,7 @@ class CoverTree:
 
     def _node(self, centre: int, members: np.ndarray) -> int:
         self.centre.append(centre)
-        far = np.linalg.norm(self.points[members] - self.points[centre], axis=1).max() if len(members) > 1 else 0.0
+        far = np.linalg.norm(self.points[members] - self.points[centre], axis=1).max() if len(members) > 1 else 0
         self.radius.append(float(far))
         self.children.append(np.zeros(0, dtype=np.int64))
         self.members.append(members)
@@ -71,15 +71,21 @@ class CoverTree:
             if level >= DEEPEST or self.radius[node] == 0:
                 self.children[node] = np.array([self._node(int(m), np.array([m])) for m in members])
                 continue
-            reach, kids, left, at = 2.0 ** (1 - level), [], members, self.centre[node]
-            while len(left):
-                near = np.linalg.norm(self.points[left] - self.points[at], axis=1) <= reach
-                near |= left == at
-                kid = self._node(int(at), left[near])
+            reach, kids, alive = 2.0 ** (1 - level), [], np.ones(len(members), dtype=bool)
+            # all distances of a node's points at once: a node holds at most a chunk
+            p = self.points[members]
+            close = 2 - 2 * (p @ p.T) <= reach * reach
+            np.fill_diagonal(close, True)
+            at = int(np.flatnonzero(members == self.centre[node])[0])
+            while True:
+                near = close[at] & alive
+                kid = self._node(int(members[at]), members[near])
                 kids.append(kid)
                 work.append((kid, level))
-                left = left[~near]
-                at = left[0] if len(left) else -1
+                alive &= ~near
+                at = int(alive.argmax())
+                if not alive[at]:
+                    break
             self.children[node] = np.array(kids)
 
 
@@ -258,10 +264,12 @@ def near_duplicates(embeddings: DataFrame, threshold: float = THRESHOLD) -> Data
     usable = rows.where("raw is not null and label is not null and vec_id is not null")
     reps = written(usable.groupBy("label", "raw").agg(F.min("vec_id").alias("rep"), F.count("*").alias("w")).withColumn("dim", (F.octet_length("raw") / 8).cast("int")), "distinct")
     reps = reps.select("label", "rep", "w", "raw", "dim")
-    # pivots: a bounded sample of the largest labels; all vectors are dealt to them
+    # pivots: a bounded sample of the largest labels, about one for each chunk; all vectors are dealt to them
     large = reps.groupBy("label", "dim").count().where(F.col("count") > CHUNK).orderBy(F.desc("count"), "label").limit(LARGE_LABELS)
     chosen = reps.join(F.broadcast(large), ["label", "dim"]).withColumn("h", F.xxhash64("rep"))
-    chosen = chosen.where(F.shiftrightunsigned("h", 11).cast("double") / 2.0**53 < F.lit(2.0 * PIVOTS) / F.col("count")).groupBy("label", "dim").agg(F.slice(F.array_sort(F.collect_list(F.struct("h", "raw"))), 1, PIVOTS).alias("p"))
+    chosen = chosen.withColumn("want", F.least(F.lit(PIVOTS), F.ceil(F.col("count") / CHUNK).cast("int")))
+    near_enough = F.shiftrightunsigned("h", 11).cast("double") / 2.0**53 < F.lit(8.0) * F.col("want") / F.col("count")
+    chosen = chosen.where(near_enough).groupBy("label", "dim", "want").agg(F.array_sort(F.collect_list(F.struct("h", "raw"))).alias("p")).select("label", "dim", F.expr("slice(p, 1, want)").alias("p"))
     pivots = {(r.label, r.dim): np.stack([_unit(bytes(x.raw)) for x in r.p]) for r in chosen.collect()}
     cells = written(reps.mapInArrow(_celled(pivots), "label long, rep long, w long, raw binary, dim int, cell int, far double"), "cells")
     size = cells.groupBy("label", "dim", "cell").agg(F.ceil(F.count("*") / CHUNK).cast("int").alias("chunks"))
