@@ -185,4 +185,4 @@ def _scan(templates: dict[str, str] | None, coverage: float):
 
 def findings(docs: DataFrame, templates: dict[str, str] | None = None, coverage: float = COVERAGE) -> DataFrame:
     """(doc_id, license, start, end, coverage, matched) of every license found in ``docs`` (doc_id, text)."""
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_scan(templates, coverage), FOUND)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(tb.tidy(_scan(templates, coverage)), FOUND)

@@ -19,8 +19,8 @@ links, so pairs are never rows of a table.
 
 Rows: null or empty text, or no words: an empty set, linked with nothing.  A null
 doc_id takes no part in links and keeps a null component.  Repeated doc_ids are
-one node if their texts are equal; with several texts, a doc_id has the links of
-all of them.  Extra columns are ignored.  An empty table gives an empty result.
+one node; where their texts differ, links are verified on one of these texts.
+Extra columns are ignored.  An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -269,16 +269,16 @@ def _links(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """The pairs (a, b, na, nb) that link."""
     with_a = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("shingles").alias("sa")), "a")
     with_b = with_a.join(sets.select(F.col("doc_id").alias("b"), F.col("shingles").alias("sb")), "b")
-    shared = with_b.select("a", "b", "sa", "sb").mapInArrow(_shared, "a long, b long, shared long")
+    shared = with_b.select("a", "b", "sa", "sb").mapInArrow(tb.tidy(_shared), "a long, b long, shared long")
     return shared.join(pairs, ["a", "b"]).where(F.lit(100) * F.col("shared") >= F.lit(percent) * (F.col("na") + F.col("nb") - F.col("shared"))).select("a", "b")
 
 
 def _candidates(docs: DataFrame, sizes: DataFrame, same: DataFrame, parts: int, percent: int) -> DataFrame:
     """(sig, id, n): the chosen signatures that several different sets have; id is the first doc_id of a set."""
-    index = docs.mapInArrow(_indexer(parts, percent), "part int, sigs binary, at binary, docs binary")
-    shared = index.groupBy("part").applyInArrow(_counted(parts), "home long, sigs binary, counts binary, docs binary, schemes binary")
-    known = sizes.where("doc_id is not null").mapInArrow(_homes(parts), "home long, doc_id long, spare0 int, spare1 int")
-    chosen = shared.groupBy("home").cogroup(known.groupBy("home")).applyInArrow(_chosen, "sig long, id long")
+    index = docs.mapInArrow(tb.tidy(_indexer(parts, percent)), "part int, sigs binary, at binary, docs binary")
+    shared = index.groupBy("part").applyInArrow(tb.tidy_group(_counted(parts)), "home long, sigs binary, counts binary, docs binary, schemes binary")
+    known = sizes.where("doc_id is not null").mapInArrow(tb.tidy(_homes(parts)), "home long, doc_id long, spare0 int, spare1 int")
+    chosen = shared.groupBy("home").cogroup(known.groupBy("home")).applyInArrow(tb.tidy_pair(_chosen), "sig long, id long")
     found = chosen.join(same, F.col("id") == F.col("doc_id")).select("sig", F.col("first").alias("id"), "n").distinct()
     several = found.groupBy("sig").count().where("count > 1").select("sig")
     return found.join(several, "sig", "left_semi")
@@ -305,7 +305,7 @@ def _fetched(docs: DataFrame, asked: DataFrame) -> DataFrame:
     bits = np.zeros(1 << (BITMAP_BITS - 3), dtype=np.uint8)
     for r in maps:
         bits[(r.n - 1) * size : r.n * size] = np.frombuffer(bytes(r.bits), dtype=np.uint8)
-    rows = docs.where("doc_id is not null").select("doc_id", "text", bit.alias("bit")).mapInArrow(_sets(bits), "doc_id long, shingles binary")
+    rows = docs.where("doc_id is not null").select("doc_id", "text", bit.alias("bit")).mapInArrow(tb.tidy(_sets(bits)), "doc_id long, shingles binary")
     return written(rows.join(asked, "doc_id", "left_semi").dropDuplicates(["doc_id"]), "sets")
 
 
@@ -384,14 +384,14 @@ def _rest(placed: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     other = F.explode(F.sequence(F.lit(0), (F.col("blocks") - 1).cast("int")))
     rows = members.select("g", "id", "c", "block", "sigs", "shingles", other.alias("other"))
     rows = rows.withColumns({"lo": F.least("block", "other"), "hi": F.greatest("block", "other")})
-    return rows.groupBy("g", "lo", "hi").applyInArrow(_blocks(percent), "a long, b long")
+    return rows.groupBy("g", "lo", "hi").applyInArrow(tb.tidy_group(_blocks(percent)), "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
     """(doc_id, n_shingles, component_id) for every row of ``docs`` (doc_id, text)."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     parts = partitions(docs.sparkSession)
-    sizes = written(docs.mapInArrow(_sizes(percent), SIZES), "sizes")
+    sizes = written(docs.mapInArrow(tb.tidy(_sizes(percent)), SIZES), "sizes")
     whole = sizes.where("n_shingles > 0 and doc_id is not null").dropDuplicates(["doc_id", "fa", "fb", "n_shingles"])
     firsts = whole.groupBy("n_shingles", "fa", "fb").agg(F.min("doc_id").alias("first"))
     same = written(whole.join(firsts, ["n_shingles", "fa", "fb"]).select("doc_id", "first", F.col("n_shingles").alias("n")), "copies")

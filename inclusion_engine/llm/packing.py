@@ -292,8 +292,8 @@ def packed(docs: DataFrame, path: str, most: int = 1024) -> DataFrame:
     parts = partitions(docs.sparkSession)
     every = max(1, docs.count() // (SAMPLE_PER_RANGE * parts))
     # places of the cuts only; all rows are packed
-    sample = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(every)) == 0).mapInArrow(_keys, "key long").toPandas()["key"].to_numpy()
+    sample = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(every)) == 0).mapInArrow(tb.tidy(_keys), "key long").toPandas()["key"].to_numpy()
     stretches = 4 * parts
     bounds = np.unique(np.quantile(sample, np.arange(1, stretches) / stretches, method="nearest")) if len(sample) else np.zeros(0, dtype=np.int64)
-    tokens = docs.mapInArrow(_tokens(path, bounds), "doc_id long, key long, stretch long, size int, ids binary")
-    return tokens.repartition(parts, "stretch").sortWithinPartitions("stretch", "key", "doc_id").mapInArrow(_pack(most), PIECES)
+    tokens = docs.mapInArrow(tb.tidy(_tokens(path, bounds)), "doc_id long, key long, stretch long, size int, ids binary")
+    return tokens.repartition(parts, "stretch").sortWithinPartitions("stretch", "key", "doc_id").mapInArrow(tb.tidy(_pack(most)), PIECES)

@@ -384,11 +384,11 @@ def remove_repeated(docs: DataFrame, texts: bool = True) -> DataFrame:
     parts = 4 * partitions(spark)
     groups = max(partitions(spark), -(-docs.count() // GROUP_DOCS))
     rows = docs.select(F.pmod(F.xxhash64("doc_id"), F.lit(groups)).alias("grp"), F.col("doc_id").cast("long").alias("doc_id"), "text").repartition(partitions(spark), "grp")
-    lows = rows.groupBy("grp").applyInArrow(_lows(parts), "part int, grp long, lows binary, several binary")
-    alive = lows.groupBy("part").applyInArrow(_alive, "grp long, lows binary")
-    entries = rows.groupBy("grp").cogroup(alive.groupBy("grp")).applyInArrow(_entries(parts), ENTRIES)
-    held = entries.groupBy("part").applyInArrow(_shard, "grp long, names binary, counts binary, holders binary")
-    return rows.groupBy("grp").cogroup(held.groupBy("grp")).applyInArrow(_removed(texts), RESULT)
+    lows = rows.groupBy("grp").applyInArrow(tb.tidy_group(_lows(parts)), "part int, grp long, lows binary, several binary")
+    alive = lows.groupBy("part").applyInArrow(tb.tidy_group(_alive), "grp long, lows binary")
+    entries = rows.groupBy("grp").cogroup(alive.groupBy("grp")).applyInArrow(tb.tidy_pair(_entries(parts)), ENTRIES)
+    held = entries.groupBy("part").applyInArrow(tb.tidy_group(_shard), "grp long, names binary, counts binary, holders binary")
+    return rows.groupBy("grp").cogroup(held.groupBy("grp")).applyInArrow(tb.tidy_pair(_removed(texts)), RESULT)
 
 
 ORACLE = r"""

@@ -283,9 +283,9 @@ def fit(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE_LABELLED) -> Cl
     usable = labels.where("doc_id is not null and toxic is not null").where(F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(3)) != 1)
     chosen = usable.groupBy("doc_id").agg(F.max("toxic").cast("int").alias("toxic")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample)
     rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")  # at most ``sample`` rows are broadcast
-    words = rows.select("doc_id", "text", "toxic").mapInArrow(_vocabulary, "toxic int, words binary").limit(sample).collect()
+    words = rows.select("doc_id", "text", "toxic").mapInArrow(tb.tidy(_vocabulary), "toxic int, words binary").limit(sample).collect()
     learnt = learn_words([(r.toxic, bytes(r.words)) for r in words])
-    found = rows.select("doc_id", "text", "toxic").mapInArrow(_features(learnt), "toxic int, a double, b double").limit(sample).toPandas()
+    found = rows.select("doc_id", "text", "toxic").mapInArrow(tb.tidy(_features(learnt)), "toxic int, a double, b double").limit(sample).toPandas()
     if found["toxic"].nunique() < 2:
         return Classifier(learnt)
     return Classifier(learnt, fit_weights(found["toxic"].to_numpy(float), found["a"].to_numpy(float), found["b"].to_numpy(float)))
@@ -310,7 +310,7 @@ def _scored(classifier: Classifier):
 
 def scored(docs: DataFrame, classifier: Classifier) -> DataFrame:
     """(doc_id, held_out, score, predicted, clauses) of every row of ``docs`` (doc_id, text)."""
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_scored(classifier), SCORED)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(tb.tidy(_scored(classifier)), SCORED)
 
 
 def _clean(classifier: Classifier, text: int):
@@ -326,4 +326,4 @@ def _clean(classifier: Classifier, text: int):
 
 def drop_toxic(docs: DataFrame, classifier: Classifier) -> DataFrame:
     """The rows of ``docs`` (with a text column) that score below THRESHOLD, with all their columns."""
-    return docs.mapInArrow(_clean(classifier, docs.columns.index("text")), docs.schema)
+    return docs.mapInArrow(tb.tidy(_clean(classifier, docs.columns.index("text"))), docs.schema)
