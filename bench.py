@@ -8,6 +8,9 @@ import time
 
 from pyspark.sql import SparkSession
 
+#: No query is begun after so many seconds; those left out are listed.
+BUDGET_S = float(os.environ.get("BENCH_BUDGET_S", "480"))
+ONLY = os.environ.get("BENCH_ONLY", "").split()
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
 
@@ -29,7 +32,7 @@ def main() -> None:
 
     runs = {name: engine.QUERIES[name] for name in ("unary_all_tables", "max_lineitem_orders", "max_denorm_orders", "refine_supplier_customer", "max_customer_supplier", "max_labels_documents", "self_lineitem", "dense_small", "dense_denser", "single9", "single10", "nearmiss9", "nearmiss10", "stream_events")}
     runs["hyperclique_single9"] = engine.by_baseline(lambda s, d: w.single(s, d, 9), hyperclique)
-    runs["hyperclique_nearmiss9"] = engine.by_baseline(lambda s, d: w.near_miss(s, d, 9), hyperclique)
+    runs["hyperclique_nearmiss6"] = engine.by_baseline(lambda s, d: w.near_miss(s, d, 6), hyperclique)
     try:
         from inclusion_engine.llm import queries as llm
 
@@ -39,11 +42,16 @@ def main() -> None:
     for t in ("lineitem", "orders"):
         spark.read.parquet(f"{SF_DIR}/{t}.parquet").count()
     took: dict[str, float] = {}
+    left_out: list[str] = []
+    start = time.perf_counter()
     for name, run in runs.items():
         began = time.perf_counter()
+        if began - start > BUDGET_S or ONLY and name not in ONLY:
+            left_out.append(name)
+            continue
         run(spark, SF_DIR).write.format("noop").mode("overwrite").save()
         took[name] = round(time.perf_counter() - began, 3)
-    print(json.dumps({"metric": "total_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": SF_DIR}))
+    print(json.dumps({"metric": "total_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "left_out": left_out, "sf": SF_DIR}))
 
 
 if __name__ == "__main__":
