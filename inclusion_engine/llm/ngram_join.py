@@ -25,6 +25,7 @@ Extra columns are ignored.  An empty table gives an empty result.
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Iterator
 
 import numpy as np
@@ -65,6 +66,12 @@ def most_different(s: int, y: int, percent: int) -> int:
     return s + y - 2 * shared
 
 
+@functools.cache
+def most_in_scheme(s: int, partner: int, percent: int) -> int:
+    """The largest symmetric difference of a set of size s and any linked set of at most ``partner``; not always that of the largest."""
+    return max(most_different(s, y, percent) for y in range(-(-percent * s // 100), partner + 1))
+
+
 def schemes(s: int, percent: int) -> list[tuple[int, int]]:
     """(band limit, largest partner) of each segmentation in which a set of this size is indexed."""
     band = 6
@@ -74,8 +81,10 @@ def schemes(s: int, percent: int) -> list[tuple[int, int]]:
     return [(band, min(largest, band))] + ([(2 * band, largest)] if largest > band else [])
 
 
+@functools.cache
 def segments(band: int, percent: int) -> int:
-    most = most_different(band, band, percent)
+    # the difference depends on the sum of the sizes alone and rises by 1 at most where the sum falls by 1
+    most = max(most_different(band, y, percent) for y in range(-(-percent * band // 100), band + 1))
     return (most + 2) // 2 if band <= SMALL else -(-115 * (most + 1) // 100)
 
 
@@ -100,12 +109,12 @@ def signatures(s: np.ndarray, percent: int = 75) -> list[np.ndarray]:
             total = np.zeros(m, dtype=np.uint64)
             total[filled] = content
             sig = [tb.mix(total + _name(np.arange(m), band))]
-            if most_different(len(s), partner, percent) or most_different(len(s), -(-percent * len(s) // 100), percent):
+            if most_in_scheme(len(s), partner, percent):
                 sig.append(tb.mix(total[place] - mixed + _name(place, band)))
             out.append(np.unique(np.concatenate(sig)))
             continue
         sig = tb.mix(content + _name(filled, band))
-        need = min(m, most_different(len(s), partner, percent) + 1)
+        need = min(m, most_in_scheme(len(s), partner, percent) + 1)
         if need > len(sig):
             blank = np.sort(tb.mix(_name(np.setdiff1d(np.arange(m), filled), band)))
             sig = np.concatenate([sig, blank[: need - len(sig)]])
@@ -122,7 +131,7 @@ def spare(s: np.ndarray, percent: int) -> list[int]:
             continue
         m = segments(band, percent)
         filled = 1 + int(np.count_nonzero(np.diff(_places(s, m))))
-        out.append(max(filled - min(m, most_different(len(s), partner, percent) + 1), 0))
+        out.append(max(filled - min(m, most_in_scheme(len(s), partner, percent) + 1), 0))
     return out
 
 
