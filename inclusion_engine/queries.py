@@ -389,9 +389,7 @@ def _(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .streaming.miner import windowed
 
     x = w.events_halves(spark, sf_dir)
-    left = x.left.select("ts", *w.EVENTS).where(F.dayofmonth("ts") >= 25).distinct()
-    per_row = x.right.limit(500)
-    return windowed(left.limit(2000), per_row, x.unary, "ts", "1 day").select("start", "end", F.concat_ws(",", F.transform("family", lambda m: m.cast("string"))).alias("family"))
+    return windowed(x.left.select("ts", *w.EVENTS), x.right, x.unary, "ts", "1 day").select("start", "end", F.concat_ws(",", F.transform("family", lambda m: m.cast("string"))).alias("family"))
 
 
 def entry(spark: SparkSession) -> DataFrame:

@@ -6,11 +6,12 @@ order, late or twice.
 
 from __future__ import annotations
 
+import copy
 import json
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.query import StreamingQuery
 
@@ -19,7 +20,7 @@ from ..functions.masks import UnaryInclusion
 from ..operators import coordinates as co
 from ..operators import families as fam
 from ..plans.sides import Sides
-from ..sources.tables import with_row_id
+from ..sources.tables import canonical, with_row_id
 
 
 class StreamingMiner:
@@ -61,18 +62,55 @@ class StreamingMiner:
         return stream.writeStream.foreachBatch(self.process).option("checkpointLocation", checkpoint).trigger(**(trigger or {"availableNow": True})).start()
 
 
-def windowed(left: DataFrame, right: DataFrame, u: list[UnaryInclusion], time: str, length: str, slide: str | None = None, gap: str | None = None, nulls: str = "strict") -> DataFrame:
-    """(window, family): the maximal inclusions of the rows of each tumbling, sliding or session window."""
+def windowed(left: DataFrame, right: DataFrame, u: list[UnaryInclusion], time: str, length: str, slide: str | None = None, gap: str | None = None, nulls: str = "strict", batch: int = 64) -> DataFrame:
+    """(start, end, family): the maximal inclusions of the rows of each tumbling, sliding or session window.
+
+    Tumbling and sliding windows are mined by refinement, all in the same rounds, so no
+    coordinates are formed; the driver holds one antichain for each window.
+    """
+    if not gap:
+        return _refined(left, right, u, F.window(time, length, slide) if slide else F.window(time, length), nulls, batch)
     left = with_row_id(left)
     right = with_row_id(right.select(*dict.fromkeys(x.rhs for x in u)).distinct())
     families = fam.row_families(co.agreement_masks(co.coordinates(left, right, u, nulls=nulls), len(u)), left)
     stamp = left.select(F.col("id").alias("i"), F.col(time).alias("t")).join(families, "i")
-    if gap:
-        # sessions of a stream; each row's session is found first
-        sessions = stamp.groupBy(F.session_window("t", gap).alias("w")).agg(F.collect_set("family").alias("fs"))
-        return sessions.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), _folded(F.col("fs"), len(u)).alias("family"))
-    rows = stamp.select(F.window("t", length, slide).alias("w") if slide else F.window("t", length).alias("w"), "family").select("w.start", "w.end", "family")
-    return fam.fold_groups(rows, ["start", "end"], len(u))
+    # sessions of a stream; each row's session is found first
+    sessions = stamp.groupBy(F.session_window("t", gap).alias("w")).agg(F.collect_set("family").alias("fs"))
+    return sessions.select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), _folded(F.col("fs"), len(u)).alias("family"))
+
+
+def _refined(left: DataFrame, right: DataFrame, u: list[UnaryInclusion], window: Column, nulls: str, batch: int) -> DataFrame:
+    """Each round, the members of all windows' running results are tested; a window's violators go into its own fold."""
+    spark = left.sparkSession
+    plain = Sides(left, right, u, nulls).persist()
+    inside = copy.copy(plain)
+    lefts, vector = list(dict.fromkeys(x.lhs for x in u)), plain.left.columns
+    inside.left = left.withColumn("_w", window).select(*[canonical(left, c).alias(v) for c, v in zip(lefts, vector, strict=True)], F.col("_w.start").alias("_start"), F.col("_w.end").alias("_end")).distinct().persist()
+    kinds = dict(inside.left.dtypes)
+    try:
+        running = {(r._start, r._end): [(1 << len(u)) - 1] for r in inside.left.select("_start", "_end").distinct().collect()}
+        open_ = {(w, m) for w, ms in running.items() for m in ms}
+        while open_:
+            bad: dict[tuple, set[tuple]] = {}
+            for m in sorted({m for _, m in open_}):
+                asked = spark.createDataFrame([w for w, x in open_ if x == m], f"_start {kinds['_start']}, _end {kinds['_end']}")
+                found = inside.violators(m).join(F.broadcast(asked), ["_start", "_end"], "left_semi")  # one row a window
+                few = found.groupBy("_start", "_end", F.pmod(F.xxhash64(*vector), F.lit(4)).alias("_s")).agg(F.min(F.struct(*vector)).alias("_x"))
+                for r in few.collect():  # at most 4 rows a window
+                    bad.setdefault((r._start, r._end), set()).add(tuple(r._x))
+            vectors = list({v for vs in bad.values() for v in vs})
+            families = {}
+            for k in range(0, len(vectors), batch):
+                part = vectors[k : k + batch]
+                families |= zip(part, plain.families_of(part), strict=True)
+            before = {(w, m) for w, ms in running.items() for m in ms}
+            for w, vs in bad.items():
+                running[w] = masks.fold((masks.keep_maximal(families[v]) for v in sorted(vs, key=repr)), running[w])
+            open_ = {(w, m) for w, ms in running.items() for m in ms} - before
+    finally:
+        inside.left.unpersist()
+        plain.unpersist()
+    return spark.createDataFrame([(*w, ms) for w, ms in sorted(running.items())], f"start {kinds['_start']}, end {kinds['_end']}, family array<bigint>")
 
 
 def _folded(families, n: int):
