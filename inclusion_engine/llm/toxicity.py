@@ -49,6 +49,8 @@ REPORTS = "said says say called calls reported reportedly quoted wrote writes cl
 
 INSULT, THREAT, TARGET, MODAL, NEGATION, REPORT, QUOTE, OTHER = "ihtmnrq."
 WORD = re.compile(r"[^\W\d_]+(?:'[^\W\d_]+)*|[\"“”«»]")
+LETTER = re.compile(r"[^\W\d_]")
+LOOSE = re.compile(r"'(?:(?![^\W\d_])|(?<![^\W\d_]'))")
 CLAUSE = re.compile(r"[^.!?;,:\n|]+")
 
 
@@ -150,6 +152,22 @@ def grammar() -> Composed:
     return Composed(scope(NEGATION, "-", 3), reported(), aimed(4), threatening(4), weighing())
 
 
+def plain(column: pa.Array) -> pa.Array:
+    """The texts in lower case, with a space for each character beyond ASCII and each apostrophe that no WORD holds: its words are then those of the grammar."""
+    out = []
+    for text in column.to_pylist():
+        text = text or ""
+        if not text.isascii():
+            text = text.lower()
+            for c in set(text):
+                if c > "\x7f" and not LETTER.match(c):
+                    text = text.replace(c, " ")
+        if "'" in text:
+            text = LOOSE.sub(" ", text)
+        out.append(text)
+    return pa.array(out, pa.large_string())
+
+
 class Lexicon:
     """Symbols of words; ``learnt`` holds hashes of further insults."""
 
@@ -187,7 +205,7 @@ def clauses(text: str, matches: set[str], lexicon: Lexicon, machine: Composed) -
 
 def _matches(part: pa.RecordBatch, lexicon: Lexicon, machine: Composed, at: int) -> list[list[tuple]]:
     """The matched clauses of each text; only texts with a word of the lexicon are read on."""
-    w = tb.words(part.column(at), lower=True, letters=True)
+    w = tb.words(plain(part.column(at)), lower=True, letters=True)
     place = np.minimum(np.searchsorted(lexicon.matches, w.hash), len(lexicon.matches) - 1)
     hits = np.flatnonzero(lexicon.matches[place] == w.hash)
     out: list[list[tuple]] = [[] for _ in range(part.num_rows)]
@@ -220,7 +238,7 @@ class Classifier:
 def _vocabulary(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for part in tb.slices(batch):
-            w = tb.words(part.column(1), lower=True, letters=True)
+            w = tb.words(plain(part.column(1)), lower=True, letters=True)
             sets = [np.unique(w.hash[a:b]) for a, b in zip(w.first[:-1].tolist(), w.first[1:].tolist(), strict=True)]
             yield pa.record_batch([part.column(2), pa.array([x.tobytes() for x in sets], pa.binary())], names=["toxic", "words"])
 
