@@ -4,8 +4,8 @@ Each source's documents, in an order of hashes, are cut into blocks of equal tex
 length.  Block b of a source with weight w is released at slot floor(b / w) and
 due at slot ceil((b + 1) / w); at each slot the released block with the earliest
 deadline runs, so at any time each source is less than one block away from its
-share.  Weights are multiples of 1 / QUANTUM, so the schedule repeats after
-QUANTUM slots: one period is worked out on the driver, and every document finds
+share.  Weights are multiples of 1 / QUANTUM (of a longer period where there are
+many sources), so the schedule repeats after QUANTUM slots: one period is worked out on the driver, and every document finds
 its slot by arithmetic and a join with that period.  When a source has no block
 left, the rest goes on with its weights scaled up; every document is scheduled
 exactly once.
@@ -16,8 +16,8 @@ range), so a source with a third of all rows is spread over all tasks.
 Rows: a null source is a source of its own.  The length of a document is n_chars,
 at least 1 (also where null).  Ties and repeated rows follow each other in any
 order.  Null doc_ids are scheduled like others.  Extra columns stay.  An empty
-table gives an empty result.  Sources beyond the MOST_LANES - 1 largest share one
-lane.
+table gives an empty result.  Every source has a lane of its own; a period has at
+least LANE_SLOTS slots a source, so it grows with their number.
 """
 
 from __future__ import annotations
@@ -31,11 +31,20 @@ from pyspark.sql import functions as F
 from .shared import partitions
 
 QUANTUM = 1024
-MOST_LANES = 256
+LANE_SLOTS = 4
+#: Up to so many rows, a table of the schedule is broadcast.
+BROADCAST_ROWS = 200_000
 BLOCK_CHARS = 65536
 TEMPER = 0.5
 
 
+class Reversed(str):
+    """A name that sorts the other way round."""
+
+    def __lt__(self, other: str) -> bool:
+        return str.__gt__(self, other)
+
+
 def quotas(weights: Mapping[str, float], quantum: int = QUANTUM) -> dict[str, int]:
     """Whole slots of a period for each source, at least 1, by largest remainders."""
     total = sum(weights.values())
@@ -45,13 +54,19 @@ def quotas(weights: Mapping[str, float], quantum: int = QUANTUM) -> dict[str, in
         if sum(out.values()) >= quantum:
             break
         out[s] += 1
-    while sum(out.values()) > quantum:
-        out[max((s for s in out if out[s] > 1), key=lambda s: (out[s] - exact[s], s))] -= 1
+    over = sum(out.values()) - quantum
+    spare = [(exact[s] - out[s], Reversed(s), s) for s in out if out[s] > 1] if over > 0 else []
+    heapq.heapify(spare)
+    for _ in range(over):
+        _, _, s = heapq.heappop(spare)
+        out[s] -= 1
+        if out[s] > 1:
+            heapq.heappush(spare, (exact[s] - out[s], Reversed(s), s))
     return out
 
 
-def period(quota: Mapping[str, int]) -> list[str]:
-    """The source of each slot of one period: of the released blocks, the one with the earliest deadline."""
+def period(quota: Mapping[str, int], left: Mapping[str, int] | None = None) -> list[str]:
+    """The source of each slot of one period: of the released blocks, the one with the earliest deadline; with ``left``, up to the first source that has no block left."""
     q = sum(quota.values())
     waiting, released, out = [(0, s, 0) for s in sorted(quota)], [], []
     heapq.heapify(waiting)
@@ -61,6 +76,8 @@ def period(quota: Mapping[str, int]) -> list[str]:
             heapq.heappush(released, (-(-(k + 1) * q // quota[s]), s, k))
         _, s, k = heapq.heappop(released)
         out.append(s)
+        if left and k + 1 == left[s]:
+            break
         if k + 1 < quota[s]:
             heapq.heappush(waiting, ((k + 1) * q // quota[s], s, k + 1))
     return out
@@ -71,24 +88,22 @@ def plan(blocks: Mapping[str, int], weights: Mapping[str, float], quantum: int =
     left, done = {s: n for s, n in blocks.items() if n > 0}, dict.fromkeys(blocks, 0)
     phases, slots, at, number = [], [], 0, 0
     while left:
-        quota = quotas({s: weights[s] for s in left}, max(quantum, len(left)))
-        order, q = period(quota), sum(quota.values())
-        whole = min(left[s] // quota[s] for s in left)
+        quota = quotas({s: weights[s] for s in left}, max(quantum, LANE_SLOTS * len(left)))
+        whole, q = min(left[s] // quota[s] for s in left), sum(quota.values())
+        order = period(quota, None if whole else left)
         used = {s: whole * quota[s] for s in left}
         length = whole * q
         if not whole:
             for s in order:
                 used[s] += 1
-                length += 1
-                if used[s] == left[s]:
-                    break
+            length = len(order)
         count = dict.fromkeys(left, 0)
         for slot, s in enumerate(order):
-            if whole or slot < length:
-                slots.append((number, s, count[s], slot))
-                count[s] += 1
+            slots.append((number, s, count[s], slot))
+            count[s] += 1
         for s in left:
-            phases.append((number, s, done[s], quota[s], at, q, quota[s] / q))
+            if used[s]:
+                phases.append((number, s, done[s], quota[s], at, q, quota[s] / q))
             done[s] += used[s]
             left[s] -= used[s]
         left = {s: n for s, n in left.items() if n}
@@ -106,34 +121,32 @@ def scheduled(docs: DataFrame, weights: Mapping[str, float] | None = None, block
     spark, columns = docs.sparkSession, docs.columns
     size = F.greatest(F.coalesce(F.col("n_chars").cast("long"), F.lit(1)), F.lit(1))
     name = F.coalesce(F.concat(F.lit("s:"), F.col("source")), F.lit("none"))
-    largest = docs.groupBy(name.alias("lane")).agg(F.sum(size).alias("n")).orderBy(F.desc("n"), "lane").limit(MOST_LANES - 1)
-    lanes = {r.lane: r.n for r in largest.collect()}  # at most MOST_LANES - 1
-    known = F.array(*[F.lit(x) for x in sorted(lanes)]) if lanes else F.array().cast("array<string>")
     hashed = F.xxhash64(F.col("doc_id"), F.lit(9))
     ranges = 2 * partitions(spark)
-    rows = docs.select("*", F.when(F.array_contains(known, name), name).otherwise(F.lit("other")).alias("_lane"), size.alias("_size"), hashed.alias("_hash"))
+    rows = docs.select("*", name.alias("_lane"), size.alias("_size"), hashed.alias("_hash"))
     rows = rows.withColumn("_range", F.floor((F.shiftrightunsigned("_hash", 32)).cast("double") / float(2**32) * ranges).cast("int"))
     order = Window.partitionBy("_lane", "_range").orderBy(F.shiftrightunsigned("_hash", 32), "_hash", "doc_id", "_size").rowsBetween(Window.unboundedPreceding, -1)
     sums = rows.groupBy("_lane", "_range").agg(F.sum("_size").alias("_n"))
     before = sums.select("_lane", "_range", F.coalesce(F.sum("_n").over(Window.partitionBy("_lane").orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_before"))
-    totals = {r[0]: r[1] for r in sums.groupBy("_lane").agg(F.sum("_n")).collect()}  # at most MOST_LANES
+    totals = {r[0]: r[1] for r in sums.groupBy("_lane").agg(F.sum("_n")).collect()}  # one row a source
     given = {(f"s:{s}" if s is not None else "none"): w for s, w in (weights or {}).items()}
     blocks = {s: -(-n // block_chars) for s, n in totals.items()}
     target = {s: given.get(s, float(n) ** temper) for s, n in totals.items()}
     phases, slots = plan(blocks, target, quantum)
-    # phases: one row a lane; slots: at most 2 * MOST_LANES * QUANTUM rows whatever the data
+    # each row of a phase, and each slot, stands for at least one block
+    some = lambda df, n: F.broadcast(df) if n <= BROADCAST_ROWS else df
     by_lane: dict[str, list[tuple]] = {s: [] for s in totals}
     for p in phases:
         by_lane[p[1]].append(p)
     lane_rows = spark.createDataFrame([(s, [(p[0], p[2], p[3], p[4], p[5], p[6]) for p in v]) for s, v in by_lane.items()], "_lane string, _phases array<struct<phase:int,first:long,quota:long,slot:long,slots:long,share:double>>")
     slot_rows = spark.createDataFrame(slots, "_phase int, _lane string, _k long, _in long")
     rows = rows.withColumn("_place", F.coalesce(F.sum("_size").over(order), F.lit(0)))
-    rows = rows.join(F.broadcast(before), ["_lane", "_range"])  # at most MOST_LANES * ranges rows
+    rows = rows.join(some(before, len(totals) * ranges), ["_lane", "_range"])
     rows = rows.withColumn("_place", F.col("_place") + F.col("_before")).withColumn("_block", F.floor(F.col("_place") / F.lit(block_chars)).cast("long"))
-    rows = rows.join(F.broadcast(lane_rows), "_lane").withColumn("_p", F.element_at(F.filter("_phases", lambda p: p["first"] <= F.col("_block")), -1))
+    rows = rows.join(some(lane_rows, len(phases)), "_lane").withColumn("_p", F.element_at(F.filter("_phases", lambda p: p["first"] <= F.col("_block")), -1))
     since = F.col("_block") - F.col("_p.first")
     rows = rows.withColumn("_phase", F.col("_p.phase")).withColumn("_k", since % F.col("_p.quota"))
-    rows = rows.join(F.broadcast(slot_rows), ["_phase", "_lane", "_k"])
+    rows = rows.join(some(slot_rows, len(slots)), ["_phase", "_lane", "_k"])
     turn = F.floor(since / F.col("_p.quota")).cast("long")
     slot = F.col("_p.slot") + turn * F.col("_p.slots") + F.col("_in")
     lag = F.col("_p.share") * (slot + 1 - F.col("_p.slot")).cast("double") - (since + 1).cast("double")
