@@ -11,10 +11,10 @@ the prediction it makes, the rest passes to the longer context.
 Counting is distributed: map tasks count (DEPTH + 1)-grams, gram parts (by the
 last two bytes before the predicted one, so that whole subtrees are together) sum
 them and weight their subtrees from the bottom up; the nodes of the two shortest
-contexts are weighted on the driver (at most 256 * 255 rows).  The nodes go into
-one table of 2**SLOT_BITS slots for each longer context length, a fixed size
-whatever the corpus; of nodes that fall into one slot the most frequent stays,
-and a node that is not found passes its share to the context before it.
+contexts are weighted on the driver (at most 256 * 255 rows).  All other nodes stay
+in their part: each group of documents sends its distinct grams to the parts of
+their contexts and gets their scores back, so no node is dropped and nothing that
+grows with the corpus is broadcast.
 
 The base score is an add-one unigram model of words whose counts stay
 distributed: they return to each group of documents, never to the driver.
@@ -26,6 +26,7 @@ An empty table gives an empty result.
 
 from __future__ import annotations
 
+import copy
 import math
 import zlib
 from collections.abc import Iterator
@@ -36,14 +37,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import textblocks as tb
-from .shared import partitions
+from .shared import partitions, written
 
 DEPTH = 5
-SLOT_BITS = 21
-CHUNK_BITS = 15
 GROUP_DOCS = 1500
-CACHE_BITS = 21
 FLUSH = 3_000_000
+ANSWERS = 200_000
 
 
 def held_out(doc: int | None, modulus: int = 7, remainder: int = 2) -> bool:
@@ -95,6 +94,11 @@ def _counted(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return values[begin], np.diff(np.append(begin, len(values)))
 
 
+def _part_of(grams: np.ndarray, parts: int) -> np.ndarray:
+    """By the two bytes before the predicted one, so that whole subtrees are together."""
+    return (tb.mix((grams >> np.uint64(8)) & np.uint64(0xFFFF)) % np.uint64(parts)).astype(np.int64)
+
+
 def _gram_counts(parts: int, modulus: int, remainder: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, counts = [], []
@@ -103,7 +107,7 @@ def _gram_counts(parts: int, modulus: int, remainder: int):
             key, count = _merged(keys, counts)
             keys.clear()
             counts.clear()
-            to = (tb.mix((key >> np.uint64(8)) & np.uint64(0xFFFF)) % np.uint64(parts)).astype(np.int64)
+            to = _part_of(key, parts)
             order = np.argsort(to, kind="stable")
             cut = np.flatnonzero(np.diff(to[order], prepend=-1)).tolist() + [len(to)]
             rows = [(int(to[order[a]]), key[order[a:b]].tobytes(), count[order[a:b]].astype(np.int32).tobytes()) for a, b in zip(cut[:-1], cut[1:], strict=True)]
@@ -177,70 +181,44 @@ def subtree(key: np.ndarray, count: np.ndarray, least: int) -> list[Nodes]:
     return out
 
 
-def slots(key: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
-    """Slot and 16-bit check of each node."""
-    h = tb.mix(key * np.uint64(0x9E3779B97F4A7C15) + np.uint64(depth))
-    return (h >> np.uint64(64 - SLOT_BITS)).astype(np.int64), (h & np.uint64(0xFFFF)) | np.uint64(1)
+def _summed(group: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+    none = np.zeros(0, dtype=np.uint64)
+    keys = [np.frombuffer(x, dtype=np.uint64) for x in group.column("grams").to_pylist()]
+    return _merged([none, *keys], [none.astype(np.int64), *(np.frombuffer(x, dtype=np.int32).astype(np.int64) for x in group.column("counts").to_pylist())])
 
 
-def packed(one: np.ndarray, share: np.ndarray, check: np.ndarray) -> np.ndarray:
-    scale = np.float64(2**24 - 1)
-    return (check << np.uint64(48)) | (np.round(one * scale).astype(np.uint64) << np.uint64(24)) | np.round(share * scale).astype(np.uint64)
+SHORT = "kind int, keys binary, sums binary"
 
 
-WEIGHTED = "depth int, chunk int, slots binary, entries binary, sizes binary"
+def _kinds(rows: list[tuple]) -> pa.Table:
+    cols = list(zip(*rows, strict=True))
+    return pa.table([pa.array(c, t) for c, t in zip(cols, [pa.int32(), pa.binary(), pa.binary()], strict=True)], names=[x.split()[0] for x in SHORT.split(", ")])
 
 
-def _weighted(group: pa.Table) -> pa.Table:
-    key, count = _merged([np.frombuffer(x, dtype=np.uint64) for x in group.column("grams").to_pylist()], [np.frombuffer(x, dtype=np.int32).astype(np.int64) for x in group.column("counts").to_pylist()])
-    rows = []
-    for depth, nodes in zip(range(DEPTH, 1, -1), tree := subtree(key, count, 2), strict=True):
-        slot, check = slots(nodes.key, depth)
-        size = nodes.zeros + nodes.ones
-        order = np.lexsort((nodes.key, -size, slot))
-        slot = slot[order]
-        first = order[np.concatenate([[True], slot[1:] != slot[:-1]])]
-        entry = packed(nodes.one[first], nodes.share[first], check[first])
-        slot, _ = slots(nodes.key[first], depth)
-        chunk = slot >> CHUNK_BITS
-        cut = np.flatnonzero(np.diff(chunk, prepend=-1)).tolist() + [len(chunk)]
-        for a, b in zip(cut[:-1], cut[1:], strict=True):
-            rows.append((depth, int(chunk[a]), (slot[a:b] & ((1 << CHUNK_BITS) - 1)).astype(np.uint16).tobytes(), entry[a:b].tobytes(), np.minimum(size[first[a:b]], 2**32 - 1).astype(np.uint32).tobytes()))
-    # what the one-byte contexts need: counts of their symbols, and the weights below
+def _short(group: pa.Table) -> pa.Table:
+    """What the one-byte contexts need of a part: counts of their symbols (kind 0), and the weights below (kind 1)."""
+    key, count = _summed(group)
+    deep = subtree(key, count, 2)[-1]
     symbol, n = _merged([shorten(key, 1)], [count])
-    parent, at = np.unique(shorten(tree[-1].key, 1), return_inverse=True)
-    rows.append((1, 0, symbol.tobytes(), n.astype(np.int64).tobytes(), b""))
-    rows.append((1, 1, parent.tobytes(), np.bincount(at, tree[-1].weighted, len(parent)).tobytes(), b""))
-    cols = list(zip(*rows, strict=True))
-    return pa.table([pa.array(c, t) for c, t in zip(cols, [pa.int32(), pa.int32()] + [pa.binary()] * 3, strict=True)], names=[x.split()[0] for x in WEIGHTED.split(", ")])
-
-
-def _placed(group: pa.Table) -> pa.Table:
-    """One chunk of a table of slots; of several nodes in a slot, the most frequent."""
-    depth, chunk = group.column("depth")[0].as_py(), group.column("chunk")[0].as_py()
-    blobs = [group.column(k).to_pylist() for k in ("slots", "entries", "sizes")]
-    if depth == 1:
-        kind = np.int64 if chunk == 0 else np.float64
-        key = np.concatenate([np.frombuffer(x, dtype=np.uint64) for x in blobs[0]])
-        value = np.concatenate([np.frombuffer(x, dtype=kind) for x in blobs[1]])
-        key, at = np.unique(key, return_inverse=True)
-        total = np.zeros(len(key), dtype=kind)
-        np.add.at(total, at, value)
-        a, b = key.tobytes(), total.tobytes()
-    else:
-        slot, entry, size = (np.concatenate([np.frombuffer(x, dtype=t) for x in v]) for v, t in zip(blobs, (np.uint16, np.uint64, np.uint32), strict=True))
-        order = np.lexsort((entry, size))
-        dense = np.zeros(1 << CHUNK_BITS, dtype=np.uint64)
-        dense[slot[order]] = entry[order]
-        a, b = dense.tobytes(), b""
-    return pa.table({"depth": pa.array([depth], pa.int32()), "chunk": pa.array([chunk], pa.int32()), "a": pa.array([a], pa.binary()), "b": pa.array([b], pa.binary())})
+    parent, at = np.unique(shorten(deep.key, 1), return_inverse=True)
+    return _kinds([(0, symbol.tobytes(), n.astype(np.int64).tobytes()), (1, parent.tobytes(), np.bincount(at, deep.weighted, len(parent)).tobytes())])
+
+
+def _short_sums(group: pa.Table) -> pa.Table:
+    kind = group.column("kind")[0].as_py()
+    key = np.concatenate([np.frombuffer(x, dtype=np.uint64) for x in group.column("keys").to_pylist()])
+    value = np.concatenate([np.frombuffer(x, dtype=np.float64 if kind else np.int64) for x in group.column("sums").to_pylist()])
+    key, at = np.unique(key, return_inverse=True)
+    total = np.zeros(len(key), dtype=value.dtype)
+    np.add.at(total, at, value)
+    return _kinds([(kind, key.tobytes(), total.tobytes())])
 
 
 class Model:
-    """The fixed mixture; its size depends on SLOT_BITS alone."""
+    """The fixed mixture: the two shortest contexts, and the longer ones of one part or (``deep`` of all grams) of the whole tree."""
 
-    def __init__(self, symbols: np.ndarray, counts: np.ndarray, parents: np.ndarray, below: np.ndarray, tables: dict[int, np.ndarray]) -> None:
-        self.tables = tables
+    def __init__(self, symbols: np.ndarray, counts: np.ndarray, parents: np.ndarray, below: np.ndarray) -> None:
+        self.deep: dict[int, Nodes] = {}
         one, zero = np.full((2, 1 << 16), 0.5), np.zeros((2, 1 << 16))
         if len(symbols):
             single = Nodes(symbols, counts)
@@ -255,27 +233,16 @@ class Model:
             self.known = [np.zeros(1 << 16, dtype=bool)] * 2
         self.one, self.share = one, zero
 
-    def __getstate__(self) -> dict:
-        """Tables with few nodes travel as places and entries."""
-        small = {}
-        for depth, full in self.tables.items():
-            at = np.flatnonzero(full)
-            small[depth] = (at.astype(np.int32), full[at]) if 3 * len(at) < 2 * len(full) else full
-        return self.__dict__ | {"tables": small}
-
-    def __setstate__(self, state: dict) -> None:
-        self.__dict__ |= state
-        for depth, held in self.tables.items():
-            if isinstance(held, tuple):
-                full = np.zeros(1 << SLOT_BITS, dtype=np.uint64)
-                full[held[0]] = held[1]
-                self.tables[depth] = full
+    def with_nodes(self, tree: list[Nodes]) -> Model:
+        """The same with the longer contexts of ``subtree``."""
+        out = copy.copy(self)
+        out.deep = {d: (x.key, x.one, x.share) for d, x in zip(range(DEPTH, 1, -1), tree, strict=True) if len(x.key)}
+        return out
 
     def log10(self, gram: np.ndarray) -> np.ndarray:
         """log10 of the probability of each gram's last byte after the bytes before it."""
         out = np.zeros(len(gram))
         byte = gram & np.uint64(255)
-        scale = 1 / np.float64(2**24 - 1)
         for level in range(8):
             bits = np.uint64(1 << level) | (byte >> np.uint64(8 - level))
             whole = (gram & ~np.uint64(255)) | bits
@@ -285,12 +252,12 @@ class Model:
                 if depth < 2:
                     at = key.astype(np.int64)
                     found, one, share = self.known[depth][at], self.one[depth][at], self.share[depth][at]
+                elif depth in self.deep:
+                    nodes, one, share = self.deep[depth]
+                    at = np.minimum(np.searchsorted(nodes, key), len(nodes) - 1)
+                    found, one, share = nodes[at] == key, one[at], share[at]
                 else:
-                    at, check = slots(key, depth)
-                    entry = self.tables[depth][at]
-                    found = (entry >> np.uint64(48)) == check
-                    one = ((entry >> np.uint64(24)) & np.uint64(0xFFFFFF)).astype(np.float64) * scale
-                    share = (entry & np.uint64(0xFFFFFF)).astype(np.float64) * scale
+                    break
                 alive &= found
                 mixed += np.where(alive, rest * share * one, 0)
                 last = np.where(alive, one, last)
@@ -300,44 +267,73 @@ class Model:
         return out
 
 
-class Scorer:
-    """Scores of texts; the grams seen last are remembered in a table of fixed size."""
+def _counts(docs: DataFrame, parts: int, modulus: int, remainder: int) -> DataFrame:
+    return docs.select("doc_id", "text").mapInArrow(tb.tidy(_gram_counts(parts, modulus, remainder)), "part int, grams binary, counts binary")
 
-    def __init__(self, model: Model) -> None:
-        self.model = model
-        self.keys, self.values = np.full(1 << CACHE_BITS, np.uint64(2**64 - 1)), np.zeros(1 << CACHE_BITS)
 
-    def score(self, buf: np.ndarray, offs: np.ndarray) -> np.ndarray:
-        g, begin = grams(buf, offs)
-        at = ((g * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - CACHE_BITS)).astype(np.int64)
-        value = self.values[at]
-        miss = np.flatnonzero(self.keys[at] != g)
-        if len(miss):
-            new, _ = _counted(g[miss])
-            found = self.model.log10(new)
-            value[miss] = found[np.searchsorted(new, g[miss])]
-            place = ((new * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - CACHE_BITS)).astype(np.int64)
-            # of grams with one place, the same one must win in both tables
-            place, last = np.unique(place, return_index=True)
-            self.keys[place], self.values[place] = new[last], found[last]
-        return np.add.reduceat(value, begin[:-1]) if len(begin) > 1 else np.zeros(0)
+def _shortest(counts: DataFrame) -> Model:
+    """The mixture without the contexts of two bytes and more."""
+    sums = counts.groupBy("part").applyInArrow(tb.tidy_group(_short), SHORT).groupBy("kind").applyInArrow(tb.tidy_group(_short_sums), SHORT)
+    held = {r.kind: (bytes(r["keys"]), bytes(r["sums"])) for r in sums.collect()}  # two rows of at most 2**16 entries
+    (symbols, n), (parents, below) = (held.get(k, (b"", b"")) for k in (0, 1))
+    return Model(np.frombuffer(symbols, np.uint64), np.frombuffer(n, np.int64), np.frombuffer(parents, np.uint64), np.frombuffer(below, np.float64))
 
 
 def trained(docs: DataFrame, modulus: int = 7, remainder: int = 2) -> Model:
-    """The mixture learnt from the rows of ``docs`` (doc_id, text) that are not held out."""
-    parts = partitions(docs.sparkSession)
-    counts = docs.select("doc_id", "text").mapInArrow(tb.tidy(_gram_counts(parts, modulus, remainder)), "part int, grams binary, counts binary")
-    nodes = counts.groupBy("part").applyInArrow(tb.tidy_group(_weighted), WEIGHTED)
-    rows = nodes.groupBy("depth", "chunk").applyInArrow(tb.tidy_group(_placed), "depth int, chunk int, a binary, b binary").collect()  # a fixed number of chunks
-    tables = {d: np.zeros(1 << SLOT_BITS, dtype=np.uint64) for d in range(2, DEPTH + 1)}
-    short = {0: (b"", b""), 1: (b"", b"")}
-    for r in rows:
-        if r.depth == 1:
-            short[r.chunk] = (r.a, r.b)
-        else:
-            tables[r.depth][r.chunk << CHUNK_BITS : (r.chunk + 1) << CHUNK_BITS] = np.frombuffer(r.a, dtype=np.uint64)
-    read = lambda x, t: np.frombuffer(bytes(x), dtype=t)
-    return Model(read(short[0][0], np.uint64), read(short[0][1], np.int64), read(short[1][0], np.uint64), read(short[1][1], np.float64), tables)
+    """The whole mixture learnt from the rows of ``docs`` (doc_id, text) that are not held out, in the driver's memory: for small tables; ``scores`` does not call it."""
+    counts = _counts(docs, partitions(docs.sparkSession), modulus, remainder)
+    return _shortest(counts).with_nodes(subtree(*_summed(counts.toArrow()), 2))
+
+
+def _deltas(x: np.ndarray) -> bytes:
+    """Ascending numbers as steps, the bytes of one weight together."""
+    return np.diff(x, prepend=np.uint64(0)).astype("<u8").view(np.uint8).reshape(-1, 8).T.tobytes()
+
+
+def _undelta(raw: bytes) -> np.ndarray:
+    return np.cumsum(np.ascontiguousarray(np.frombuffer(raw, dtype=np.uint8).reshape(8, -1).T).view("<u8").ravel(), dtype=np.uint64)
+
+
+def _distinct_grams(table: pa.Table, parts: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The distinct grams of a group, their order by part, and the part of each in that order."""
+    keys = [_counted(grams(*tb.column_bytes(part.column(1)))[0])[0] for part in _texts(table)]
+    key = _counted(np.concatenate([np.zeros(0, dtype=np.uint64), *keys]))[0]
+    to = _part_of(key, parts)
+    order = np.argsort(to, kind="stable")
+    return key, order, to[order]
+
+
+def _asked(parts: int):
+    def run(group: pa.Table) -> pa.Table:
+        key, order, to = _distinct_grams(group, parts)
+        cut, grp = np.flatnonzero(np.diff(to, prepend=-1)).tolist() + [len(to)], group.column("grp")[0].as_py()
+        rows = [(int(to[a]), grp, _deltas(key[order[a:b]])) for a, b in zip(cut[:-1], cut[1:], strict=True)]
+        cols = list(zip(*rows, strict=True)) if rows else [[]] * 3
+        return pa.table([pa.array(c, t) for c, t in zip(cols, (pa.int32(), pa.int64(), pa.binary()), strict=True)], names=["part", "grp", "asked"])
+
+    return run
+
+
+ANSWERED = "grp long, part int, words binary, counts binary"
+
+
+def _answered(model):
+    """Back to each group: the scores of its grams of one part, in their order."""
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        groups = right.column("grp").to_pylist()
+        asked = [_undelta(x) for x in right.column("asked").to_pylist()]
+        rows = []
+        if groups:
+            key, _ = _counted(np.concatenate(asked))
+            whole = model.value.with_nodes(subtree(*_summed(left), 2))
+            value = np.concatenate([whole.log10(key[k : k + ANSWERS]) for k in range(0, len(key), ANSWERS)]).astype(np.float32)
+            part = right.column("part")[0].as_py()
+            rows = [(g, part, b"", value[np.searchsorted(key, x)].tobytes()) for g, x in zip(groups, asked, strict=True)]
+        cols = list(zip(*rows, strict=True)) if rows else [[]] * 4
+        return pa.table([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int32(), pa.binary(), pa.binary()), strict=True)], names=[x.split()[0] for x in ANSWERED.split(", ")])
+
+    return run
 
 
 END = np.uint64(0xE0D)
@@ -394,12 +390,13 @@ def _sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 SCORED = "doc_id long, held_out boolean, n_tokens long, n_known long, log_counts double, score double"
 
 
-def _scored(model, modulus: int, remainder: int):
-    scorer: list[Scorer] = []
-
+def _scored(parts: int, modulus: int, remainder: int):
     def run(left: pa.Table, right: pa.Table) -> pa.Table:
-        if not scorer:
-            scorer.append(Scorer(model.value))
+        place = right.column("part").to_numpy()
+        right, answers = right.filter(pa.array(place < 0)), right.filter(pa.array(place >= 0)).sort_by("part").column("counts").to_pylist()
+        gram, by_part, _ = _distinct_grams(left, parts)
+        value = np.zeros(len(gram))
+        value[by_part] = np.concatenate([np.zeros(0, dtype=np.float32), *(np.frombuffer(x, dtype=np.float32) for x in answers)])
         key = np.concatenate([np.frombuffer(x, dtype=np.uint64) for x in right.column("words").to_pylist()] or [np.zeros(0, dtype=np.uint64)])
         count = np.concatenate([np.frombuffer(x, dtype=np.int64) for x in right.column("counts").to_pylist()] or [np.zeros(0, dtype=np.int64)])
         order = np.argsort(key)
@@ -413,7 +410,8 @@ def _scored(model, modulus: int, remainder: int):
             known = np.concatenate([[0], np.cumsum(c > 0)])
             logs = np.concatenate([[0.0], np.cumsum(np.log10(c + 1.0))])
             a, b = w.first[:-1], w.first[1:]
-            score = scorer[0].score(*tb.column_bytes(part.column(1)))
+            g, begin = grams(*tb.column_bytes(part.column(1)))
+            score = np.add.reduceat(value[np.searchsorted(gram, g)], begin[:-1])
             out.append(pa.table([part.column(0), pa.array([held_out(i, modulus, remainder) for i in ids]), pa.array(b - a + 1), pa.array(known[b] - known[a] + (end > 0)), pa.array(logs[b] - logs[a] + math.log10(end + 1)), pa.array(score)], names=[x.split()[0] for x in SCORED.split(", ")]))
         return pa.concat_tables(out) if out else pa.table([pa.array([], t) for t in (pa.int64(), pa.bool_(), pa.int64(), pa.int64(), pa.float64(), pa.float64())], names=[x.split()[0] for x in SCORED.split(", ")])
 
@@ -424,13 +422,17 @@ def scores(docs: DataFrame, modulus: int = 7, remainder: int = 2) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of every row of ``docs`` (doc_id, text)."""
     spark = docs.sparkSession
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    model = spark.sparkContext.broadcast(trained(docs, modulus, remainder))
     n = partitions(spark)
+    learnt = written(_counts(docs, n, modulus, remainder), "grams")
+    model = spark.sparkContext.broadcast(_shortest(learnt))  # of fixed size
     groups = max(n, -(-docs.count() // GROUP_DOCS))
     rows = docs.select(F.pmod(F.xxhash64("doc_id"), F.lit(groups)).alias("grp"), "doc_id", "text").repartition(n, "grp")
     counts = rows.groupBy("grp").applyInArrow(tb.tidy_group(_word_counts(n, modulus, remainder)), "part int, grp long, words binary, counts binary")
     totals = counts.groupBy("part").applyInArrow(tb.tidy_group(_totals), "grp long, words binary, counts binary")
     whole = totals.where("grp = -1").select("counts").mapInArrow(tb.tidy(_sums), "tokens long, words long").agg(F.coalesce(F.sum("tokens"), F.lit(0)).alias("train_tokens"), F.coalesce(F.sum("words"), F.lit(0)).alias("words"))
-    out = rows.groupBy("grp").cogroup(totals.where("grp >= 0").groupBy("grp")).applyInArrow(tb.tidy_pair(_scored(model, modulus, remainder)), SCORED)
+    asked = rows.groupBy("grp").applyInArrow(tb.tidy_group(_asked(n)), "part int, grp long, asked binary")
+    answered = learnt.groupBy("part").cogroup(asked.groupBy("part")).applyInArrow(tb.tidy_pair(_answered(model)), ANSWERED)
+    both = totals.where("grp >= 0").select("grp", F.lit(-1).alias("part"), "words", "counts").union(answered)
+    out = rows.groupBy("grp").cogroup(both.groupBy("grp")).applyInArrow(tb.tidy_pair(_scored(n, modulus, remainder)), SCORED)
     base = F.col("log_counts") - F.col("n_tokens") * F.log10((F.col("train_tokens") + F.col("words") + 1).cast("double"))
     return out.crossJoin(F.broadcast(whole)).select("doc_id", "held_out", "n_tokens", "n_known", "train_tokens", base.alias("base_score"), "score")  # whole is one row
