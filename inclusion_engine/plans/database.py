@@ -23,6 +23,8 @@ def discover_database(tables: Mapping[str, DataFrame], min_unary: int = 2, min_a
     found = {k: u for k, u in discover_unary_database(tables, nulls).items() if len(u) >= min_unary}
 
     def mine(pair: tuple[str, str]) -> MiningResult:
+        if len(found[pair]) == 1 and min_arity <= 1:
+            return MiningResult(found[pair], [1])  # the one inclusion, already known to hold
         return max_inclusions(tables[pair[0]], tables[pair[1]], found[pair], strategy, min_arity, nulls, same=pair[0] == pair[1])
 
     with ThreadPoolExecutor(threads) as pool:

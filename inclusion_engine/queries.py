@@ -330,11 +330,10 @@ def _(spark: SparkSession, sf_dir: str) -> DataFrame:
     return joins.range_join(load_table(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice"), part, "o_totalprice", "lo", "hi", 1000.0).select("o_orderkey", "p_partkey")
 
 
-SMALL = ("region", "nation", "supplier", "customer")
-
-
-def _small_database(spark: SparkSession, sf_dir: str) -> dict:
-    return db.discover_database({t: load_table(spark, sf_dir, t) for t in SMALL})
+@functools.lru_cache(maxsize=4)
+def _database(spark: SparkSession, sf_dir: str) -> dict:
+    """All pairs of all tables with an inclusion; mined once for the reports over them."""
+    return db.discover_database({t: load_table(spark, sf_dir, t) for t in TABLES}, min_unary=1)
 
 
 @query("database_stats")
@@ -345,17 +344,17 @@ def _(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("database_small_stats")
 def _(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return db.stats_frame(spark, _small_database(spark, sf_dir))
+    return db.stats_frame(spark, _database(spark, sf_dir))
 
 
 @query("arity_rollup")
 def _(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return db.stats_cube(db.inclusions_frame(spark, _small_database(spark, sf_dir)), "rollup")
+    return db.stats_cube(db.inclusions_frame(spark, _database(spark, sf_dir)), "rollup")
 
 
 @query("top_inclusions")
 def _(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return db.top_inclusions(db.inclusions_frame(spark, _small_database(spark, sf_dir)), 2).select("left", "right", "place", "arity", "text")
+    return db.top_inclusions(db.inclusions_frame(spark, _database(spark, sf_dir)), 2).select("left", "right", "place", "arity", "text")
 
 
 @query("document_lines_valid", "select 2::int as arity, 'R[lang,line] ⊆ S[lang2,line2]' as text")
