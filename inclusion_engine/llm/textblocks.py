@@ -129,6 +129,18 @@ def hash_words(items: list[str]) -> np.ndarray:
     return np.concatenate([words(pa.array([x])).hash for x in items]) if items else np.zeros(0, dtype=np.uint64)
 
 
+def prefixes(w: Words, shortest: int, longest: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
+    """(length, places, hashes) of the words' first bytes, lower-cased, for each length; where a code point would be cut, a word has none."""
+    width, total = w.end - w.start, np.zeros(len(w.start), dtype=np.uint64)
+    after = np.append(w.buf, np.uint8(0))
+    for k in range(longest):
+        at = np.flatnonzero(width > k)
+        total[at] += _LOWER[w.buf[w.start[at] + k]] * powers(k + 1)[k]
+        if k + 1 >= shortest:
+            whole = at[(width[at] == k + 1) | (after[w.start[at] + k + 1] & 0xC0 != 0x80)]
+            yield k + 1, whole, mix(total[whole] ^ np.uint64(k + 1))
+
+
 def runs(h: np.ndarray, length: int) -> np.ndarray:
     """A hash for each run of ``length`` consecutive word hashes (one for each start)."""
     n = len(h) - length + 1

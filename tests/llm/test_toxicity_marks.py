@@ -13,7 +13,7 @@ TEXTS = ["¡Idiota!", "“idiot”", "«idiota»", "idiot—go", "idiot…", "co
 def test_matches_beside_marks(text):
     lexicon, machine = toxicity.Lexicon(), toxicity.grammar()
     words = {w for w in toxicity.WORD.findall(text.lower()) if w in lexicon.symbols}
-    found = toxicity._matches(pa.record_batch([pa.array(["x", text, None])], names=["text"]), lexicon, machine, 0)
+    found = [x.clauses for x in toxicity._reads(pa.record_batch([pa.array(["x", text, None])], names=["text"]), lexicon, machine, 0)]
     assert words and found == [[], toxicity.clauses(text, words, lexicon, machine), []] and found[1]
 
 
