@@ -40,7 +40,8 @@ from . import textblocks as tb
 from .shared import partitions, written
 
 DEPTH = 5
-GROUP_DOCS = 1500
+#: Text of a group of documents, which asks for its grams and words together.
+GROUP_BYTES = 6_000_000
 FLUSH = 3_000_000
 ANSWERS = 200_000
 
@@ -94,6 +95,24 @@ def _counted(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return values[begin], np.diff(np.append(begin, len(values)))
 
 
+def _deltas(x: np.ndarray) -> bytes:
+    """Ascending numbers as steps, the bytes of one weight together."""
+    return np.diff(x, prepend=np.uint64(0)).astype("<u8").view(np.uint8).reshape(-1, 8).T.tobytes()
+
+
+def _undelta(raw: bytes) -> np.ndarray:
+    return np.cumsum(np.ascontiguousarray(np.frombuffer(raw, dtype=np.uint8).reshape(8, -1).T).view("<u8").ravel(), dtype=np.uint64)
+
+
+def _planes(x: np.ndarray) -> bytes:
+    """Floats with the bytes of one weight together, which compress better."""
+    return x.astype("<f4").view(np.uint8).reshape(-1, 4).T.tobytes()
+
+
+def _unplanes(raw: bytes) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(raw, dtype=np.uint8).reshape(4, -1).T).view("<f4").ravel()
+
+
 def _part_of(grams: np.ndarray, parts: int) -> np.ndarray:
     """By the two bytes before the predicted one, so that whole subtrees are together."""
     return (tb.mix((grams >> np.uint64(8)) & np.uint64(0xFFFF)) % np.uint64(parts)).astype(np.int64)
@@ -110,7 +129,7 @@ def _gram_counts(parts: int, modulus: int, remainder: int):
             to = _part_of(key, parts)
             order = np.argsort(to, kind="stable")
             cut = np.flatnonzero(np.diff(to[order], prepend=-1)).tolist() + [len(to)]
-            rows = [(int(to[order[a]]), key[order[a:b]].tobytes(), count[order[a:b]].astype(np.int32).tobytes()) for a, b in zip(cut[:-1], cut[1:], strict=True)]
+            rows = [(int(to[order[a]]), _deltas(key[order[a:b]]), count[order[a:b]].astype(np.int32).tobytes()) for a, b in zip(cut[:-1], cut[1:], strict=True)]
             cols = list(zip(*rows, strict=True)) if rows else [[]] * 3
             return pa.record_batch([pa.array(cols[0], pa.int32()), pa.array(cols[1], pa.binary()), pa.array(cols[2], pa.binary())], names=["part", "grams", "counts"])
 
@@ -183,7 +202,7 @@ def subtree(key: np.ndarray, count: np.ndarray, least: int) -> list[Nodes]:
 
 def _summed(group: pa.Table) -> tuple[np.ndarray, np.ndarray]:
     none = np.zeros(0, dtype=np.uint64)
-    keys = [np.frombuffer(x, dtype=np.uint64) for x in group.column("grams").to_pylist()]
+    keys = [_undelta(x) for x in group.column("grams").to_pylist()]
     return _merged([none, *keys], [none.astype(np.int64), *(np.frombuffer(x, dtype=np.int32).astype(np.int64) for x in group.column("counts").to_pylist())])
 
 
@@ -285,15 +304,6 @@ def trained(docs: DataFrame, modulus: int = 7, remainder: int = 2) -> Model:
     return _shortest(counts).with_nodes(subtree(*_summed(counts.toArrow()), 2))
 
 
-def _deltas(x: np.ndarray) -> bytes:
-    """Ascending numbers as steps, the bytes of one weight together."""
-    return np.diff(x, prepend=np.uint64(0)).astype("<u8").view(np.uint8).reshape(-1, 8).T.tobytes()
-
-
-def _undelta(raw: bytes) -> np.ndarray:
-    return np.cumsum(np.ascontiguousarray(np.frombuffer(raw, dtype=np.uint8).reshape(8, -1).T).view("<u8").ravel(), dtype=np.uint64)
-
-
 def _distinct_grams(table: pa.Table, parts: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """The distinct grams of a group, their order by part, and the part of each in that order."""
     keys = [_counted(grams(*tb.column_bytes(part.column(1)))[0])[0] for part in _texts(table)]
@@ -327,9 +337,9 @@ def _answered(model):
         if groups:
             key, _ = _counted(np.concatenate(asked))
             whole = model.value.with_nodes(subtree(*_summed(left), 2))
-            value = np.concatenate([whole.log10(key[k : k + ANSWERS]) for k in range(0, len(key), ANSWERS)]).astype(np.float32)
+            value = np.concatenate([whole.log10(key[k : k + ANSWERS]) for k in range(0, len(key), ANSWERS)])
             part = right.column("part")[0].as_py()
-            rows = [(g, part, b"", value[np.searchsorted(key, x)].tobytes()) for g, x in zip(groups, asked, strict=True)]
+            rows = [(g, part, b"", _planes(value[np.searchsorted(key, x)])) for g, x in zip(groups, asked, strict=True)]
         cols = list(zip(*rows, strict=True)) if rows else [[]] * 4
         return pa.table([pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.int32(), pa.binary(), pa.binary()), strict=True)], names=[x.split()[0] for x in ANSWERED.split(", ")])
 
@@ -396,7 +406,7 @@ def _scored(parts: int, modulus: int, remainder: int):
         right, answers = right.filter(pa.array(place < 0)), right.filter(pa.array(place >= 0)).sort_by("part").column("counts").to_pylist()
         gram, by_part, _ = _distinct_grams(left, parts)
         value = np.zeros(len(gram))
-        value[by_part] = np.concatenate([np.zeros(0, dtype=np.float32), *(np.frombuffer(x, dtype=np.float32) for x in answers)])
+        value[by_part] = np.concatenate([np.zeros(0, dtype=np.float32), *(_unplanes(x) for x in answers)])
         key = np.concatenate([np.frombuffer(x, dtype=np.uint64) for x in right.column("words").to_pylist()] or [np.zeros(0, dtype=np.uint64)])
         count = np.concatenate([np.frombuffer(x, dtype=np.int64) for x in right.column("counts").to_pylist()] or [np.zeros(0, dtype=np.int64)])
         order = np.argsort(key)
@@ -425,8 +435,11 @@ def scores(docs: DataFrame, modulus: int = 7, remainder: int = 2) -> DataFrame:
     n = partitions(spark)
     learnt = written(_counts(docs, n, modulus, remainder), "grams")
     model = spark.sparkContext.broadcast(_shortest(learnt))  # of fixed size
-    groups = max(n, -(-docs.count() // GROUP_DOCS))
-    rows = docs.select(F.pmod(F.xxhash64("doc_id"), F.lit(groups)).alias("grp"), "doc_id", "text").repartition(n, "grp")
+    size = docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    groups = max(n, -(-size // GROUP_BYTES))
+    # rows without an id are dealt by their text
+    dealt = F.when(F.col("doc_id").isNull(), F.xxhash64("text")).otherwise(F.xxhash64("doc_id"))
+    rows = docs.select(F.pmod(dealt, F.lit(groups)).alias("grp"), "doc_id", "text").repartition(n, "grp")
     counts = rows.groupBy("grp").applyInArrow(tb.tidy_group(_word_counts(n, modulus, remainder)), "part int, grp long, words binary, counts binary")
     totals = counts.groupBy("part").applyInArrow(tb.tidy_group(_totals), "grp long, words binary, counts binary")
     whole = totals.where("grp = -1").select("counts").mapInArrow(tb.tidy(_sums), "tokens long, words long").agg(F.coalesce(F.sum("tokens"), F.lit(0)).alias("train_tokens"), F.coalesce(F.sum("words"), F.lit(0)).alias("words"))
