@@ -18,9 +18,9 @@ different components that share a signature and returns a spanning forest of the
 links, so pairs are never rows of a table.
 
 Rows: null or empty text, or no words: an empty set, linked with nothing.  A null
-doc_id takes no part in links and keeps a null component.  Repeated doc_ids are
-one node; where their texts differ, links are verified on one of these texts.
-Extra columns are ignored.  An empty table gives an empty result.
+doc_id takes no part in links and keeps a null component.  Rows that
+share a doc_id are one node: each links by its own text, and all share a
+component.  Extra columns are ignored.  An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -320,8 +320,8 @@ def _fetched(docs: DataFrame, asked: DataFrame) -> DataFrame:
 
 def _blocks(percent: int):
     def run(group: pa.Table) -> pa.Table:
-        """Links of a pair of blocks between members of different components; one for each two components that are not yet joined."""
-        ids, comp = group.column("id").to_numpy(), group.column("c").to_numpy()
+        """Components of a pair of blocks that a link joins; one pair for each two that are not yet joined."""
+        comp = group.column("c").to_numpy()
         block = group.column("block").to_numpy()
         sets = [np.frombuffer(x.as_buffer(), dtype=np.uint64) for x in group.column("shingles")]
         sigs = [np.array(x, dtype=np.int64) for x in group.column("sigs").to_pylist()]
@@ -332,7 +332,7 @@ def _blocks(percent: int):
         may &= _common(sigs, left, right) > 0
         out = []
         count = int(may.sum())
-        if count > 20 * len(ids):
+        if count > 20 * len(comp):
             shared = _common(sets, left, right)
             may &= 100 * shared >= percent * (n[left][:, None] + n[right][None] - shared)
             pairs = zip(*np.nonzero(may), strict=True)
@@ -350,7 +350,7 @@ def _blocks(percent: int):
             x, y = top(int(comp[left[a]])), top(int(comp[right[b]]))
             if x != y:
                 root[x] = y
-                out.append((int(ids[left[a]]), int(ids[right[b]])))
+                out.append((x, y))
         return pa.table({"a": pa.array([x[0] for x in out], pa.int64()), "b": pa.array([x[1] for x in out], pa.int64())})
 
     return run
@@ -383,7 +383,7 @@ def _common(items: list[np.ndarray], left: np.ndarray, right: np.ndarray, column
 
 
 def _rest(placed: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Links between different components of buckets (sig, id, n, c)."""
+    """Pairs of components of buckets (sig, id, n, c) that links join."""
     heads = placed.groupBy("sig").agg(F.min("id").alias("a"))
     groups = written(components(placed.join(heads, "sig").select("a", F.col("id").alias("b"))), "groups")
     members = placed.groupBy("id", "n", "c").agg(F.collect_set("sig").alias("sigs")).join(groups, "id").withColumnRenamed("component_id", "g")
@@ -396,14 +396,37 @@ def _rest(placed: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return rows.groupBy("g", "lo", "hi").applyInArrow(tb.tidy_group(_blocks(percent)), "a long, b long")
 
 
+def _sized(docs: DataFrame, percent: int) -> DataFrame:
+    return written(docs.mapInArrow(tb.tidy(_sizes(percent)), SIZES), "sizes")
+
+
 def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
     """(doc_id, n_shingles, component_id) for every row of ``docs`` (doc_id, text)."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    sizes = _sized(docs, percent)
+    if not _sets_of_ids(sizes).where(F.size("sets") > 1).take(1):
+        return _near(docs, sizes, percent)
+    # ids with several sets: rows get numbers of their own, and rows of one id are tied
+    forget(sizes)
+    rows = written(docs.select(F.when(F.col("doc_id").isNotNull(), F.monotonically_increasing_id()).alias("row"), "doc_id", "text"), "rows")
+    numbered = rows.select(F.col("row").alias("doc_id"), "text")
+    named = rows.where("row is not null").select("row", "doc_id")
+    ties = named.join(named.groupBy("doc_id").agg(F.min("row").alias("a")), "doc_id").where("row <> a").select("a", F.col("row").alias("b"))
+    near = written(_near(numbered, _sized(numbered, percent), percent, ties).withColumnRenamed("doc_id", "row").join(named, "row", "left"), "near")
+    low = near.where("row is not null").groupBy("component_id").agg(F.min("doc_id").alias("low"))
+    return near.join(low, "component_id", "left").select("doc_id", "n_shingles", F.col("low").alias("component_id"))
+
+
+def _sets_of_ids(sizes: DataFrame) -> DataFrame:
+    return sizes.where("n_shingles > 0 and doc_id is not null").groupBy("doc_id").agg(F.collect_set(F.struct("fa", "fb", F.col("n_shingles").alias("n"))).alias("sets"))
+
+
+def _near(docs: DataFrame, sizes: DataFrame, percent: int, ties: DataFrame | None = None) -> DataFrame:
+    """The same with a set for each doc_id; ``ties`` (a, b) are further links."""
     parts = partitions(docs.sparkSession)
-    sizes = written(docs.mapInArrow(tb.tidy(_sizes(percent)), SIZES), "sizes")
-    whole = sizes.where("n_shingles > 0 and doc_id is not null").dropDuplicates(["doc_id", "fa", "fb", "n_shingles"])
-    firsts = whole.groupBy("n_shingles", "fa", "fb").agg(F.min("doc_id").alias("first"))
-    same = written(whole.join(firsts, ["n_shingles", "fa", "fb"]).select("doc_id", "first", F.col("n_shingles").alias("n")), "copies")
+    whole = _sets_of_ids(sizes).select("doc_id", F.explode("sets").alias("x")).select("doc_id", "x.fa", "x.fb", "x.n")
+    firsts = whole.groupBy("n", "fa", "fb").agg(F.min("doc_id").alias("first"))
+    same = written(whole.join(firsts, ["n", "fa", "fb"]).select("doc_id", "first", "n"), "copies")
     buckets = written(_candidates(docs, sizes, same, parts, percent), "buckets")
 
     fits = lambda p: p.where(f"100 * least(na, nb) >= {percent} * greatest(na, nb)")
@@ -413,17 +436,26 @@ def near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
     tested = written(fits(star.distinct()), "pairs")
     sets = _fetched(docs, buckets.select(F.col("id").alias("doc_id")).distinct())
     links = written(_links(tested, sets, percent), "verified")
-    copies = same.where("doc_id <> first").select(F.col("first").alias("a"), F.col("doc_id").alias("b"))
+    if ties is not None:
+        first = same.select("doc_id", "first")
+        known = ties.join(first.toDF("a", "x"), "a", "left").join(first.toDF("b", "y"), "b", "left")
+        links = links.union(known.select(F.coalesce("x", "a"), F.coalesce("y", "b")))
     cc = written(components(links), "components")
 
     placed = buckets.join(cc, "id", "left").select("sig", "id", "n", F.coalesce("component_id", "id").alias("c"))
     mixed = placed.groupBy("sig").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("sig")
     placed = written(placed.join(mixed, "sig", "left_semi"), "placed")
     more = written(_rest(placed, sets, percent), "verified")
-    out = written(components(links.union(more).union(copies)), "components")
-    for t in (buckets, tested, sets, links, cc, placed, more):
+    joined = components(more)
+    # a document's set, the set's component, and what that one is joined to
+    at = same.join(cc.toDF("first", "c"), "first", "left").select("doc_id", F.coalesce("c", "first").alias("c"))
+    if ties is not None:  # documents without a set can be tied
+        at = at.union(cc.join(same, cc.id == same.doc_id, "left_anti").select("id", "component_id"))
+    at = at.join(joined.toDF("c", "j"), "c", "left").select("doc_id", F.coalesce("j", "c").alias("component_id"))
+    out = written(at.where("component_id <> doc_id"), "classes")
+    for t in (buckets, tested, sets, links, cc, placed, more, same):
         forget(t)
-    return sizes.join(out, sizes.doc_id == out.id, "left").select(sizes.doc_id, "n_shingles", F.coalesce("component_id", sizes.doc_id).alias("component_id"))
+    return sizes.join(out, "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
 
 
 def drop_near_duplicates(docs: DataFrame, percent: int = 75) -> DataFrame:
