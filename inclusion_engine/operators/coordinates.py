@@ -64,11 +64,15 @@ def as_map(lists: DataFrame) -> DataFrame:
     return lists.groupBy("u").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("i", "js")))).alias("positions"))
 
 
-def coordinate_volume(left: DataFrame, right: DataFrame, u: list[UnaryInclusion]) -> int:
+def coordinate_volume(left: DataFrame, right: DataFrame, u: list[UnaryInclusion], nulls: str = "strict") -> int:
     """How many coordinates there are, from counts of values only."""
     a = _long(left, [(x.bit, x.lhs) for x in u], "i").groupBy("u", "value").agg(F.count("*").alias("n"))
     b = _long(right, [(x.bit, x.rhs) for x in u], "j").groupBy("u", "value").agg(F.count("*").alias("m"))
-    return int(a.join(b, ["u", "value"]).agg(F.sum(F.col("n").cast("double") * F.col("m"))).first()[0] or 0)
+    same = a["value"].eqNullSafe(b["value"]) if nulls == "equal" else a["value"] == b["value"]
+    total = a.join(b, (a["u"] == b["u"]) & same).agg(F.sum(F.col("n").cast("double") * F.col("m"))).first()[0] or 0
+    if nulls == "wildcard":
+        total += (a.where("value is null").agg(F.sum("n")).first()[0] or 0) * right.count()
+    return int(total)
 
 
 def agreement_masks(pairs: DataFrame, n: int) -> DataFrame:

@@ -11,6 +11,8 @@ from pyspark.sql import functions as F
 from ..functions import columns, masks
 
 LEAVES = 64
+#: Up to so many members of a running result, families that cover them all are found by one expression.
+COVERED = 64
 
 
 def row_families(agreements: DataFrame, ids: DataFrame, wide: bool = False) -> DataFrame:
@@ -25,30 +27,42 @@ def _read(family, wide: bool) -> list[int]:
     return [masks.from_words(m) if wide else int(m) for m in family]
 
 
-def _partial(n: int, wide: bool, budget: int | None):
-    start = [(1 << n) - 1]
-
+def _partial(n: int, wide: bool, budget: int | None, start: list[int], early_exit: bool):
     def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        out, some = start, False
+        out, folded = start, 0
         for part in parts:
-            some = some or len(part) > 0
-            out = masks.fold((_read(f, wide) for f in part["family"]), out, budget)
-        if some:
-            yield pd.DataFrame({"family": [[masks.words_of(m, n) for m in out] if wide else out]})
+            folded += int(part["rows"].sum())
+            out = masks.fold((_read(f, wide) for f in part["family"]), out, budget, early_exit)
+        if folded:
+            yield pd.DataFrame({"family": [[masks.words_of(m, n) for m in out] if wide else out], "rows": [folded]})
 
     return run
 
 
-def fold(families: DataFrame, n: int, wide: bool = False, budget: int | None = None) -> list[int]:
-    """The maximal masks common to all families, by a tree: each partition folds its distinct families, then few tasks fold these."""
-    kind = "family array<array<bigint>>" if wide else "family array<bigint>"
-    level = families.select("family").distinct().mapInPandas(_partial(n, wide, budget), kind)
+def fold(families: DataFrame, n: int, wide: bool = False, budget: int | None = None, start: list[int] | None = None, early_exit: bool = True) -> list[int]:
+    """The maximal masks common to all families (and ``start``), by a tree: each partition folds its distinct families, then few tasks fold these."""
+    return fold_counted(families, n, wide, budget, start, early_exit)[0]
+
+
+def fold_counted(families: DataFrame, n: int, wide: bool = False, budget: int | None = None, start: list[int] | None = None, early_exit: bool = True) -> tuple[list[int], int]:
+    """The fold, and how many distinct families went into it: with ``early_exit``, those that cover all of ``start`` go before they are shuffled."""
+    start = [(1 << n) - 1] if start is None else start
+    rows = families.select("family")
+    if early_exit and not wide and start:
+        covers = F.lit(True)
+        if len(start) <= COVERED:
+            for m in start:
+                covers = covers & columns.implied_by(F.lit(m).cast("long"), "family")
+            rows = rows.where(~covers)
+    kind = ("family array<array<bigint>>" if wide else "family array<bigint>") + ", rows long"
+    step = _partial(n, wide, budget, start, early_exit)
+    level = rows.distinct().withColumn("rows", F.lit(1).cast("long")).mapInPandas(step, kind)
     width = int(families.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     while width > LEAVES:
         width = max(LEAVES, int(width**0.5))
-        level = level.repartition(width).mapInPandas(_partial(n, wide, budget), kind)
-    rows = [_read(r.family, wide) for r in level.collect()]  # at most LEAVES or the number of shuffle partitions
-    return masks.fold(rows, [(1 << n) - 1], budget)
+        level = level.repartition(width).mapInPandas(step, kind)
+    parts = level.collect()  # at most LEAVES or the number of shuffle partitions
+    return masks.fold((_read(r.family, wide) for r in parts), start, budget), sum(r.rows for r in parts)
 
 
 def fold_groups(families: DataFrame, keys: list[str], n: int) -> DataFrame:

@@ -22,7 +22,7 @@ class Validator:
     """Answers whether masks are valid; each mask is asked of the data once and counts as one access."""
 
     def __init__(self, left: DataFrame, right: DataFrame, u: list[UnaryInclusion], nulls: str, ledger: Ledger) -> None:
-        self.sides, self.u, self.ledger = Sides(left, right, u, nulls).persist(), u, ledger
+        self.sides, self.u, self.ledger = Sides(left, right, u, nulls).stored(), u, ledger
         self.known: dict[int, bool] = {1 << x.bit: True for x in u}
 
     def check(self, wanted: list[int]) -> dict[int, bool]:
@@ -40,7 +40,7 @@ class Validator:
         return self.sides.violators(mask).count() / total if total else 0.0
 
     def close(self) -> None:
-        self.sides.unpersist()
+        self.sides.forget()
 
 
 def maximal(valid: list[int], u: list[UnaryInclusion]) -> list[int]:

@@ -15,7 +15,10 @@ class Ledger:
     method: str = ""
     workload: str = ""
     accesses_paper: int = 0
+    #: Scans of a source, and validations.
     accesses_measured: int = 0
+    #: Value lists of a side of a unary inclusion that were read to form coordinates.
+    list_reads: int = 0
     rounds: int = 0
     rows_folded: int = 0
     coordinates: int = 0
@@ -39,7 +42,7 @@ class Ledger:
         self.max_antichain = max(self.max_antichain, size)
 
 
-LEDGER = "method string, workload string, accesses_paper long, accesses_measured long, rounds int, rows_folded long, coordinates long, max_antichain int, seconds double, outcome string"
+LEDGER = "method string, workload string, accesses_paper long, accesses_measured long, list_reads long, rounds int, rows_folded long, coordinates long, max_antichain int, seconds double, outcome string"
 
 
 def ledger_frame(spark: SparkSession, ledgers: list[Ledger]) -> DataFrame:

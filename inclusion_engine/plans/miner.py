@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
@@ -12,13 +13,16 @@ from ..functions.masks import UnaryInclusion
 from ..operators import coordinates as co
 from ..operators import families as fam
 from ..operators.unary import discover_unary
-from ..sources.tables import canonical, with_row_id
+from ..sources.repository import read_coordinates, write_coordinates
+from ..sources.tables import canonical, forget, shared_folder, with_row_id
 from .ledger import Ledger, coordinate_accesses
 from .sides import Sides
 
 #: Above this number of coordinates, ``auto`` refines instead of building them.
 SMALL_VOLUME = 5e7
 BATCH, MOST_BATCH = 16, 256
+#: The share of left rows that coordinate strategies fold first; what it leaves inactive is not looked at again.
+FIRST_SHARE = 1 / 16
 
 
 @dataclass
@@ -63,7 +67,12 @@ def max_inclusions(
     """Mine a pair of tables (``same``: one table with itself, identities left out).
 
     strategy: pairs (coordinates of all rows), distinct (of distinct value vectors),
-    refine (fold only left vectors that still violate the running result), auto.
+    repository (these, kept on disk with a folder for each unary inclusion), refine
+    (fold only left vectors that still violate the running result), auto.
+
+    prune: unary inclusions that no member of the running result holds are dropped
+    with their columns, or their folders.  early_exit: left rows whose family covers
+    the running result are not folded.
     """
     if nulls not in co.NULL_MODES:
         raise ValueError(f"null mode {nulls} is not downward closed or unknown")
@@ -81,8 +90,8 @@ def max_inclusions(
             a, b = (_canonical(df, c).distinct().withColumn("id", F.lit(0).cast("long")) for df, c in ((left, [x.lhs for x in u]), (right, [x.rhs for x in u])))
             strategy = "distinct" if co.coordinate_volume(a, b, u) <= SMALL_VOLUME else "refine"
     ledger.method = ledger.method or strategy
-    if strategy in ("pairs", "distinct"):
-        found = _by_coordinates(left, right, u, strategy == "distinct", nulls, early_exit, budget, ledger)
+    if strategy in ("pairs", "distinct", "repository"):
+        found = _by_coordinates(left, right, u, strategy, nulls, prune, early_exit, budget, ledger)
     elif strategy == "refine":
         found = _by_refinement(left, right, u, nulls, prune, early_exit, distinct, batch, budget, ledger)
     else:
@@ -96,31 +105,61 @@ def _canonical(df: DataFrame, names: list[str]) -> DataFrame:
     return df.select(*[canonical(df, c).alias(c) for c in dict.fromkeys(names)])
 
 
-def _by_coordinates(left: DataFrame, right: DataFrame, u: list[UnaryInclusion], distinct: bool, nulls: str, early_exit: bool, budget: int | None, ledger: Ledger) -> list[int]:
+def _by_coordinates(left: DataFrame, right: DataFrame, u: list[UnaryInclusion], strategy: str, nulls: str, prune: bool, early_exit: bool, budget: int | None, ledger: Ledger) -> list[int]:
+    """All coordinates of the left rows, in two steps: what a share of them leaves inactive is dropped before the rest."""
     n = len(u)
+    wide, spark, path = n > masks.NARROW, left.sparkSession, None
     with ledger.phase("coordinates"):
         sides = []
         for df, names in ((left, [x.lhs for x in u]), (right, [x.rhs for x in u])):
             df = _canonical(df, names)
-            sides.append(with_row_id(df.distinct() if distinct else df))
+            sides.append(with_row_id(df if strategy == "pairs" else df.distinct()))
         a, b = sides
         ledger.accesses_measured += 2
-        pairs = co.coordinates(a, b, u, nulls=nulls)
-    with ledger.phase("fold"):
-        wide = n > masks.NARROW
-        families = fam.row_families(co.agreement_masks(pairs, n), a, wide)
-        if not a.take(1):
-            return [(1 << n) - 1]
-        out = fam.fold(families, n, wide, budget)
-        ledger.antichain(len(out))
-    return out
+        if strategy == "repository":
+            path = f"{shared_folder(spark)}/coordinates-{uuid.uuid4().hex}"
+            write_coordinates(co.coordinates(a, b, u, "lists", nulls), path)
+            ledger.list_reads += 2 * n
+    running = [(1 << n) - 1]
+    first = F.pmod(F.xxhash64("id"), F.lit(round(1 / FIRST_SHARE))) == 0
+    try:
+        for part in (first, ~first) if prune else (F.lit(True),):
+            rows, active = a.where(part), 0
+            for m in running:
+                active |= m
+            live = [x for x in u if active >> x.bit & 1]
+            if not live:
+                break
+            with ledger.phase("coordinates"):
+                volume = co.coordinate_volume(rows, b, live, nulls)
+                ledger.coordinates += volume
+                if path is None:
+                    ledger.list_reads += 2 * len(live)
+                    pairs = co.coordinates(rows, b, live, nulls=nulls)
+                else:
+                    lists = read_coordinates(spark, path, [x.bit for x in live])
+                    pairs = co.as_pairs(lists.join(rows.select(F.col("id").alias("i")), "i", "left_semi"))
+            with ledger.phase("fold"):
+                families = fam.row_families(co.agreement_masks(pairs, n), rows, wide)
+                running, folded = fam.fold_counted(families, n, wide, budget, running, early_exit)
+                ledger.rows_folded += folded
+                ledger.rounds += 1
+                ledger.antichain(len(running))
+                ledger.details.append({"step": ledger.rounds, "active": len(live), "columns": len({x.lhs for x in live}) + len({x.rhs for x in live}), "members": len(running), "coordinates": volume})
+    finally:
+        for side in sides:
+            forget(side)
+        if path is not None:
+            place = spark._jvm.org.apache.hadoop.fs.Path(path)
+            place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+    return running
 
 
 def _by_refinement(left: DataFrame, right: DataFrame, u: list[UnaryInclusion], nulls: str, prune: bool, early_exit: bool, distinct: bool, batch: int, budget: int | None, ledger: Ledger) -> list[int]:
     """Members are tested against the data; the vectors that violate one are folded, until none does."""
-    full = (1 << len(u)) - 1
-    running, confirmed = [full], set()
-    base = Sides(left, right, u, nulls, distinct).persist()
+    active = (1 << len(u)) - 1
+    running, confirmed = [active], set()
+    base = Sides(left, right, u, nulls, distinct).stored()
     try:
         with ledger.phase("refine"):
             while True:
@@ -135,21 +174,24 @@ def _by_refinement(left: DataFrame, right: DataFrame, u: list[UnaryInclusion], n
                     return sorted(running)
                 vectors = list({tuple(r[c] for c in base.left.columns): None for r in sorted(rows, key=repr)}) if all(_hashable(r) for r in rows) else [tuple(r[c] for c in base.left.columns) for r in rows]
                 for k in range(0, len(vectors), MOST_BATCH):
-                    families = base.families_of(vectors[k : k + MOST_BATCH])
+                    families = base.families_of(vectors[k : k + MOST_BATCH], active)
                     ledger.accesses_measured += 1
-                    ledger.rows_folded += len(families)
-                    running = masks.fold((masks.keep_maximal(f) for f in families), running, budget, early_exit)
+                    before = [masks.keep_maximal(f) for f in families]
+                    ledger.rows_folded += sum(not (early_exit and masks.covered(running, f)) for f in before)
+                    running = masks.fold(before, running, budget, early_exit)
                     ledger.antichain(len(running))
                 if not running:
                     return []
-                if prune:
-                    active = 0
-                    for m in running:
-                        active |= m
-                    ledger.details.append({"round": ledger.rounds, "active": masks.arity(active), "members": len(running)})
+                left_over = 0
+                for m in running:
+                    left_over |= m
+                if prune and left_over != active:
+                    active = left_over
+                    base = base.narrowed(active)
+                ledger.details.append({"round": ledger.rounds, "active": masks.arity(left_over), "columns": len(base.left.columns) + len(base.right.columns), "members": len(running)})
                 batch = min(2 * batch, MOST_BATCH)
     finally:
-        base.unpersist()
+        base.forget()
 
 
 def _hashable(row: tuple) -> bool:

@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
-from pyspark import StorageLevel
+import copy
+
 from pyspark.sql import Column, DataFrame, Row
 from pyspark.sql import functions as F
 
 from ..functions.masks import UnaryInclusion, bits
-from ..sources.tables import canonical
+from ..sources.tables import canonical, forget, token, written
+
+#: Above so many members, they are tested by one exploded join instead of a join each.
+FEW = 6
 
 
 def equal(a: Column, b: Column, nulls: str) -> Column:
@@ -31,13 +35,27 @@ class Sides:
         if distinct:
             self.left, self.right = self.left.distinct(), self.right.distinct()
 
-    def persist(self) -> Sides:
-        self.left, self.right = self.left.persist(StorageLevel.MEMORY_AND_DISK), self.right.persist(StorageLevel.MEMORY_AND_DISK)
+    def stored(self) -> Sides:
+        """Both sides in the shared folder: no executor's loss makes them be read and reduced again."""
+        self.left, self.right = written(self.left, "left"), written(self.right, "right")
         return self
 
-    def unpersist(self) -> None:
-        self.left.unpersist()
-        self.right.unpersist()
+    def narrowed(self, active: int) -> Sides:
+        """The sides reduced to the columns of active bits, as long as all are used; else these."""
+        lefts, rights = ({of[k] for k in bits(active)} for of in (self.left_of, self.right_of))
+        if len(lefts) == len(self.left.columns) and len(rights) == len(self.right.columns):
+            return self
+        out = copy.copy(self)
+        for side, names in (("left", lefts), ("right", rights)):
+            df = getattr(self, side)
+            if len(names) < len(df.columns):
+                setattr(out, side, written(df.select(*sorted(names, key=df.columns.index)).distinct(), side))
+                forget(df)
+        return out
+
+    def forget(self) -> None:
+        forget(self.left)
+        forget(self.right)
 
     def _projected(self, mask: int) -> tuple[DataFrame, DataFrame, list[Column]]:
         ks = bits(mask)
@@ -80,47 +98,60 @@ class Sides:
         return out if limit is None else out.limit(limit)
 
     def violators_of(self, masks: list[int], limit: int) -> tuple[list[Row], set[int]]:
-        """Up to ``limit`` violators for each mask, and the positions of masks that have any; one job for all masks."""
-        if self.nulls != "wildcard" and len(masks) > 6:
-            return self._violators_exploded(masks, limit)
+        """Up to ``limit`` violators for each mask, and the positions of masks that have any."""
+        if self.nulls != "wildcard" and len(masks) > FEW:
+            # a hash that the right side lacks proves a violator; masks without one are tested by their values
+            rows, bad = self._violators_exploded(masks, limit, True)
+            rest = [k for k in range(len(masks)) if k not in bad]
+            if rest:
+                more, found = self._violators_exploded([masks[k] for k in rest], limit, False)
+                rows += more
+                bad |= {rest[k] for k in found}
+            return rows, bad
         out = None
         for at, m in enumerate(masks):
-            part = self.violators(m, limit).withColumn("_m", F.lit(at))
+            part = self.violators(m, limit).select(*self.left.columns, F.lit(at).alias("_m"))
             out = part if out is None else out.union(part)
         rows = out.collect()  # at most limit rows for each of a few masks
         return rows, {r._m for r in rows}
 
-    def _violators_exploded(self, masks: list[int], limit: int) -> tuple[list[Row], set[int]]:
-        """Each vector is exploded to (mask, projection) keys; keys hold the projected values themselves, so nothing is decided by a hash."""
-        null = "n"
-        item = lambda c: F.coalesce(F.concat(F.lit("v"), F.length(F.col(c).cast("string")).cast("string"), F.lit(":"), F.col(c).cast("string")), F.lit(null))
-
-        def keys(of: dict[int, str]) -> tuple[Column, Column]:
-            table = F.array(*[F.array(*[F.lit(k) for k in bits(m)]) for m in masks])
-            each = F.transform(F.sequence(F.lit(0), F.lit(len(masks) - 1)), lambda i: F.struct(i.alias("m"), F.transform(F.get(table, i), lambda k: F.get(F.col("_items"), k)).alias("parts")))
-            return F.array(*[item(of[k]) for k in range(len(self.u))]), each
-
-        items, each = keys(self.left_of)
-        a = self.left.withColumn("_items", items).withColumn("_x", F.explode(each)).select(*self.left.columns, F.col("_x.m").alias("_m"), F.col("_x.parts").alias("_p"))
-        items, each = keys(self.right_of)
-        b = self.right.withColumn("_items", items).select(F.explode(each).alias("_x")).select(F.col("_x.m").alias("_m"), F.col("_x.parts").alias("_p"))
-        if self.nulls == "strict":
-            b = b.where(~F.array_contains("_p", null))
-        bad = a.join(b.distinct(), ["_m", "_p"], "left_anti")
-        # a few for each mask: the first of its smallest projections, kept by a partial aggregate
-        few = bad.groupBy("_m", F.pmod(F.xxhash64("_p"), F.lit(max(1, min(limit, 8)))).alias("_s")).agg(F.min(F.struct("_p", *self.left.columns)).alias("_x"))
+    def _violators_exploded(self, masks: list[int], limit: int, hashed: bool) -> tuple[list[Row], set[int]]:
+        """Each vector is exploded to a key for each mask: the projected values themselves, or (``hashed``) a hash of them."""
+        null = F.lit("n")
+        active = sorted({k for m in masks for k in bits(m)})
+        place = {k: i for i, k in enumerate(active)}
+        table = F.array(*[F.array(*[F.lit(place[k]) for k in bits(m)]) for m in masks])
+
+        def exploded(df: DataFrame, of: dict[int, str], drop_nulls: bool) -> DataFrame:
+            item = lambda c: F.coalesce(F.concat(F.lit("v"), token(df, c)), null)
+            rows = df.withColumn("_items", F.array(*[item(of[k]) for k in active])).withColumn("_t", table)
+            key = lambda i: F.transform(F.get(F.col("_t"), i), lambda k: F.get(F.col("_items"), k))
+            whole = lambda i: F.xxhash64(i, key(i)) if hashed else key(i)
+            each = F.transform(F.sequence(F.lit(0), F.lit(len(masks) - 1)), lambda i: F.struct(i.alias("m"), whole(i).alias("p"), F.array_contains(key(i), null).alias("null")))
+            out = rows.select(*df.columns, F.explode(each).alias("_x"))
+            return out.where("not _x.null") if drop_nulls else out
+
+        a = exploded(self.left, self.left_of, False).select(*self.left.columns, F.col("_x.m").alias("_m"), F.col("_x.p").alias("_p"), F.col("_x.null").alias("_null"))
+        b = exploded(self.right, self.right_of, self.nulls == "strict").select(F.col("_x.m").alias("_m"), F.col("_x.p").alias("_p")).distinct()
+        if self.nulls == "strict" and hashed:
+            # a left null violates, whatever its hash
+            a = a.withColumn("_p", F.when(~F.col("_null"), F.col("_p")))
+        bad = a.join(b, ["_m", "_p"], "left_anti")
+        # a few for each mask, kept by a partial aggregate
+        some = F.pmod(F.xxhash64(*self.left.columns), F.lit(max(1, min(limit, 8))))
+        few = bad.groupBy("_m", some.alias("_s")).agg(F.min_by(F.struct(*self.left.columns), F.xxhash64(*self.left.columns)).alias("_x"))
         rows = few.select("_m", *[F.col(f"_x.{c}").alias(c) for c in self.left.columns]).collect()
         return rows, {r._m for r in rows}
 
-    def families_of(self, batch: list[tuple]) -> list[list[int]]:
-        """The distinct agreement masks of each left vector of a small batch with all right vectors: one scan, a small shuffle."""
+    def families_of(self, batch: list[tuple], active: int) -> list[list[int]]:
+        """The distinct agreement masks, of active bits, of each left vector of a small batch with all right vectors: one scan, a small shuffle."""
         schema = ", ".join(f"{c} {t}" for c, t in self.left.dtypes)
         rows = self.spark.createDataFrame([(k, *v) for k, v in enumerate(batch)], f"_row int, {schema}")
         n = len(self.u)
         words = []
         for w in range(-(-n // 63)):
             total = F.lit(0).cast("long")
-            for k in range(63 * w, min(63 * (w + 1), n)):
+            for k in [k for k in bits(active) if 63 * w <= k < 63 * (w + 1)]:
                 hit = equal(F.col(self.left_of[k]), F.col(self.right_of[k]), self.nulls)
                 total = total + F.when(hit, F.lit(1 << (k - 63 * w)).cast("long")).otherwise(F.lit(0).cast("long"))
             words.append(total.alias(f"_w{w}"))

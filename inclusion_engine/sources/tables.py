@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import atexit
 import gc
+import shutil
 import tempfile
 import uuid
 
@@ -38,21 +40,41 @@ def read_jdbc(spark: SparkSession, url: str, table: str, column: str | None = No
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; where it is unset (tests), a temporary one is set."""
+    """The folder of ``spark.checkpoint.dir``.
+
+    Where it is unset, one is set: in the warehouse, or on a single machine (a local
+    master, as in tests) a temporary one that goes when Python ends.
+    """
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
-        folder = tempfile.mkdtemp(prefix="shared-")
+        if spark.sparkContext.master.startswith("local["):
+            folder = tempfile.mkdtemp(prefix="shared-")
+            atexit.register(shutil.rmtree, folder, True)
+        else:
+            folder = f"{spark.conf.get('spark.sql.warehouse.dir').rstrip('/')}/_shared"
         spark.sparkContext.setCheckpointDir(folder)
     return folder.rstrip("/")
 
 
 def written(df: DataFrame, name: str = "table") -> DataFrame:
-    """Write to the shared folder and read back: ids become stable, lineage is cut, no executor's loss undoes it."""
+    """Write a frame as Parquet to the shared folder and read it back: ids become stable, lineage is cut, no executor's loss undoes it."""
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._written_path = path
+    # shuffle files of plans that are over go once their plans do
     gc.collect()
-    return spark.read.schema(df.schema).parquet(path)
+    return out
+
+
+def forget(df: DataFrame) -> None:
+    """Delete a table of ``written`` that no later plan reads."""
+    path = getattr(df, "_written_path", None)
+    if path:
+        jvm, conf = df.sparkSession._jvm, df.sparkSession._jsc.hadoopConfiguration()
+        place = jvm.org.apache.hadoop.fs.Path(path)
+        place.getFileSystem(conf).delete(place, True)
 
 
 def with_row_id(df: DataFrame, name: str = "id", stable: bool = True) -> DataFrame:
@@ -92,31 +114,43 @@ def families(df: DataFrame) -> dict[str, str]:
     return {f.name: family(f.dataType) for f in df.schema.fields}
 
 
-def canonical(df: DataFrame, column: str) -> Column:
-    """The value in the widest type of its family; -0.0 becomes 0.0, maps become sorted entries."""
-    kind, c = df.schema[column].dataType, F.col(f"`{column}`")
-    name = family(kind)
-    if name == "integer":
+def _plain(c: Column, kind: T.DataType, inside: bool) -> Column:
+    """A value in the widest type of its family; ``inside`` others, times are numbers or text, which JSON keeps whole."""
+    if isinstance(kind, T.ByteType | T.ShortType | T.IntegerType | T.LongType):
         return c.cast("bigint")
-    if name == "double":
+    if isinstance(kind, T.FloatType | T.DoubleType):
         return c.cast("double") + F.lit(0.0)
-    if name == "decimal":
+    if isinstance(kind, T.DecimalType):
         return c.cast(T.DecimalType(38, 18) if kind.precision - kind.scale <= 20 else T.DecimalType(38, kind.scale))
-    if isinstance(kind, T.ArrayType) and name == "array<double>":
-        return F.transform(c.cast("array<double>"), lambda x: x + F.lit(0.0))
+    if isinstance(kind, T.ArrayType):
+        return F.transform(c, lambda x: _plain(x, kind.elementType, True))
     if isinstance(kind, T.MapType):
-        return F.array_sort(F.map_entries(c))
+        return F.array_sort(F.transform(F.map_entries(c), lambda x: F.struct(_plain(x["key"], kind.keyType, True).alias("k"), _plain(x["value"], kind.valueType, True).alias("v"))))
+    if isinstance(kind, T.StructType):
+        # fields go by place: types of one family compare whatever their fields are called
+        return F.when(c.isNotNull(), F.struct(*[_plain(c.getField(f.name), f.dataType, True).alias(f"f{k}") for k, f in enumerate(kind.fields)]))
+    if inside and isinstance(kind, T.TimestampType):
+        return F.unix_micros(c)
+    if inside and isinstance(kind, T.TimestampNTZType):
+        return c.cast("string")
     return c
 
 
+def canonical(df: DataFrame, column: str) -> Column:
+    """The value in the widest type of its family, inside arrays, structs and maps as well; -0.0 becomes 0.0, maps become sorted entries."""
+    return _plain(F.col(f"`{column}`"), df.schema[column].dataType, False)
+
+
 def token(df: DataFrame, column: str) -> Column:
     """The canonical value as text that is equal exactly when the values are; null stays null."""
     value = canonical(df, column)
     kind = df.schema[column].dataType
     if isinstance(kind, T.ArrayType | T.StructType | T.MapType):
-        return F.to_json(F.struct(value.alias("v")))
+        return F.when(value.isNotNull(), F.to_json(F.struct(value.alias("v"))))
     if isinstance(kind, T.BinaryType):
         return F.hex(value)
+    if isinstance(kind, T.TimestampType):
+        return F.unix_micros(value).cast("string")
     return value.cast("string")
 
 

@@ -20,15 +20,17 @@ from ..functions.masks import UnaryInclusion
 from ..operators import coordinates as co
 from ..operators import families as fam
 from ..plans.sides import Sides
-from ..sources.tables import canonical, with_row_id
+from ..sources.tables import canonical, forget, with_row_id, written
 
 
 class StreamingMiner:
     """State: the antichain of all left rows so far, written as one JSON row for each batch id."""
 
     def __init__(self, right: DataFrame, u: list[UnaryInclusion], state: str, nulls: str = "strict", batch: int = 64) -> None:
-        self.right, self.u, self.state, self.nulls, self.batch = right, u, state, nulls, batch
+        self.u, self.state, self.nulls, self.batch = u, state, nulls, batch
         self.full = (1 << len(u)) - 1
+        # the right side is reduced to its distinct vectors once, not in each micro-batch
+        self.right = written(right.select(*dict.fromkeys(x.rhs for x in u)).distinct(), "right")
 
     def current(self, spark: SparkSession) -> list[int]:
         """The state after the highest batch id; masks travel as text."""
@@ -46,16 +48,17 @@ class StreamingMiner:
         spark = rows.sparkSession
         running = self.current(spark)
         if rows.take(1):
-            sides = Sides(rows, self.right, self.u, self.nulls).persist()
+            sides = Sides(rows, self.right, self.u, self.nulls, distinct=False)
+            sides.left = written(sides.left.distinct(), "left")
             try:
                 while running:
                     found, bad = sides.violators_of(running, self.batch)
                     if not bad:
                         break
                     vectors = list({repr(v): v for v in (tuple(r[c] for c in sides.left.columns) for r in found)}.values())
-                    running = masks.fold((masks.keep_maximal(f) for f in sides.families_of(vectors)), running)
+                    running = masks.fold((masks.keep_maximal(f) for f in sides.families_of(vectors, self.full)), running)
             finally:
-                sides.unpersist()
+                forget(sides.left)
         spark.createDataFrame([(batch_id, [str(m) for m in running])], "batch long, masks array<string>").coalesce(1).write.mode("append").json(self.state)
 
     def start(self, stream: DataFrame, checkpoint: str, **trigger: object) -> StreamingQuery:
@@ -82,10 +85,11 @@ def windowed(left: DataFrame, right: DataFrame, u: list[UnaryInclusion], time: s
 def _refined(left: DataFrame, right: DataFrame, u: list[UnaryInclusion], window: Column, nulls: str, batch: int) -> DataFrame:
     """Each round, the members of all windows' running results are tested; a window's violators go into its own fold."""
     spark = left.sparkSession
-    plain = Sides(left, right, u, nulls).persist()
+    plain = Sides(left, right, u, nulls).stored()
     inside = copy.copy(plain)
     lefts, vector = list(dict.fromkeys(x.lhs for x in u)), plain.left.columns
-    inside.left = left.withColumn("_w", window).select(*[canonical(left, c).alias(v) for c, v in zip(lefts, vector, strict=True)], F.col("_w.start").alias("_start"), F.col("_w.end").alias("_end")).distinct().persist()
+    inside.left = left.withColumn("_w", window).select(*[canonical(left, c).alias(v) for c, v in zip(lefts, vector, strict=True)], F.col("_w.start").alias("_start"), F.col("_w.end").alias("_end")).distinct()
+    inside.left = written(inside.left, "left")
     kinds = dict(inside.left.dtypes)
     try:
         running = {(r._start, r._end): [(1 << len(u)) - 1] for r in inside.left.select("_start", "_end").distinct().collect()}
@@ -102,14 +106,14 @@ def _refined(left: DataFrame, right: DataFrame, u: list[UnaryInclusion], window:
             families = {}
             for k in range(0, len(vectors), batch):
                 part = vectors[k : k + batch]
-                families |= zip(part, plain.families_of(part), strict=True)
+                families |= zip(part, plain.families_of(part, (1 << len(u)) - 1), strict=True)
             before = {(w, m) for w, ms in running.items() for m in ms}
             for w, vs in bad.items():
                 running[w] = masks.fold((masks.keep_maximal(families[v]) for v in sorted(vs, key=repr)), running[w])
             open_ = {(w, m) for w, ms in running.items() for m in ms} - before
     finally:
-        inside.left.unpersist()
-        plain.unpersist()
+        forget(inside.left)
+        plain.forget()
     return spark.createDataFrame([(*w, ms) for w, ms in sorted(running.items())], f"start {kinds['_start']}, end {kinds['_end']}, family array<bigint>")
 
 
