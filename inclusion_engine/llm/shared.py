@@ -1,47 +1,25 @@
-"""Written tables in the folder that all executors share."""
+"""What the operators share: written tables in the folder that all executors see, and settings."""
 
 from __future__ import annotations
 
-import gc
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 
+from ..sources import tables
+from ..sources.tables import forget, shared_folder
 
-def shared_folder(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; where it is unset (tests), a temporary one is set."""
-    folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not folder:
-        folder = tempfile.mkdtemp(prefix="shared-")
-        spark.sparkContext.setCheckpointDir(folder)
-    return folder.rstrip("/")
+__all__ = ["forget", "partitions", "shared_folder", "table", "written"]
 
 
 def written(df: DataFrame, name: str = "table") -> DataFrame:
     """Write a frame as Parquet to the shared folder and read it back: its lineage is cut, and no executor's loss undoes it."""
-    spark = df.sparkSession
-    path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    out = spark.read.schema(df.schema).parquet(path)
-    out._written_path = path
-    # shuffle files of plans that are over go once their plans do
-    gc.collect()
-    spark._jvm.System.gc()
+    out = tables.written(df, name)
+    # the JVM's part of freeing shuffle files of plans that are over
+    df.sparkSession._jvm.System.gc()
     return out
 
 
-def forget(df: DataFrame) -> None:
-    """Delete a table of ``written`` that no later plan reads."""
-    path = getattr(df, "_written_path", None)
-    if path:
-        jvm, conf = df.sparkSession._jvm, df.sparkSession._jsc.hadoopConfiguration()
-        place = jvm.org.apache.hadoop.fs.Path(path)
-        place.getFileSystem(conf).delete(place, True)
-
-
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    return tables.load_table(spark, sf_dir, name)
 
 
 def partitions(spark: SparkSession) -> int:
