@@ -385,7 +385,7 @@ def _common(items: list[np.ndarray], left: np.ndarray, right: np.ndarray, column
 def _rest(placed: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     """Pairs of components of buckets (sig, id, n, c) that links join."""
     heads = placed.groupBy("sig").agg(F.min("id").alias("a"))
-    groups = written(components(placed.join(heads, "sig").select("a", F.col("id").alias("b"))), "groups")
+    groups = written(components(placed.join(heads, "sig").select("a", F.col("id").alias("b")).distinct()), "groups")
     members = placed.groupBy("id", "n", "c").agg(F.collect_set("sig").alias("sigs")).join(groups, "id").withColumnRenamed("component_id", "g")
     total = members.groupBy("g").agg(F.ceil((F.sum("n") + 1) / BLOCK_SHINGLES).alias("blocks"))
     members = members.join(total, "g").withColumn("block", F.pmod(F.xxhash64("id", F.lit(3)), F.col("blocks")).cast("int"))
