@@ -1,162 +1,124 @@
 """Mixing sources to target weights by fair scheduling, in DataFrame functions only.
 
 Each source's documents, in an order of hashes, are cut into blocks of equal text
-length.  Block b of a source with weight w is released at slot floor(b / w) and
-due at slot ceil((b + 1) / w); at each slot the released block with the earliest
-deadline runs, so at any time each source is less than one block away from its
-share.  Weights are multiples of 1 / QUANTUM (of a longer period where there are
-many sources), so the schedule repeats after QUANTUM slots: one period is worked out on the driver, and every document finds
-its slot by arithmetic and a join with that period.  When a source has no block
-left, the rest goes on with its weights scaled up; every document is scheduled
+length.  With total weight W, block b of a source of weight w is released when the
+slots so far give the source b blocks (slot b W / w) and due when they give it b + 1;
+at each slot the released block with the earliest deadline runs.  Releases and
+deadlines are compared as exact ratios of whole numbers, for weights are not rounded.
+At any slot each source is less than one block away from its share.  When a source
+has no block left, the rest goes on with its own weights: shares are then those of
+the slots and blocks of the sources that are left.  Every document is scheduled
 exactly once.
 
+The driver works out the slots of blocks: blocks grow with the table, so that there
+are at most MOST_BLOCKS of them and one more for each source, and their slots are a
+table of bounded size.  Every document finds its block by sums and its slot by a join.
+
 Ranks inside a source come from two levels (hash ranges, then rows inside a
 range), so a source with a third of all rows is spread over all tasks.
 
 Rows: a null source is a source of its own.  The length of a document is n_chars,
 at least 1 (also where null).  Ties and repeated rows follow each other in any
-order.  Null doc_ids are scheduled like others.  Extra columns stay.  An empty
-table gives an empty result.  Every source has a lane of its own; a period has at
-least LANE_SLOTS slots a source, so it grows with their number.
+order.  Null doc_ids are scheduled like others.  Extra columns stay; one that is
+called like a result column of ``scheduled`` is left out there.  An empty table
+gives an empty result.  Weights that are not positive raise ValueError.
 """
 
 from __future__ import annotations
 
 import heapq
+import math
 from collections.abc import Mapping
+from fractions import Fraction
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .shared import partitions
 
-QUANTUM = 1024
-LANE_SLOTS = 4
 #: Up to so many rows, a table of the schedule is broadcast.
 BROADCAST_ROWS = 200_000
+MOST_BLOCKS = 100_000
 BLOCK_CHARS = 65536
 TEMPER = 0.5
-
-
-class Reversed(str):
-    """A name that sorts the other way round."""
-
-    def __lt__(self, other: str) -> bool:
-        return str.__gt__(self, other)
-
-
-def quotas(weights: Mapping[str, float], quantum: int = QUANTUM) -> dict[str, int]:
-    """Whole slots of a period for each source, at least 1, by largest remainders."""
-    total = sum(weights.values())
-    exact = {s: w / total * quantum for s, w in weights.items()}
-    out = {s: max(1, int(x)) for s, x in exact.items()}
-    for s in sorted(exact, key=lambda s: (int(exact[s]) - exact[s], s)):
-        if sum(out.values()) >= quantum:
-            break
-        out[s] += 1
-    over = sum(out.values()) - quantum
-    spare = [(exact[s] - out[s], Reversed(s), s) for s in out if out[s] > 1] if over > 0 else []
-    heapq.heapify(spare)
-    for _ in range(over):
-        _, _, s = heapq.heappop(spare)
-        out[s] -= 1
-        if out[s] > 1:
-            heapq.heappush(spare, (exact[s] - out[s], Reversed(s), s))
-    return out
-
-
-def period(quota: Mapping[str, int], left: Mapping[str, int] | None = None) -> list[str]:
-    """The source of each slot of one period: of the released blocks, the one with the earliest deadline; with ``left``, up to the first source that has no block left."""
-    q = sum(quota.values())
-    waiting, released, out = [(0, s, 0) for s in sorted(quota)], [], []
-    heapq.heapify(waiting)
-    for slot in range(q):
-        while waiting and waiting[0][0] <= slot:
-            _, s, k = heapq.heappop(waiting)
-            heapq.heappush(released, (-(-(k + 1) * q // quota[s]), s, k))
-        _, s, k = heapq.heappop(released)
-        out.append(s)
-        if left and k + 1 == left[s]:
-            break
-        if k + 1 < quota[s]:
-            heapq.heappush(waiting, ((k + 1) * q // quota[s], s, k + 1))
+RESULT = ["lane", "block", "slot", "place", "share", "lag"]
+_OWN = "__mixing_"
+
+
+def whole_weights(weights: Mapping[str, float]) -> dict[str, int]:
+    """The weights as whole numbers in exactly the same ratios."""
+    if not all(math.isfinite(w) and w > 0 for w in weights.values()):
+        raise ValueError("weights have to be positive")
+    exact = {s: Fraction(w) for s, w in weights.items()}
+    scale = math.lcm(*(x.denominator for x in exact.values())) if exact else 1
+    return {s: int(x * scale) for s, x in exact.items()}
+
+
+def schedule(blocks: Mapping[str, int], weights: Mapping[str, float]) -> list[tuple[str, int, float, float]]:
+    """For each slot (source, block, share, lag): which block runs, the source's share of the slots, and what is then owed to it, in blocks."""
+    w = whole_weights(weights)
+    left = {s: n for s, n in blocks.items() if n > 0}
+    # ratios of numbers of so many bits differ by more than 1 / fine
+    fine = 1 << (2 * max((w[s].bit_length() for s in left), default=0) + 2)
+    done = dict.fromkeys(left, 0)
+    total, served = sum(w[s] for s in left), 0
+    waiting, released, out = [(0, s) for s in sorted(left)], [], []
+    while left:
+        while waiting and done[waiting[0][1]] * total <= served * w[waiting[0][1]]:
+            _, s = heapq.heappop(waiting)
+            heapq.heappush(released, ((done[s] + 1) * fine // w[s], s))
+        _, s = heapq.heappop(released)
+        b = done[s]
+        done[s], served = b + 1, served + 1
+        out.append((s, b, w[s] / total, (w[s] * served - done[s] * total) / total))
+        if done[s] == left[s]:
+            total, served = total - w[s], served - left.pop(s)
+        else:
+            heapq.heappush(waiting, (done[s] * fine // w[s], s))
     return out
 
 
-def plan(blocks: Mapping[str, int], weights: Mapping[str, float], quantum: int = QUANTUM) -> tuple[list[tuple], list[tuple]]:
-    """Phases (phase, source, first block, blocks of a period, first slot, slots of a period, share) and, for each phase, (phase, source, k, slot in the period)."""
-    left, done = {s: n for s, n in blocks.items() if n > 0}, dict.fromkeys(blocks, 0)
-    phases, slots, at, number = [], [], 0, 0
-    while left:
-        quota = quotas({s: weights[s] for s in left}, max(quantum, LANE_SLOTS * len(left)))
-        whole, q = min(left[s] // quota[s] for s in left), sum(quota.values())
-        order = period(quota, None if whole else left)
-        used = {s: whole * quota[s] for s in left}
-        length = whole * q
-        if not whole:
-            for s in order:
-                used[s] += 1
-            length = len(order)
-        count = dict.fromkeys(left, 0)
-        for slot, s in enumerate(order):
-            slots.append((number, s, count[s], slot))
-            count[s] += 1
-        for s in left:
-            if used[s]:
-                phases.append((number, s, done[s], quota[s], at, q, quota[s] / q))
-            done[s] += used[s]
-            left[s] -= used[s]
-        left = {s: n for s, n in left.items() if n}
-        at, number = at + length, number + 1
-    return phases, slots
-
-
-def scheduled(docs: DataFrame, weights: Mapping[str, float] | None = None, block_chars: int = BLOCK_CHARS, temper: float = TEMPER, quantum: int = QUANTUM) -> DataFrame:
-    """``docs`` (doc_id, source, n_chars, ...) with lane, block, slot, place (the text before it inside its block's source), share and lag.
-
-    ``weights``: target weight of each source; sources without one, and all if it
-    is None, get the power ``temper`` of their text length.  lag is the source's
-    share of the slots up to and with this one, less its blocks so far.
-    """
-    spark, columns = docs.sparkSession, docs.columns
+def _scheduled(docs: DataFrame, weights: Mapping[str, float] | None, block_chars: int | None, temper: float) -> DataFrame:
+    """``docs`` with the columns of RESULT under own names."""
+    spark = docs.sparkSession
+    col = lambda name: F.col(_OWN + name)
     size = F.greatest(F.coalesce(F.col("n_chars").cast("long"), F.lit(1)), F.lit(1))
     name = F.coalesce(F.concat(F.lit("s:"), F.col("source")), F.lit("none"))
-    hashed = F.xxhash64(F.col("doc_id"), F.lit(9))
     ranges = 2 * partitions(spark)
-    rows = docs.select("*", name.alias("_lane"), size.alias("_size"), hashed.alias("_hash"))
-    rows = rows.withColumn("_range", F.floor((F.shiftrightunsigned("_hash", 32)).cast("double") / float(2**32) * ranges).cast("int"))
-    order = Window.partitionBy("_lane", "_range").orderBy(F.shiftrightunsigned("_hash", 32), "_hash", "doc_id", "_size").rowsBetween(Window.unboundedPreceding, -1)
-    sums = rows.groupBy("_lane", "_range").agg(F.sum("_size").alias("_n"))
-    before = sums.select("_lane", "_range", F.coalesce(F.sum("_n").over(Window.partitionBy("_lane").orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("_before"))
-    totals = {r[0]: r[1] for r in sums.groupBy("_lane").agg(F.sum("_n")).collect()}  # one row a source
+    rows = docs.withColumns({_OWN + "lane": name, _OWN + "size": size, _OWN + "hash": F.xxhash64(F.col("doc_id"), F.lit(9))})
+    rows = rows.withColumn(_OWN + "range", F.floor((F.shiftrightunsigned(col("hash"), 32)).cast("double") / float(2**32) * ranges).cast("int"))
+    key = [_OWN + "lane", _OWN + "range"]
+    sums = rows.groupBy(*key).agg(F.sum(col("size")).alias(_OWN + "n"))
+    before = sums.select(*key, F.coalesce(F.sum(col("n")).over(Window.partitionBy(key[0]).orderBy(key[1]).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias(_OWN + "before"))
+    totals = {r[0]: r[1] for r in sums.groupBy(key[0]).agg(F.sum(col("n"))).collect()}  # one row a source
     given = {(f"s:{s}" if s is not None else "none"): w for s, w in (weights or {}).items()}
-    blocks = {s: -(-n // block_chars) for s, n in totals.items()}
-    target = {s: given.get(s, float(n) ** temper) for s, n in totals.items()}
-    phases, slots = plan(blocks, target, quantum)
-    # each row of a phase, and each slot, stands for at least one block
+    length = block_chars or max(BLOCK_CHARS, -(-sum(totals.values()) // MOST_BLOCKS))
+    slots = schedule({s: -(-n // length) for s, n in totals.items()}, {s: given.get(s, float(n) ** temper) for s, n in totals.items()})
+    slot_rows = spark.createDataFrame([(s, b, at, share, lag) for at, (s, b, share, lag) in enumerate(slots)], ", ".join(f"{_OWN}{x}" for x in ("lane string", "block long", "slot long", "share double", "lag double")))
     some = lambda df, n: F.broadcast(df) if n <= BROADCAST_ROWS else df
-    by_lane: dict[str, list[tuple]] = {s: [] for s in totals}
-    for p in phases:
-        by_lane[p[1]].append(p)
-    lane_rows = spark.createDataFrame([(s, [(p[0], p[2], p[3], p[4], p[5], p[6]) for p in v]) for s, v in by_lane.items()], "_lane string, _phases array<struct<phase:int,first:long,quota:long,slot:long,slots:long,share:double>>")
-    slot_rows = spark.createDataFrame(slots, "_phase int, _lane string, _k long, _in long")
-    rows = rows.withColumn("_place", F.coalesce(F.sum("_size").over(order), F.lit(0)))
-    rows = rows.join(some(before, len(totals) * ranges), ["_lane", "_range"])
-    rows = rows.withColumn("_place", F.col("_place") + F.col("_before")).withColumn("_block", F.floor(F.col("_place") / F.lit(block_chars)).cast("long"))
-    rows = rows.join(some(lane_rows, len(phases)), "_lane").withColumn("_p", F.element_at(F.filter("_phases", lambda p: p["first"] <= F.col("_block")), -1))
-    since = F.col("_block") - F.col("_p.first")
-    rows = rows.withColumn("_phase", F.col("_p.phase")).withColumn("_k", since % F.col("_p.quota"))
-    rows = rows.join(some(slot_rows, len(slots)), ["_phase", "_lane", "_k"])
-    turn = F.floor(since / F.col("_p.quota")).cast("long")
-    slot = F.col("_p.slot") + turn * F.col("_p.slots") + F.col("_in")
-    lag = F.col("_p.share") * (slot + 1 - F.col("_p.slot")).cast("double") - (since + 1).cast("double")
-    return rows.select(*columns, F.col("_lane").alias("lane"), F.col("_block").alias("block"), slot.alias("slot"), F.col("_place").alias("place"), F.col("_p.share").alias("share"), lag.alias("lag"))
-
-
-def mixed(docs: DataFrame, weights: Mapping[str, float] | None = None, **options: float) -> DataFrame:
-    """The rows of ``docs`` in the order of the schedule."""
-    rows = scheduled(docs, weights, **options)
-    return rows.orderBy("slot", "place", "doc_id").select(*docs.columns)
+    order = Window.partitionBy(*key).orderBy(F.shiftrightunsigned(col("hash"), 32), col("hash"), F.col("doc_id"), col("size")).rowsBetween(Window.unboundedPreceding, -1)
+    rows = rows.withColumn(_OWN + "inside", F.coalesce(F.sum(col("size")).over(order), F.lit(0)))
+    rows = rows.join(some(before, len(totals) * ranges), key)
+    rows = rows.withColumn(_OWN + "place", col("inside") + col("before")).withColumn(_OWN + "block", F.floor(col("place") / F.lit(length)).cast("long"))
+    return rows.join(some(slot_rows, len(slots)), [_OWN + "lane", _OWN + "block"])
+
+
+def scheduled(docs: DataFrame, weights: Mapping[str, float] | None = None, block_chars: int | None = None, temper: float = TEMPER) -> DataFrame:
+    """``docs`` (doc_id, source, n_chars, ...) with lane, block, slot, place (the text before it inside its source), share and lag.
+
+    ``weights``: target weight of each source; sources without one, and all if it
+    is None, get the power ``temper`` of their text length.  ``block_chars``: the
+    length of a block; by default BLOCK_CHARS, or more where MOST_BLOCKS ask for it.
+    lag is the source's share of the slots up to and with this one, less its blocks.
+    """
+    rows = _scheduled(docs, weights, block_chars, temper)
+    return rows.select(*[F.col(f"`{c}`") for c in docs.columns if c not in RESULT], *[F.col(_OWN + c).alias(c) for c in RESULT])
+
+
+def mixed(docs: DataFrame, weights: Mapping[str, float] | None = None, block_chars: int | None = None, temper: float = TEMPER) -> DataFrame:
+    """The rows of ``docs`` in the order of the schedule, with all their columns."""
+    rows = _scheduled(docs, weights, block_chars, temper)
+    return rows.orderBy(_OWN + "slot", _OWN + "place", "doc_id").select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def deviation(schedule: DataFrame) -> Column:
