@@ -13,8 +13,8 @@ pairs are never rows of a table.  Equal vectors are one vector with a weight.
 Rows: vectors that are null, empty, zero or hold null or non-finite components,
 and vectors with a null label or vec_id, have no links and are their own
 component.  Vectors of different lengths never link.  Repeated vec_ids are rows
-of their own with equal ids: they count as other vectors and share a component
-with what either links to.  Extra columns are ignored.  An empty table gives an
+of their own with equal ids: each has the links of its own vector, counts as another
+vector, and shares a component with what either links to.  Extra columns are ignored.  An empty table gives an
 empty result.
 """
 
@@ -237,23 +237,23 @@ def _celled(pivots: dict[tuple, np.ndarray]):
                     d = np.linalg.norm(p - _unit(raw.as_py()), axis=1)
                     cell.append(int(d.argmin()))
                     far.append(float(d.min()))
-            yield pa.record_batch([batch.column(0), batch.column(1), batch.column(2), batch.column(3), batch.column(4), pa.array(cell, pa.int32()), pa.array(far, pa.float64())], names=["label", "rep", "w", "raw", "dim", "cell", "far"])
+            yield pa.record_batch([*batch.columns, pa.array(cell, pa.int32()), pa.array(far, pa.float64())], names=[*batch.schema.names, "cell", "far"])
 
     return run
 
 
-PARTIAL = "id long, links long, other long"
+PARTIAL = "id long, links long, rep long, other long"
 
 
 def _task(threshold: float):
     def run(group: pa.Table) -> pa.Table:
-        rep, weight = group.column("rep").to_numpy(), group.column("w").to_numpy()
+        number, rep, weight = (group.column(c).to_numpy() for c in ("number", "rep", "w"))
         node = group.column("node").to_numpy()
         raw = np.stack([np.frombuffer(x.as_buffer(), dtype=np.float64) for x in group.column("raw")])
         raw = raw / np.abs(raw).max(axis=1, keepdims=True)
         count, label = linked(raw, weight, node == node.min(), threshold)
         some = np.flatnonzero(count)
-        return pa.table({"id": pa.array(rep[some], pa.int64()), "links": pa.array(count[some], pa.int64()), "other": pa.array(rep[label[some]], pa.int64())})
+        return pa.table({"id": pa.array(number[some], pa.int64()), "links": pa.array(count[some], pa.int64()), "rep": pa.array(rep[some], pa.int64()), "other": pa.array(rep[label[some]], pa.int64())})
 
     return run
 
@@ -262,8 +262,8 @@ def near_duplicates(embeddings: DataFrame, threshold: float = THRESHOLD) -> Data
     """(vec_id, n_links, component_id, kept) of every row of ``embeddings`` (vec_id, label, embedding)."""
     rows = written(embeddings.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("label").cast("long").alias("label"), "embedding").mapInArrow(_vectors, "vec_id long, label long, raw binary"), "vectors")
     usable = rows.where("raw is not null and label is not null and vec_id is not null")
-    reps = written(usable.groupBy("label", "raw").agg(F.min("vec_id").alias("rep"), F.count("*").alias("w")).withColumn("dim", (F.octet_length("raw") / 8).cast("int")), "distinct")
-    reps = reps.select("label", "rep", "w", "raw", "dim")
+    reps = written(usable.groupBy("label", "raw").agg(F.min("vec_id").alias("rep"), F.count("*").alias("w")).withColumn("dim", (F.octet_length("raw") / 8).cast("int")).withColumn("number", F.monotonically_increasing_id()), "distinct")
+    reps = reps.select("label", "rep", "w", "raw", "dim", "number")
     # pivots: a bounded sample of the largest labels, about one for each chunk; all vectors are dealt to them
     large = reps.groupBy("label", "dim").count().where(F.col("count") > CHUNK).orderBy(F.desc("count"), "label").limit(LARGE_LABELS)
     chosen = reps.join(F.broadcast(large), ["label", "dim"]).withColumn("h", F.xxhash64("rep"))
@@ -271,7 +271,7 @@ def near_duplicates(embeddings: DataFrame, threshold: float = THRESHOLD) -> Data
     near_enough = F.shiftrightunsigned("h", 11).cast("double") / 2.0**53 < F.lit(8.0) * F.col("want") / F.col("count")
     chosen = chosen.where(near_enough).groupBy("label", "dim", "want").agg(F.array_sort(F.collect_list(F.struct("h", "raw"))).alias("p")).select("label", "dim", F.expr("slice(p, 1, want)").alias("p"))
     pivots = {(r.label, r.dim): np.stack([_unit(bytes(x.raw)) for x in r.p]) for r in chosen.collect()}
-    cells = written(reps.mapInArrow(_celled(pivots), "label long, rep long, w long, raw binary, dim int, cell int, far double"), "cells")
+    cells = written(reps.mapInArrow(_celled(pivots), "label long, rep long, w long, raw binary, dim int, number long, cell int, far double"), "cells")
     size = cells.groupBy("label", "dim", "cell").agg(F.ceil(F.count("*") / CHUNK).cast("int").alias("chunks"))
     placed = cells.join(size, ["label", "dim", "cell"]).withColumn("chunk", F.pmod(F.xxhash64("rep", F.lit(5)), F.col("chunks")).cast("int"))
     placed = placed.withColumn("node", F.col("cell").cast("long") * (1 << 32) + F.col("chunk"))
@@ -283,12 +283,15 @@ def near_duplicates(embeddings: DataFrame, threshold: float = THRESHOLD) -> Data
     pairs = nodes.join(other, ["label", "dim"]).where("node <= node2").join(apart, ["label", "dim", "cell", "cell2"], "left")
     pairs = pairs.where(F.coalesce("d", F.lit(0.0)) <= F.col("radius") + F.col("radius2") + math.sqrt(2 - 2 * threshold) + SLACK)
     ends = pairs.select("label", "dim", "node", "node2", F.explode(F.array_distinct(F.array("node", "node2"))).alias("end"))
-    tasks = placed.select("label", "dim", F.col("node").alias("end"), "rep", "w", "raw").join(ends, ["label", "dim", "end"])
-    tasks = tasks.select("label", "dim", F.col("node").alias("lo"), F.col("node2").alias("hi"), F.col("end").alias("node"), "rep", "w", "raw")
+    tasks = placed.select("label", "dim", F.col("node").alias("end"), "number", "rep", "w", "raw").join(ends, ["label", "dim", "end"])
+    tasks = tasks.select("label", "dim", F.col("node").alias("lo"), F.col("node2").alias("hi"), F.col("end").alias("node"), "number", "rep", "w", "raw")
     found = written(tasks.groupBy("label", "dim", "lo", "hi").applyInArrow(_task(threshold), PARTIAL), "found")
     links = found.groupBy("id").agg(F.sum("links").alias("links"))
-    joined = components(found.select(F.col("id").alias("a"), F.col("other").alias("b")))
-    of = reps.join(links, reps.rep == links.id, "left").join(joined.withColumnRenamed("id", "cid"), reps.rep == F.col("cid"), "left")
+    # ids of several vectors tie what these link to
+    several = usable.groupBy("vec_id").agg(F.min(F.struct("label", "raw")).alias("x"), F.max(F.struct("label", "raw")).alias("y")).where("x <> y").select("vec_id")
+    ties = usable.join(several, "vec_id").join(reps.select("label", "raw", "rep"), ["label", "raw"]).select("rep", F.col("vec_id").alias("other"))
+    joined = components(found.select("rep", "other").union(ties).toDF("a", "b"))
+    of = reps.join(links, reps.number == links.id, "left").join(joined.withColumnRenamed("id", "cid"), reps.rep == F.col("cid"), "left")
     of = of.select("label", "raw", (F.coalesce("links", F.lit(0)) + F.col("w") - 1).alias("n"), F.coalesce("component_id", "rep").alias("c"))
     out = rows.join(of, ["label", "raw"], "left")
     component = F.coalesce("c", "vec_id")
