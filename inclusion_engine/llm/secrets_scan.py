@@ -24,6 +24,8 @@ import re
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .shared import forget, written
+
 LEAST, LEAST_VALUE = 16, 8
 SPOKEN = r"(?i:\b(?:bearer|password|passwd|pwd|secret|token|api.?key))\s{1,2}"
 LEAD = rf"(?:[=:](?!//)\s{{0,3}}|{SPOKEN})"
@@ -32,7 +34,7 @@ BARE = rf"[^\s\"'`<>(){{}}\[\],;&]{{{LEAST_VALUE},}}+"
 CANDIDATE = rf"{LEAD}(?:{QUOTED}|{BARE})|[A-Za-z0-9+/_-]{{{LEAST},}}+={{0,2}}"
 NEAR = 48
 TREES, TREE_DEPTH, SEED = 15, 7, 11
-LABELLED_ROWS = 9000
+LABELLED_ROWS = 5000
 SHARE = 0.5
 BLOCK = 256
 
@@ -57,15 +59,20 @@ def _flag(condition: Column) -> Column:
     return F.when(condition, F.lit(1.0)).otherwise(F.lit(0.0))
 
 
+def _any_of(words: list[str]) -> str:
+    """A pattern of any of these words, the longest first, chosen by the first letter."""
+    return "|".join(f"{a}(?:{'|'.join(sorted((w[1:] for w in words if w[0] == a), key=len, reverse=True))})" for a in sorted({w[0] for w in words}))
+
+
 def features(before: Column, c: Column, after: Column) -> Column:
     """The features of one candidate, as an array of doubles in the order of FEATURES."""
     n = F.char_length(c)
-    near = F.lower(before)
+    near, small = F.lower(before), F.lower(c)
     return F.array(
         n.cast("double"),
         _share(F.regexp_count(c, F.lit(r"(?<=[0-9])(?=[^0-9])|(?<=[^0-9])(?=[0-9])|(?<=[a-z])(?=[A-Z])|(?<=[A-Z])(?=[a-z])")), n - 1),
-        _share(F.regexp_count(c, F.lit(f"(?i)(?={'|'.join(PAIRS)})")), n - 1),
-        _share(n - F.char_length(F.regexp_replace(c, f"(?i){'|'.join(sorted((w for w in DICTIONARY if len(w) > 3), key=len, reverse=True))}", "")), n),
+        _share(F.regexp_count(small, F.lit(f"(?={'|'.join(PAIRS)})")), n - 1),
+        _share(n - F.char_length(F.regexp_replace(small, _any_of([w for w in DICTIONARY if len(w) > 3]), "")), n),
         _share(F.regexp_count(c, F.lit("[0-9]")), n),
         _share(F.regexp_count(c, F.lit("[A-Z]")), n),
         _share(F.size(F.filter(F.array(*[F.lit(x) for x in PRINTABLE]), lambda x: F.contains(c, x))), n),
@@ -95,15 +102,15 @@ def labelled_findings(spark: SparkSession, rows: int = LABELLED_ROWS, seed: str
     UUIDs, identifiers, words and runs of syllables in prose, words after a sign word
     or a colon, placeholders, paths, addresses, times, very long runs, embedded data.
     """
-    h = F.sha2(F.concat(F.lit(f"{seed}-"), F.col("id").cast("string")), 512)
-    bits = F.base64(F.unhex(h))
-    base62 = F.regexp_replace(bits, "[+/=]", "")
+    made = spark.range(rows).select("id", F.sha2(F.concat(F.lit(f"{seed}-"), F.col("id").cast("string")), 512).alias("h"))
+    made = made.select("*", F.base64(F.unhex("h")).alias("bits"), F.regexp_replace("h", "[^0-9]", "").alias("digits"))
+    made = made.select("*", F.regexp_replace("bits", "[+/=]", "").alias("base62"))
+    h, bits, digits, base62 = (F.col(c) for c in ("h", "bits", "digits", "base62"))
     draw = lambda k, n: F.pmod(F.xxhash64(F.lit(seed), "id", F.lit(k)), F.lit(n)).cast("int")
     pick = lambda k, *x: F.element_at(F.array(*[F.lit(v) for v in x]), draw(k, len(x)) + 1)
     word = lambda k: pick(k, *DICTIONARY)
     syllables = lambda k, n: F.concat(*[pick(k + i, *PAIRS) for i in range(n)])
     size = 20 + draw(7, 29)
-    digits = F.regexp_replace(h, "[^0-9]", "")
     number = F.lpad(digits.substr(1, 19), 19, "7")
     letters = F.translate(base62, "0123456789", "qXzKvJwPyB")
     base32 = F.upper(F.regexp_replace(F.translate(base62, "0189", "ABCD"), "[^A-Za-z2-7]", ""))
@@ -154,13 +161,13 @@ def labelled_findings(spark: SparkSession, rows: int = LABELLED_ROWS, seed: str
         (colon, F.concat(digits.substr(1, 2), F.lit(":"), digits.substr(3, 2), F.lit(":"), digits.substr(5, 2), F.lit("."), digits.substr(7, 3)), 0),
         (colon, number.substr(F.lit(1), 8 + draw(61, 10)), 0),
         (colon, F.concat_ws("-", word(24), word(25), word(26)), 0),
-        (prose, F.repeat(pick(63, "x", "=", "-", "ab", "ha", "0", "_"), 20 * F.pow(F.lit(4), draw(64, 6)).cast("int")), 0),
-        (prose, F.repeat(syllables(50, 9), F.pow(F.lit(4), draw(64, 6)).cast("int") + 1), 0),
-        (F.concat(prose, F.lit("data:image/png;base64,")), F.repeat(bits, F.pow(F.lit(4), draw(64, 5)).cast("int") + 1), 0),
+        (prose, F.repeat(pick(63, "x", "=", "-", "ab", "ha", "0", "_"), 20 * F.pow(F.lit(4), draw(64, 4)).cast("int")), 0),
+        (prose, F.repeat(syllables(50, 9), F.pow(F.lit(4), draw(64, 4)).cast("int") + 1), 0),
+        (F.concat(prose, F.lit("data:image/png;base64,")), F.repeat(bits, F.pow(F.lit(4), draw(64, 3)).cast("int") + 1), 0),
     ]
     kind = F.pmod(F.col("id"), F.lit(len(kinds)))
     pickk = lambda i: F.coalesce(*[F.when(kind == k, kinds[k][i] if i < 2 else F.lit(kinds[k][i])) for k in range(len(kinds))])
-    return spark.range(rows).select(pickk(0).alias("before"), pickk(1).alias("candidate"), pick(62, " ", '"', "\n", ".", "").alias("after"), pickk(2).alias("label"))
+    return made.select(pickk(0).alias("before"), pickk(1).alias("candidate"), pick(62, " ", '"', "\n", ".", "").alias("after"), pickk(2).alias("label"))
 
 
 def _compiled(lines: list[str], f: Column, at: int = 0) -> tuple[Column, int]:
@@ -193,8 +200,11 @@ def train(findings: DataFrame) -> Forest:
     from pyspark.ml.functions import array_to_vector
 
     rows = findings.dropna(subset=["before", "candidate", "after", "label"])
-    rows = rows.select(array_to_vector(features(F.col("before"), F.col("candidate"), F.col("after"))).alias("features"), F.col("label").cast("double").alias("label")).coalesce(1)
-    model = RandomForestClassifier(numTrees=TREES, maxDepth=TREE_DEPTH, seed=SEED, featureSubsetStrategy="sqrt").fit(rows)
+    rows = rows.select(features(F.col("before"), F.col("candidate"), F.col("after")).alias("f"), F.col("label").cast("double").alias("label"))
+    # features are made once, and in one order: the same findings give the same forest
+    made = written(rows, "findings")
+    model = RandomForestClassifier(numTrees=TREES, maxDepth=TREE_DEPTH, seed=SEED, featureSubsetStrategy="sqrt").fit(made.repartition(1).sortWithinPartitions("label", "f").select(array_to_vector("f").alias("features"), "label"))
+    forget(made)
     return Forest([t.toDebugString.split("\n")[1:] for t in model.trees])
 
 
