@@ -38,7 +38,8 @@ def by_agreement(with_: str, left: str, right: str, names: list[str], min_arity:
     cols = ", ".join(names)
     listed = lambda: " || ".join(f"(case when (m >> {k}) & 1 = 1 then (case when (m & {(1 << k) - 1}) = 0 then '' else ',' end) || '{c}' else '' end)" for k, c in enumerate(names))
     return f"""with {with_}, l_ as materialized (select row_number() over () as i, * from (select distinct {cols} from {left})), r_ as materialized (select distinct {cols} from {right}),
-a as materialized (select distinct l_.i, {mask} as s from l_, r_),
+every as materialized (select distinct l_.i, {mask} as s from l_, r_),
+a as materialized (select i, s from every e where not exists (select 1 from every f where f.i = e.i and f.s <> e.s and (f.s & e.s) = e.s)),
 c as (select unnest(range(1, {1 << n})) as m),
 ok as materialized (select m from (select c.m, count(distinct a.i) as k from c join a on (a.s & c.m) = c.m group by c.m) where k = (select count(*) from l_))
 select bit_count(m)::int as arity, 'R[' || {listed()} || '] ⊆ S[' || {listed()} || ']' as text from ok where bit_count(m) >= {min_arity} and not exists (select 1 from ok w where w.m <> ok.m and (w.m & ok.m) = ok.m)"""
@@ -50,6 +51,19 @@ def closed(names: list[str], sets: list[list[int]]) -> str:
     return f"select arity::int as arity, text from (values {rows}) t(arity, text)"
 
 
+def largest(with_: str, left: str, right: str, pairs: list[tuple[str, str]]) -> str:
+    """``maxima`` where it is known that all sets of n - 1 columns hold: only these and the set of all are tested."""
+    n = len(pairs)
+    full = (1 << n) - 1
+    return maxima(with_, left, right, pairs, candidates=[full, *(full ^ (1 << k) for k in range(n))])
+
+
+def stats(results: dict[str, tuple[int, str]]) -> str:
+    """(workload, n_unary, n_maximal, n_max, n_max_count, n_min, n_min_count) from the SQL of results and their numbers of unary inclusions."""
+    parts = [f"select '{name}' as workload, {n}::int as n_unary, count(*)::int as n_maximal, max(arity)::int as n_max, (count(*) filter (arity = top))::int as n_max_count, min(arity)::int as n_min, (count(*) filter (arity = low))::int as n_min_count from (select arity, max(arity) over () as top, min(arity) over () as low from ({sql}))" for name, (n, sql) in results.items()]
+    return " union all ".join(parts)
+
+
 def candidates_within(n: int, known: list[list[int]]) -> list[int]:
     """All pairs and single ones of n, and all subsets of the given sets: enough where every other larger set holds an invalid pair."""
     out = {mask_of([k]) for k in range(n)} | {mask_of(c) for c in combinations(range(n), 2)}
@@ -63,7 +77,7 @@ RUNNING = "left_ as (select * from (values (1,'a','b','c','d','e'),(2,'f','g','i
 RUNNING_PAIRS = [(f"a{k}", f"b{k}") for k in range(1, 6)]
 RUNNING_LONG = " union all ".join(f"select {k - 1} as u, l.id::bigint as i, r.id::bigint as j from left_ l join right_ r on l.a{k} = r.b{k}" for k in range(1, 6))
 PLACED = "sup as (select s_suppkey, s_nationkey, n_name, n_regionkey, r_name from supplier join nation on s_nationkey = n_nationkey join region on n_regionkey = r_regionkey), cus as (select c_custkey, c_nationkey, n_name, n_regionkey, r_name, c_mktsegment from customer join nation on c_nationkey = n_nationkey join region on n_regionkey = r_regionkey)"
-DENSE = "dense as (select l_orderkey, l_quantity::bigint % 4 as a1, l_linenumber % 4 as a2, l_partkey % 4 as a3, l_suppkey % 5 as a4, round(l_discount * 100)::bigint % 3 as a5, round(l_tax * 100)::bigint % 3 as a6, l_returnflag as a7, l_linestatus as a8, month(l_shipdate) % 4 as a9, day(l_shipdate) % 5 as a10 from lineitem join orders on l_orderkey = o_orderkey)"
+DENSE = "dense as (select l_shipdate, l_quantity::bigint % 4 as a1, l_linenumber % 4 as a2, l_partkey % 4 as a3, l_suppkey % 5 as a4, round(l_discount * 100)::bigint % 3 as a5, round(l_tax * 100)::bigint % 3 as a6, l_returnflag as a7, l_linestatus as a8, month(l_shipdate) % 4 as a9, day(l_shipdate) % 5 as a10, round(l_extendedprice * 100)::bigint % 5 as a11, o_orderstatus as a12, o_orderpriority as a13, o_custkey % 4 as a14, year(o_orderdate) as a15 from lineitem join orders on l_orderkey = o_orderkey)"
 
 
 def unary_all(tables: dict[str, list[tuple[str, str]]]) -> str:

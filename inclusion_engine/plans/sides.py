@@ -11,7 +11,7 @@ from ..functions.masks import UnaryInclusion, bits
 from ..sources.tables import canonical, forget, token, written
 
 #: Above so many members, they are tested by one exploded join instead of a join each.
-FEW = 6
+FEW = 12
 
 
 def equal(a: Column, b: Column, nulls: str) -> Column:

@@ -19,6 +19,7 @@ from .operators.unary import discover_unary, discover_unary_database
 from .operators.validate import violations
 from .plans import applications as app
 from .plans import database as db
+from .plans.baselines.accesses import SearchBudgetExceeded
 from .plans.baselines.hyperclique import hyperclique
 from .plans.baselines.levelwise import levelwise
 from .plans.baselines.traversal import minimal_traversal
@@ -180,21 +181,115 @@ query("self_labels", o.maxima("", "labels", "labels", TT))(mined(w.labels_self))
 
 # synthetic: many small ones, a single large one, near misses
 D10 = [f"a{k}" for k in range(1, 11)]
-dense_small = o.by_agreement(o.DENSE, "(select * from dense where l_orderkey % 97 = 3)", "(select * from dense where l_orderkey % 211 = 5)", D10)
+LEFT_WEEKS = f"(select * from dense where l_shipdate >= {w.LEFT_WEEKS} and l_shipdate < {w.LEFT_WEEKS} + interval {w.LEFT_DAYS} day)"
+RIGHT_WEEKS = {n: f"(select * from dense where l_shipdate >= {w.RIGHT_WEEKS} and l_shipdate < {w.RIGHT_WEEKS} + interval {n} day)" for n in (w.FEW_DAYS, w.MORE_DAYS)}
+dense_small = o.by_agreement(o.DENSE, LEFT_WEEKS, RIGHT_WEEKS[w.FEW_DAYS], D10)
 query("dense_small", dense_small)(mined(w.dense))
-query("dense_denser", o.by_agreement(o.DENSE, "(select * from dense where l_orderkey % 97 = 3)", "(select * from dense where l_orderkey % 97 = 5)", D10))(mined(functools.partial(w.dense, divisor=97)))
-query("dense_fifteen")(mined(functools.partial(w.dense, divisor=97, columns=15)))
+query("dense_denser", o.by_agreement(o.DENSE, LEFT_WEEKS, RIGHT_WEEKS[w.MORE_DAYS], D10))(mined(functools.partial(w.dense, days=w.MORE_DAYS)))
+query("dense_fifteen", o.by_agreement(o.DENSE, LEFT_WEEKS, RIGHT_WEEKS[w.MORE_DAYS], [f"a{k}" for k in range(1, 16)]))(mined(functools.partial(w.dense, days=w.MORE_DAYS, columns=15)))
+LINES = f"lines as (select {', '.join(w.TEN)} from lineitem join orders on l_orderkey = o_orderkey)"
+
+
+def near_miss_sql(n: int, test: Callable[..., str] = o.largest) -> str:
+    names = w.TEN[:n]
+    copies = " union all ".join(f"select {', '.join('null as ' + c if j == k else c for j, c in enumerate(names))} from lines" for k in range(n))
+    return test(f"{LINES}, gaps as ({copies})", "lines", "gaps", [(c, c) for c in names])
+
+
 for _n in (9, 10):
-    query(f"single{_n}", o.closed(w.TEN[:_n], [list(range(_n))]))(mined(functools.partial(w.single, n=_n)))
-    query(f"nearmiss{_n}", o.closed(w.TEN[:_n], [[j for j in range(_n) if j != k] for k in range(_n)]))(mined(functools.partial(w.near_miss, n=_n)))
+    query(f"single{_n}", o.largest(LINES, f"(select * from lines where l_shipdate < {w.SINGLE_BEFORE})", "lines", [(c, c) for c in w.TEN[:_n]]))(mined(functools.partial(w.single, n=_n)))
+    query(f"nearmiss{_n}", near_miss_sql(_n))(mined(functools.partial(w.near_miss, n=_n)))
 
 # baselines on the same workloads
 for _n, _m in (("levelwise", levelwise), ("hyperclique", hyperclique), ("traversal", minimal_traversal)):
     query(f"{_n}_supplier_customer", SUPPLIER_CUSTOMER)(by_baseline(w.supplier_customer, _m))
     query(f"{_n}_labels_documents", o.maxima(LABELLED, "lab", "documents", LD))(by_baseline(w.labels_documents, _m))
-    query(f"{_n}_nearmiss5", o.closed(w.TEN[:5], [[j for j in range(5) if j != k] for k in range(5)]))(by_baseline(functools.partial(w.near_miss, n=5), _m))
+    query(f"{_n}_nearmiss5", near_miss_sql(5, o.maxima))(by_baseline(functools.partial(w.near_miss, n=5), _m))
 query("levelwise_dense", dense_small)(by_baseline(w.dense, levelwise))
-query("hyperclique_single6", o.closed(w.TEN[:6], [list(range(6))]))(by_baseline(functools.partial(w.single, n=6), hyperclique))
+query("hyperclique_single6", o.largest(LINES, f"(select * from lines where l_shipdate < {w.SINGLE_BEFORE})", "lines", [(c, c) for c in w.TEN[:6]]))(by_baseline(functools.partial(w.single, n=6), hyperclique))
+query("hyperclique_seeded_labels", o.maxima(LABELLED, "lab", "documents", LD))(by_baseline(w.labels_documents, functools.partial(hyperclique, branching="seeded", seed=7)))
+query("repository_supplier_customer", SUPPLIER_CUSTOMER)(mined(w.supplier_customer, "repository"))
+
+RESULTS = {
+    "supplier_customer": (w.supplier_customer, len(SC), SUPPLIER_CUSTOMER),
+    "customer_supplier": (w.customer_supplier, len(CS), o.maxima(o.PLACED, "cus", "sup", CS)),
+    "labels_documents": (w.labels_documents, len(LD), o.maxima(LABELLED, "lab", "documents", LD)),
+    "labels_self": (w.labels_self, len(TT), o.maxima("", "labels", "labels", TT)),
+    "dense_small": (w.dense, len(D10), dense_small),
+}
+STATS = "workload string, n_unary int, n_maximal int, n_max int, n_max_count int, n_min int, n_min_count int"
+
+
+@query("results_table", o.stats({name: x[1:] for name, x in RESULTS.items()}))
+def _(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For each workload: how many unary and maximal inclusions, the longest and the shortest ones."""
+    rows = []
+    for name, (make, _, _) in RESULTS.items():
+        x = make(spark, sf_dir)
+        rows.append((name, *max_inclusions(x.left, x.right, x.unary, "refine", same=x.same).stats().values()))
+    return spark.createDataFrame(rows, STATS)
+
+
+METHODS = "workload string, method string, n_maximal int, longest int, accesses long, list_reads long, rounds int, rows_folded long, coordinates long, volume_share double, seconds double, speedup double, outcome string"
+
+
+@query("methods_table")
+def _(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Both methods side by side: sizes, accesses, volumes, seconds, how many times faster than the hyperclique search, and how it ended (budget: it passed its steps)."""
+    rows = []
+    for name, (make, _, _) in RESULTS.items():
+        x = make(spark, sf_dir)
+        u = x.unary or discover_unary(x.left, x.right, same=x.same)
+        took = {}
+        for method in ("hyperclique", "refine", "repository"):
+            if method == "repository" and name == "labels_self":
+                continue  # two columns of two values each: as many coordinates as pairs of rows
+            ledger, found = Ledger(method=method), None
+            try:
+                found = hyperclique(x.left, x.right, u, budget=20_000, ledger=ledger) if method == "hyperclique" else max_inclusions(x.left, x.right, u, method, same=x.same, ledger=ledger)
+            except SearchBudgetExceeded:
+                pass
+            took[method] = ledger.seconds
+            sizes = [masks.arity(m) for m in found.masks] if found else []
+            pairs = float(x.left.count()) * x.right.count() * max(len(u), 1)
+            rows.append((name, method, len(sizes) if found else None, max(sizes, default=None), ledger.accesses_measured, ledger.list_reads, ledger.rounds, ledger.rows_folded, ledger.coordinates, ledger.coordinates / pairs if pairs else None, ledger.seconds, took["hyperclique"] / max(ledger.seconds, 1e-9), ledger.outcome))
+    return spark.createDataFrame(rows, METHODS)
+
+
+BRANCHES = "workload string, branching string, k int, nodes int, edges int, density double, cliques int, rejected int, depth int, steps int"
+
+
+@query("branching_statistics")
+def _(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the clique search does at each arity, for both ways of choosing a missing edge."""
+    rows = []
+    for name in ("supplier_customer", "labels_documents", "dense_small"):
+        x = RESULTS[name][0](spark, sf_dir)
+        u = x.unary or discover_unary(x.left, x.right, same=x.same)
+        for branching in ("lowest", "seeded"):
+            ledger = Ledger()
+            try:
+                hyperclique(x.left, x.right, u, budget=20_000, branching=branching, ledger=ledger)
+            except SearchBudgetExceeded:
+                pass
+            rows += [(name, branching, *(d[c] for c in ("k", "nodes", "edges", "density", "cliques", "rejected", "depth", "steps"))) for d in ledger.details]
+    return spark.createDataFrame(rows, BRANCHES)
+
+
+@query("row_scaling")
+def _(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A quarter, a half and all of the days of the right side: rows, coordinates (quadratic) and what refinement folds of them."""
+    x, rows = w.dense(spark, sf_dir, days=w.MORE_DAYS), []
+    wide = w.dense_view(spark, sf_dir)
+    for part in (4, 2, 1):
+        begin = w.RIGHT_WEEKS
+        left, right = (wide.where(f"l_shipdate >= {b} and l_shipdate < {b} + interval {max(n // part, 1)} day").select(*x.left.columns).distinct() for b, n in ((w.LEFT_WEEKS, w.LEFT_DAYS), (begin, w.MORE_DAYS)))
+        for strategy in ("distinct", "refine"):
+            ledger = Ledger()
+            found = max_inclusions(left, right, x.unary, strategy, ledger=ledger)
+            rows.append((1 / part, strategy, left.count(), right.count(), len(found.masks), ledger.coordinates, ledger.rows_folded, ledger.seconds))
+    return spark.createDataFrame(rows, "share double, strategy string, left_rows long, right_rows long, n_maximal int, coordinates long, rows_folded long, seconds double")
+
 
 COUNTS = "method string, shape string, n int, accesses long"
 
@@ -205,13 +300,13 @@ def _(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([(m, s, n, f(n)) for m, s, f in kinds for n in range(3, 11)], COUNTS)
 
 
-@query("access_counts_measured", "select method, shape, n::int as n, accesses::bigint as accesses from (select 'hyperclique' as method, 'single' as shape, n, n * (n - 1) // 2 + 1 as accesses from range(3, 6) t(n) union all select m, 'near miss', n, (1 << n) - n - 1 from range(3, 6) t(n), (values ('hyperclique'), ('levelwise')) s(m))")
+@query("access_counts_measured", "select method, shape, n::int as n, accesses::bigint as accesses from (select 'hyperclique' as method, 'single' as shape, n, n * (n - 1) // 2 + 1 as accesses from range(3, 11) t(n) union all select m, 'near miss', n, (1 << n) - n - 1 from range(3, 11) t(n), (values ('hyperclique'), ('levelwise')) s(m))")
 def _(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Accesses really made, beside the formulas of access_counts."""
+    """Accesses really made on minimal tables, beside the formulas of access_counts."""
     rows = []
-    for n in range(3, 6):
-        for method, shape, make, search in (("hyperclique", "single", w.single, hyperclique), ("hyperclique", "near miss", w.near_miss, hyperclique), ("levelwise", "near miss", w.near_miss, levelwise)):
-            x, ledger = make(spark, sf_dir, n), Ledger()
+    for n in range(3, 11):
+        for method, shape, make, search in (("hyperclique", "single", w.minimal_single, hyperclique), ("hyperclique", "near miss", w.minimal_near_miss, hyperclique), ("levelwise", "near miss", w.minimal_near_miss, levelwise)):
+            x, ledger = make(spark, n), Ledger()
             search(x.left, x.right, x.unary, ledger=ledger)
             rows.append((method, shape, n, ledger.accesses_measured))
     return spark.createDataFrame(rows, COUNTS)
@@ -222,26 +317,47 @@ ACCESSES = "workload string, method string, accesses long, n_maximal int"
 
 @query("accesses_table", "select * from (values ('single9', 'coordinates', 18::bigint, 1::int), ('single9', 'hyperclique', 37, 1), ('single10', 'coordinates', 20, 1), ('single10', 'hyperclique', 46, 1), ('nearmiss9', 'coordinates', 18, 9), ('nearmiss9', 'hyperclique', 502, 9), ('nearmiss10', 'coordinates', 20, 10), ('nearmiss10', 'hyperclique', 1013, 10)) t(workload, method, accesses, n_maximal)")
 def _(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Accesses of both methods on the synthetic workloads: two reads a unary inclusion, and validations really made."""
+    """Value lists that the coordinate method really reads, and validations the hyperclique search really makes, on minimal tables of the synthetic shapes."""
     rows = []
-    for name, make in (("single", w.single), ("nearmiss", w.near_miss)):
+    for name, make in (("single", w.minimal_single), ("nearmiss", w.minimal_near_miss)):
         for n in (9, 10):
-            x, ledger, counted = make(spark, sf_dir, n), Ledger(), Ledger()
-            r = max_inclusions(x.left, x.right, x.unary, "refine", ledger=ledger)
+            x, ledger, counted = make(spark, n), Ledger(), Ledger()
+            r = max_inclusions(x.left, x.right, x.unary, "repository", ledger=ledger)
             h = hyperclique(x.left, x.right, x.unary, ledger=counted)
-            rows += [(f"{name}{n}", "coordinates", ledger.accesses_paper, len(r.masks)), (f"{name}{n}", "hyperclique", counted.accesses_measured, len(h.masks))]
+            rows += [(f"{name}{n}", "coordinates", ledger.list_reads, len(r.masks)), (f"{name}{n}", "hyperclique", counted.accesses_measured, len(h.masks))]
     return spark.createDataFrame(rows, ACCESSES)
 
 
-@query("ablation_dense")
-def _(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The same result under each option of refinement, with what it cost."""
-    x, rows = w.dense(spark, sf_dir), []
-    for name, options in (("default", {}), ("no pruning", {"prune": False}), ("no early exit", {"early_exit": False}), ("all rows", {"distinct": False}), ("batch 64", {"batch": 64})):
-        ledger = Ledger()
-        r = max_inclusions(x.left, x.right, x.unary, "refine", ledger=ledger, **options)
-        rows.append((name, len(r.masks), ledger.rounds, ledger.rows_folded, ledger.accesses_measured, ledger.max_antichain))
-    return spark.createDataFrame(rows, "options string, n_maximal int, rounds int, rows_folded long, accesses long, max_antichain int")
+ABLATIONS = (("default", {}), ("no pruning", {"prune": False}), ("no early exit", {"early_exit": False}), ("all rows", {"distinct": False}), ("batch 64", {"batch": 64}))
+
+
+def ablation(make: Callable[..., w.Workload], sql: str, name: str) -> None:
+    count = f"(select count(*)::int from ({sql}))"
+    same = "select options, " + count + " as n_maximal, options = 'no pruning' as keeps_all_columns from (values " + ", ".join(f"('{x}')" for x, _ in ABLATIONS) + ") t(options)"
+
+    def runs(spark: SparkSession, sf_dir: str) -> list[tuple]:
+        x, rows = make(spark, sf_dir), []
+        u = x.unary or discover_unary(x.left, x.right, same=x.same)
+        for options, chosen in ABLATIONS:
+            ledger = Ledger()
+            r = max_inclusions(x.left, x.right, u, "refine", ledger=ledger, **chosen)
+            most, least = (f((d["columns"] for d in ledger.details), default=0) for f in (max, min))
+            rows.append((options, len(r.masks), ledger.rounds, ledger.rows_folded, ledger.accesses_measured, ledger.max_antichain, most, least))
+        return rows
+
+    @query(f"ablation_{name}", same.replace(", options = 'no pruning' as keeps_all_columns", ""))
+    def _(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """The same result under each option of refinement."""
+        return spark.createDataFrame([r[:2] for r in runs(spark, sf_dir)], "options string, n_maximal int")
+
+    @query(f"ablation_{name}_costs")
+    def _(spark: SparkSession, sf_dir: str) -> DataFrame:
+        """What each option costs: rounds, rows, accesses, and the columns of both sides at first and at last."""
+        return spark.createDataFrame(runs(spark, sf_dir), "options string, n_maximal int, rounds int, rows_folded long, accesses long, max_antichain int, most_columns int, least_columns int")
+
+
+ablation(w.dense, dense_small, "dense")
+ablation(w.denorm_orders, o.maxima(WIDE, "wide", "orders", DN, candidates=o.candidates_within(len(DN), [DN_SIX])), "denorm")
 
 
 # variants
@@ -268,7 +384,7 @@ def _(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shown(spark, max_inclusions(x.left, x.right, None, "refine", repeats="forbid"))
 
 
-query("nested_embeddings", o.closed(["vec_id", "embedding", "label"], [[0, 1, 2]]))(mined(w.nested_embeddings))
+query("nested_embeddings", o.maxima("", "(select * from embeddings where label < 5)", "embeddings", [(c, c) for c in ("vec_id", "embedding", "label")]))(mined(w.nested_embeddings))
 
 
 @query("expand_supplier_customer", SUPPLIER_CUSTOMER.rsplit(" and not exists", 1)[0])
@@ -338,8 +454,14 @@ def _database(spark: SparkSession, sf_dir: str) -> dict:
 
 @query("database_stats")
 def _(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Statistics of all pairs of all tables that have an inclusion of several columns."""
-    return db.stats_frame(spark, db.discover_database({t: load_table(spark, sf_dir, t) for t in TABLES}, min_unary=2, min_best_arity=2))
+    """Statistics of all pairs of all tables whose best inclusion has several columns."""
+    return db.stats_frame(spark, {k: r for k, r in _database(spark, sf_dir).items() if r.stats()["n_max"] >= 2})
+
+
+@query("database_best_stats")
+def _(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The selection of the whole-database experiment: pairs whose best inclusion has more than two columns."""
+    return db.stats_frame(spark, {k: r for k, r in _database(spark, sf_dir).items() if r.stats()["n_max"] > 2})
 
 
 @query("database_small_stats")
@@ -357,7 +479,10 @@ def _(spark: SparkSession, sf_dir: str) -> DataFrame:
     return db.top_inclusions(db.inclusions_frame(spark, _database(spark, sf_dir)), 2).select("left", "right", "place", "arity", "text")
 
 
-@query("document_lines_valid", "select 2::int as arity, 'R[lang,line] ⊆ S[lang2,line2]' as text")
+TEXT_LINES = "doc_lines as (select lang, unnest(string_split(text, chr(10))) as line from documents), all_lines as (select distinct lang as lang2, line as line2 from doc_lines)"
+
+
+@query("document_lines_valid", o.maxima(TEXT_LINES, "doc_lines", "all_lines", [("lang", "lang2"), ("line", "line2")]))
 def _(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mined(w.document_lines)(spark, sf_dir)
 

@@ -78,37 +78,58 @@ def labels_self(spark: SparkSession, sf_dir: str) -> Workload:
 def dense_view(spark: SparkSession, sf_dir: str) -> DataFrame:
     cents = lambda c: F.round(F.col(c) * 100).cast("long")
     return _wide(spark, sf_dir).select(
-        "l_orderkey", (F.col("l_quantity").cast("long") % 4).alias("a1"), (F.col("l_linenumber").cast("long") % 4).alias("a2"), (F.col("l_partkey") % 4).alias("a3"),
+        "l_shipdate", (F.col("l_quantity").cast("long") % 4).alias("a1"), (F.col("l_linenumber").cast("long") % 4).alias("a2"), (F.col("l_partkey") % 4).alias("a3"),
         (F.col("l_suppkey") % 5).alias("a4"), (cents("l_discount") % 3).alias("a5"), (cents("l_tax") % 3).alias("a6"), F.col("l_returnflag").alias("a7"), F.col("l_linestatus").alias("a8"),
         (F.month("l_shipdate").cast("long") % 4).alias("a9"), (F.dayofmonth("l_shipdate").cast("long") % 5).alias("a10"), (cents("l_extendedprice") % 5).alias("a11"), F.col("o_orderstatus").alias("a12"),
         F.col("o_orderpriority").alias("a13"), (F.col("o_custkey") % 4).alias("a14"), F.year("o_orderdate").cast("long").alias("a15"),
     )
 
 
-def dense(spark: SparkSession, sf_dir: str, divisor: int = 211, columns: int = 10) -> Workload:
-    """Many small maximal inclusions: two samples of a table of few values for each column."""
+#: What is shipped in some weeks of a year, held against some of the next one.
+LEFT_WEEKS, RIGHT_WEEKS = "date '1996-01-01'", "date '1997-01-01'"
+LEFT_DAYS, FEW_DAYS, MORE_DAYS = 26, 12, 26
+
+
+def dense(spark: SparkSession, sf_dir: str, days: int = FEW_DAYS, columns: int = 10) -> Workload:
+    """Many small maximal inclusions: columns of few values each, of the lines shipped in one period and in another."""
     names = [f"a{k}" for k in range(1, columns + 1)]
     rows = dense_view(spark, sf_dir)
-    left, right = rows.where("l_orderkey % 97 = 3").select(*names).distinct(), rows.where(f"l_orderkey % {divisor} = 5").select(*names).distinct()
+    left, right = (rows.where(f"l_shipdate >= {begin} and l_shipdate < {begin} + interval {n} day").select(*names).distinct() for begin, n in ((LEFT_WEEKS, LEFT_DAYS), (RIGHT_WEEKS, days)))
     return Workload(left, right, unary((c, c) for c in names))
 
 
+SINGLE_BEFORE = "date '1998-06-01'"
+
+
 def single(spark: SparkSession, sf_dir: str, n: int = 9) -> Workload:
-    """One maximal inclusion of n columns: rows with an even order key in all rows."""
+    """One maximal inclusion of n columns: the lines shipped up to some day in all lines."""
     names = TEN[:n]
     rows = _wide(spark, sf_dir)
-    return Workload(rows.where("l_orderkey % 2 = 0").select(*names), rows.select(*names), unary((c, c) for c in names))
+    return Workload(rows.where(f"l_shipdate < {SINGLE_BEFORE}").select(*names), rows.select(*names), unary((c, c) for c in names))
 
 
 def near_miss(spark: SparkSession, sf_dir: str, n: int = 9) -> Workload:
     """All inclusions of n - 1 columns hold, that of all n does not: each column is missing from one copy of the rows."""
     names = TEN[:n]
-    left = _wide(spark, sf_dir).where("l_orderkey % 20 = 0").select(*names).distinct()
+    left = _wide(spark, sf_dir).select(*names).distinct()
     copies = F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias("_k")
     right = left.select("*", copies).select(*[F.when(F.col("_k") != k, F.col(c)).alias(c) for k, c in enumerate(names)])
     return Workload(left, right, unary((c, c) for c in names))
 
 
+def minimal_single(spark: SparkSession, n: int) -> Workload:
+    """One maximal inclusion of n columns on one row: enough to count accesses, which do not depend on rows."""
+    names = [f"a{k}" for k in range(n)]
+    row = spark.createDataFrame([("v",) * n], ", ".join(f"{c} string" for c in names))
+    return Workload(row, row, unary((c, c) for c in names))
+
+
+def minimal_near_miss(spark: SparkSession, n: int) -> Workload:
+    """A near miss of n columns on one left row and n right rows."""
+    w = minimal_single(spark, n)
+    return Workload(w.left, spark.createDataFrame([tuple(None if k == j else "v" for k in range(n)) for j in range(n)], w.left.schema), w.unary)
+
+
 def nested_embeddings(spark: SparkSession, sf_dir: str) -> Workload:
     rows = load_table(spark, sf_dir, "embeddings")
     names = ["vec_id", "embedding", "label"]
