@@ -16,10 +16,10 @@ def scalar_columns(df: DataFrame) -> list[str]:
     return [c for c, f in families(df).items() if not f.startswith(("array", "map", "struct", "variant"))]
 
 
-def column_sets(tables: Mapping[str, DataFrame], columns: Mapping[str, list[str]] | None = None) -> tuple[list[tuple[str, str, str]], list[tuple[frozenset[int], int]], dict[int, tuple[int, bool, bool]]]:
-    """One pass over all tables: the columns (table, column, family); how many values each set of columns has in common; and each column's (distinct values, has nulls, has rows).
+def column_pairs(tables: Mapping[str, DataFrame], columns: Mapping[str, list[str]] | None = None) -> tuple[list[tuple[str, str, str]], dict[tuple[int, int], int], dict[int, tuple[int, bool, bool]]]:
+    """One pass over all tables: the columns (table, column, family); how many values each two of them share; and each column's (distinct values, has nulls, has rows).
 
-    The number of different sets is bounded by the schema, not by the rows.
+    What comes to the driver is at most two rows for each pair of columns.
     """
     names: list[tuple[str, str, str]] = []
     rows = None
@@ -31,25 +31,22 @@ def column_sets(tables: Mapping[str, DataFrame], columns: Mapping[str, list[str]
         items = F.array(*[F.struct(F.lit(first + k).alias("c"), F.lit(kinds[c]).alias("f"), token(df, c).alias("v")) for k, c in enumerate(mine)])
         part = df.select(F.explode(items).alias("x")).select("x.c", "x.f", "x.v").distinct()
         rows = part if rows is None else rows.union(part)
-    sets = rows.groupBy("f", "v").agg(F.array_sort(F.collect_set("c")).alias("cs")).groupBy("cs", F.col("v").isNull().alias("null")).agg(F.count("*").alias("n")).collect()
-    values: dict[frozenset[int], int] = {}
+    # values that the same columns hold are one row with their number
+    sets = rows.groupBy("f", "v").agg(F.array_sort(F.collect_set("c")).alias("cs")).groupBy("cs", F.col("v").isNull().alias("null")).agg(F.count("*").alias("n"))
+    pairs = sets.select("cs", "null", "n", F.explode("cs").alias("a")).select("a", F.explode("cs").alias("b"), "null", "n").groupBy("a", "b", "null").agg(F.sum("n").alias("n"))
+    shared: dict[tuple[int, int], int] = {}
     stats = {k: (0, False, False) for k in range(len(names))}
-    for r in sets:
-        for c in r.cs:
-            n, null, _ = stats[c]
-            stats[c] = (n + (0 if r.null else r.n), null or r.null, True)
+    for r in pairs.collect():
+        if r.a == r.b:
+            n, null, _ = stats[r.a]
+            stats[r.a] = (n + (0 if r.null else r.n), null or r.null, True)
         if not r.null:
-            values[frozenset(r.cs)] = values.get(frozenset(r.cs), 0) + r.n
-    return names, list(values.items()), stats
+            shared[r.a, r.b] = r.n
+    return names, shared, stats
 
 
-def pair_inclusions(names: list[tuple[str, str, str]], values: list[tuple[frozenset[int], int]], stats: dict[int, tuple[int, bool, bool]], nulls: str = "strict") -> list[tuple[int, int]]:
+def pair_inclusions(names: list[tuple[str, str, str]], shared: Mapping[tuple[int, int], int], stats: Mapping[int, tuple[int, bool, bool]], nulls: str = "strict") -> list[tuple[int, int]]:
     """All (left column, right column) of one family, not the same column, that are included."""
-    shared: dict[tuple[int, int], int] = {}
-    for cs, n in values:
-        for a in cs:
-            for b in cs:
-                shared[a, b] = shared.get((a, b), 0) + n
     out = []
     for a, (_, _, fa) in enumerate(names):
         for b, (_, _, fb) in enumerate(names):
@@ -74,8 +71,8 @@ def discover_unary(left: DataFrame, right: DataFrame, method: str = "inverted",
     """The valid unary inclusions of a pair of tables; ``same``: one table with itself, without the identities."""
     if method == "inverted":
         tables = {"R": left} if same else {"R": left, "S": right}
-        names, values, stats = column_sets(tables)
-        found = [(names[a], names[b]) for a, b in pair_inclusions(names, values, stats, nulls)]
+        names, shared, stats = column_pairs(tables)
+        found = [(names[a], names[b]) for a, b in pair_inclusions(names, shared, stats, nulls)]
         pairs = sorted((a[1], b[1], a[2]) for a, b in found if a[0] == "R" and b[0] == ("R" if same else "S"))
     elif method == "antijoin":
         kinds, others = families(left), families(right)
@@ -87,9 +84,9 @@ def discover_unary(left: DataFrame, right: DataFrame, method: str = "inverted",
 
 def discover_unary_database(tables: Mapping[str, DataFrame], nulls: str = "strict") -> dict[tuple[str, str], list[UnaryInclusion]]:
     """The unary inclusions of every ordered pair of tables, from one pass over all columns."""
-    names, values, stats = column_sets(tables)
+    names, shared, stats = column_pairs(tables)
     by: dict[tuple[str, str], list[tuple[str, str, str]]] = {}
-    for a, b in pair_inclusions(names, values, stats, nulls):
+    for a, b in pair_inclusions(names, shared, stats, nulls):
         (ta, ca, f), (tb, cb, _) = names[a], names[b]
         by.setdefault((ta, tb), []).append((ca, cb, f))
     return {k: [UnaryInclusion(i, a, b, f) for i, (a, b, f) in enumerate(sorted(v))] for k, v in sorted(by.items())}
