@@ -6,15 +6,17 @@ positions.  The gaps between anchors are aligned in the same way, down to gaps
 without anchors, whose equal ends are matched.  A template's coverage is the share
 of its words that are matched.
 
-A text is read on only if it has enough of a template's own words (few other
-templates' or texts' words; without them the coverage cannot reach the threshold).
-Stretches begin where such words stand close enough, so several licenses, or one
-license several times, are found in one text.
+A text is read on for a template only if it has so many of the template's words
+that the coverage can reach the threshold.  A license is looked for in stretches of up
+to STRETCH times its length before and after each of its own words (words chosen so
+that no stretch without any of them can reach the threshold); what is strewn further
+than that is another text.  So several licenses, or one license several times, are
+found in one text.
 
 Rows: null or empty text has no finding.  A null doc_id is kept.  Repeated rows
 are scanned each.  Extra columns are ignored.  An empty table gives an empty
 result.  Of findings that overlap, the one with more matched words stays; ties go
-to the earlier one, then to the name that sorts first.
+to the larger coverage, then to the earlier one, then to the name that sorts first.
 """
 
 from __future__ import annotations
@@ -32,6 +34,7 @@ from pyspark.sql import functions as F
 from . import textblocks as tb
 
 COVERAGE = 0.8
+STRETCH = 3
 WORD = re.compile(r"[^\W_]+")
 
 # fixed values: public license texts and customary notices
@@ -41,6 +44,13 @@ TEMPLATES = {
     "BSD-2-Clause": 'Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution. THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS "AS IS" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED.',
     "Apache-2.0": 'Licensed under the Apache License, Version 2.0 (the "License"); you may not use this file except in compliance with the License. You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0 Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an "AS IS" BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. See the License for the specific language governing permissions and limitations under the License.',
     "GPL-3.0-or-later": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version. This program is distributed in the hope that it will be useful, but WITHOUT ANY WARRANTY; without even the implied warranty of MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE. See the GNU General Public License for more details. You should have received a copy of the GNU General Public License along with this program.",
+    "BSD-3-Clause": 'Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: 1. Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. 2. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution. 3. Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission. THIS SOFTWARE IS PROVIDED BY THE COPYRIGHT HOLDERS AND CONTRIBUTORS "AS IS" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED. IN NO EVENT SHALL THE COPYRIGHT HOLDER OR CONTRIBUTORS BE LIABLE FOR ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL, EXEMPLARY, OR CONSEQUENTIAL DAMAGES (INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE GOODS OR SERVICES; LOSS OF USE, DATA, OR PROFITS; OR BUSINESS INTERRUPTION) HOWEVER CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN CONTRACT, STRICT LIABILITY, OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE OF THIS SOFTWARE, EVEN IF ADVISED OF THE POSSIBILITY OF SUCH DAMAGE.',
+    "Unlicense": 'This is free and unencumbered software released into the public domain. Anyone is free to copy, modify, publish, use, compile, sell, or distribute this software, either in source code form or as a compiled binary, for any purpose, commercial or non-commercial, and by any means. In jurisdictions that recognize copyright laws, the author or authors of this software dedicate any and all copyright interest in the software to the public domain. We make this dedication for the benefit of the public at large and to the detriment of our heirs and successors. We intend this dedication to be an overt act of relinquishment in perpetuity of all present and future rights to this software under copyright law. THE SOFTWARE IS PROVIDED "AS IS", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE.',
+    "Zlib": "This software is provided 'as-is', without any express or implied warranty. In no event will the authors be held liable for any damages arising from the use of this software. Permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely, subject to the following restrictions: 1. The origin of this software must not be misrepresented; you must not claim that you wrote the original software. If you use this software in a product, an acknowledgment in the product documentation would be appreciated but is not required. 2. Altered source versions must be plainly marked as such, and must not be misrepresented as being the original software. 3. This notice may not be removed or altered from any source distribution.",
+    "BSL-1.0": 'Permission is hereby granted, free of charge, to any person or organization obtaining a copy of the software and accompanying documentation covered by this license (the "Software") to use, reproduce, display, distribute, execute, and transmit the Software, and to prepare derivative works of the Software, and to permit third-parties to whom the Software is furnished to do so, all subject to the following: The copyright notices in the Software and this entire statement, including the above license grant, this restriction and the following disclaimer, must be included in all copies of the Software, in whole or in part, and all derivative works of the Software, unless such copies or derivative works are solely in the form of machine-executable object code generated by a source language processor.',
+    "AGPL-3.0-or-later": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Affero General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version. This program is distributed in the hope that it will be useful, but WITHOUT ANY WARRANTY; without even the implied warranty of MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE. See the GNU Affero General Public License for more details. You should have received a copy of the GNU Affero General Public License along with this program.",
+    "LGPL-2.1-or-later": "This library is free software; you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation; either version 2.1 of the License, or (at your option) any later version. This library is distributed in the hope that it will be useful, but WITHOUT ANY WARRANTY; without even the implied warranty of MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE. See the GNU Lesser General Public License for more details. You should have received a copy of the GNU Lesser General Public License along with this library; if not, write to the Free Software Foundation, Inc., 51 Franklin Street, Fifth Floor, Boston, MA 02110-1301 USA",
+    "CC0-1.0 (notice)": "To the extent possible under law, the author has waived all copyright and related or neighboring rights to this work. This work is published from the public domain under CC0",
     "MPL-2.0": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at http://mozilla.org/MPL/2.0/.",
     "MIT (notice)": "Released under the MIT License",
     "Apache-2.0 (notice)": "Licensed under the Apache License, Version 2.0",
@@ -114,7 +124,13 @@ class Template:
             mass += count[w]
             if mass > (1 - coverage) * len(self.words):
                 break
+        self.count = count
         self.least = len(self.words) - len(self.words) * (1 - coverage)
+        self.distinct = set(self.words)
+
+    def possible(self, present: set[str]) -> bool:
+        """Whether a text of these words can cover enough: only words that it has can be matched."""
+        return bool(present & self.own) and sum(self.count[w] for w in self.distinct & present) >= self.least
 
     def find(self, words: list[str]) -> list[tuple[int, int, int]]:
         """(first word, last word, matched words) of each stretch that covers enough of the template."""
@@ -122,9 +138,9 @@ class Template:
         hits = [i for i, w in enumerate(words) if w in self.own]
         k = 0
         while k < len(hits):
-            low = max(begin, hits[k] - n)
-            high = min(len(words), hits[k] + n + n // 2 + 2)
-            pairs = align(words[low:high], self.words)
+            low = max(begin, hits[k] - STRETCH * n)
+            high = min(len(words), hits[k] + STRETCH * n + 2)
+            pairs = align(words[low:high], self.words) if self.possible(set(words[low:high])) else []
             # what stands far from the rest is chance
             if len(pairs) >= self.least:
                 first, last = low + pairs[0][0], low + pairs[-1][0]
@@ -150,12 +166,12 @@ class Scanner:
         present = set(words)
         found = []
         for t in self.templates:
-            if len(present & set(t.words)) >= 0.5 * len(set(t.words)) and present & t.own:
-                found += [(-m, a, b, t.name, m / len(t.words)) for a, b, m in t.find(words)]
+            if t.possible(present):
+                found += [(-m, -m / len(t.words), a, b, t.name) for a, b, m in t.find(words)]
         out: list[tuple] = []
-        for m, a, b, name, share in sorted(found):
+        for m, share, a, b, name in sorted(found):
             if all(b < x or a > y for x, y, *_ in out):
-                out.append((a, b, name, share, -m))
+                out.append((a, b, name, -share, -m))
         return [(name, start[a], end[b], share, m) for a, b, name, share, m in sorted(out)]
 
 
