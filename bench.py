@@ -9,7 +9,7 @@ import time
 from pyspark.sql import SparkSession
 
 #: No query is begun after so many seconds; those left out are listed.
-BUDGET_S = float(os.environ.get("BENCH_BUDGET_S", "480"))
+BUDGET_S = float(os.environ.get("BENCH_BUDGET_S", "600"))
 ONLY = os.environ.get("BENCH_ONLY", "").split()
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "8")
@@ -31,14 +31,14 @@ def main() -> None:
     from inclusion_engine.plans.baselines.hyperclique import hyperclique
 
     runs = {name: engine.QUERIES[name] for name in ("unary_all_tables", "max_lineitem_orders", "max_denorm_orders", "refine_supplier_customer", "max_customer_supplier", "max_labels_documents", "self_lineitem", "dense_small", "dense_denser", "single9", "single10", "nearmiss9", "nearmiss10", "stream_events")}
-    runs["hyperclique_single9"] = engine.by_baseline(lambda s, d: w.single(s, d, 9), hyperclique)
-    runs["hyperclique_nearmiss6"] = engine.by_baseline(lambda s, d: w.near_miss(s, d, 6), hyperclique)
     try:
         from inclusion_engine.llm import queries as llm
 
         runs |= llm.QUERIES
     except ImportError:
         pass
+    runs["hyperclique_single9"] = engine.by_baseline(lambda s, d: w.single(s, d, 9), hyperclique)
+    runs["hyperclique_nearmiss4"] = engine.by_baseline(lambda s, d: w.near_miss(s, d, 4), hyperclique)
     for t in ("lineitem", "orders"):
         spark.read.parquet(f"{SF_DIR}/{t}.parquet").count()
     took: dict[str, float] = {}
