@@ -64,6 +64,19 @@ def stats(results: dict[str, tuple[int, str]]) -> str:
     return " union all ".join(parts)
 
 
+def by_day(with_: str, left: str, right: str, time: str, columns: list[str]) -> str:
+    """(start, end, family): the maximal valid subsets of the left rows of each day, as masks."""
+    tests = []
+    for m in range(1, 1 << len(columns)):
+        same = " and ".join(f"r_.{columns[k]} = l_.{columns[k]}" for k in bits(m))
+        tests.append(f"select start, {m} as m from days where not exists (select 1 from l_ where l_.start = days.start and not exists (select 1 from r_ where {same}))")
+    cols = ", ".join(columns)
+    return f"""with {with_}, l_ as materialized (select distinct date_trunc('day', {time}) as start, {cols} from {left}), r_ as materialized (select distinct {cols} from {right}),
+days as (select distinct start from l_), v as materialized ({' union all '.join(tests)}),
+b as (select start, m from v where not exists (select 1 from v w where w.start = v.start and w.m <> v.m and (w.m & v.m) = v.m))
+select days.start::timestamp as start, (days.start + interval 1 day)::timestamp as "end", coalesce(string_agg(m::varchar, ',' order by m), '') as family from days left join b on b.start = days.start group by days.start"""
+
+
 def candidates_within(n: int, known: list[list[int]]) -> list[int]:
     """All pairs and single ones of n, and all subsets of the given sets: enough where every other larger set holds an invalid pair."""
     out = {mask_of([k]) for k in range(n)} | {mask_of(c) for c in combinations(range(n), 2)}

@@ -508,7 +508,7 @@ def _(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shown(spark, MiningResult(x.unary, miner.current(spark)))
 
 
-@query("stream_events_windowed")
+@query("stream_events_windowed", o.by_day(EVENT_SIDES, "el", "er", "ts", w.EVENTS))
 def _(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .streaming.miner import windowed
 
