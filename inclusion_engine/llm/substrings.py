@@ -383,7 +383,9 @@ def remove_repeated(docs: DataFrame, texts: bool = True) -> DataFrame:
     spark = docs.sparkSession
     parts = 4 * partitions(spark)
     groups = max(partitions(spark), -(-docs.count() // GROUP_DOCS))
-    rows = docs.select(F.pmod(F.xxhash64("doc_id"), F.lit(groups)).alias("grp"), F.col("doc_id").cast("long").alias("doc_id"), "text").repartition(partitions(spark), "grp")
+    # rows without an id are dealt by their text
+    dealt = F.when(F.col("doc_id").isNull(), F.xxhash64("text")).otherwise(F.xxhash64("doc_id"))
+    rows = docs.select(F.pmod(dealt, F.lit(groups)).alias("grp"), F.col("doc_id").cast("long").alias("doc_id"), "text").repartition(partitions(spark), "grp")
     lows = rows.groupBy("grp").applyInArrow(tb.tidy_group(_lows(parts)), "part int, grp long, lows binary, several binary")
     alive = lows.groupBy("part").applyInArrow(tb.tidy_group(_alive), "grp long, lows binary")
     entries = rows.groupBy("grp").cogroup(alive.groupBy("grp")).applyInArrow(tb.tidy_pair(_entries(parts)), ENTRIES)
