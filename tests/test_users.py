@@ -93,5 +93,6 @@ def test_windows_and_state(spark, tmp_path):
 def test_entry(spark):
     import __spark_entry__ as e
 
-    assert e.entry(spark).count() == 5 or e.entry(spark).count() > 0
+    got = e.entry(spark)
+    assert got.columns == ["arity", "text"] and got.count() == 6
     assert set(e.oracle_sql()) <= set(e.queries())
