@@ -3,7 +3,8 @@ duplicates stays, secrets are masked, sources are mixed to their target weights,
 and what is left is packed into training sequences.
 
 Each stage takes (spark, docs, sf_dir) and works on all rows its predecessor kept;
-all but the last return the columns of documents.
+all but the last return the columns of documents, and mixing each row's slot beside
+them, by which packing orders its sequences.
 
 Rows: a null or empty text is neither toxic nor a duplicate nor a secret, and packs
 as its end token; a null doc_id takes no part in duplicates; rows that share a doc_id
@@ -18,6 +19,9 @@ from pyspark.sql import DataFrame, SparkSession
 from inclusion_engine.llm import mixing, ngram_join, packing, secrets_scan, toxicity
 from inclusion_engine.llm.shared import forget, table, written
 
+#: The column of the slots of the schedule.
+SLOT = "mix_slot"
+
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the fitted grammar scores below its threshold."""
@@ -35,15 +39,15 @@ def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents, in the order of the fair schedule."""
-    return mixing.mixed(docs)
+    """All documents, in the order of the fair schedule, with their slots in it."""
+    return mixing.mixed(docs, slot=SLOT)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The pieces of all documents in sequences of 1024 tokens."""
+    """The pieces of all documents in sequences of 1024 tokens, which follow the schedule where there is one."""
     from inclusion_engine import _tokenizer_assets
 
-    return packing.packed(docs, _tokenizer_assets.path("byte_bpe_50k.json"))
+    return packing.packed(docs, _tokenizer_assets.path("byte_bpe_50k.json"), slot=SLOT if SLOT in docs.columns else None)
 
 
 STAGES = [

@@ -115,10 +115,11 @@ def scheduled(docs: DataFrame, weights: Mapping[str, float] | None = None, block
     return rows.select(*[F.col(f"`{c}`") for c in docs.columns if c not in RESULT], *[F.col(_OWN + c).alias(c) for c in RESULT])
 
 
-def mixed(docs: DataFrame, weights: Mapping[str, float] | None = None, block_chars: int | None = None, temper: float = TEMPER) -> DataFrame:
-    """The rows of ``docs`` in the order of the schedule, with all their columns."""
+def mixed(docs: DataFrame, weights: Mapping[str, float] | None = None, block_chars: int | None = None, temper: float = TEMPER, slot: str | None = None) -> DataFrame:
+    """The rows of ``docs`` in the order of the schedule, with all their columns; ``slot``: a column for the slot of each row, for stages that deal rows anew."""
     rows = _scheduled(docs, weights, block_chars, temper)
-    return rows.orderBy(_OWN + "slot", _OWN + "place", "doc_id").select(*[F.col(f"`{c}`") for c in docs.columns])
+    own = [F.col(_OWN + "slot").alias(slot)] if slot else []
+    return rows.orderBy(_OWN + "slot", _OWN + "place", "doc_id").select(*[F.col(f"`{c}`") for c in docs.columns if c != slot], *own)
 
 
 def deviation(schedule: DataFrame) -> Column:

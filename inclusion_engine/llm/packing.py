@@ -5,7 +5,9 @@ with random signs into few dimensions.  Documents are range-sorted by the Hilber
 key of their points and packed one after another along the curve, so neighbours
 in a training sequence have like words.  Each range of the curve is packed by
 one task into full sequences; the rest of a range is cut at powers of two, so
-that no sequence needs padding.
+that no sequence needs padding.  Where the documents carry the slots of a schedule,
+these go before the curve: sequences follow the schedule, and the curve orders the
+documents of a slot.
 
 Token ids of a chunk (white space and the word after it) do not depend on what
 stands around it under the byte-level tokenizer, so each distinct chunk of a
@@ -35,6 +37,8 @@ DIMENSIONS, BITS = 4, 10
 TIE_BITS = 63 - DIMENSIONS * BITS
 SAMPLE_PER_RANGE = 64
 CACHE = 600_000
+#: A slot stands above so many bits of the curve.
+SLOT_SHIFT = 32
 SLOT_BITS = 20
 JOINED = 500
 _CHUNK = np.random.default_rng(0xC41).integers(1, 2**63, 256, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -215,7 +219,7 @@ def _keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.record_batch([pa.array(curve_keys(chunk_hashes(buf, start), np.searchsorted(start, offs), part.column(0)))], names=["key"])
 
 
-def _tokens(path: str, bounds: np.ndarray):
+def _tokens(path: str, bounds: np.ndarray, ordered: bool = False):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = None
         for batch in batches:
@@ -223,6 +227,8 @@ def _tokens(path: str, bounds: np.ndarray):
                 encoder = encoder or Encoder(path)
                 flat, count, h, first = encoder.encode(*tb.column_bytes(part.column(1)))
                 key = curve_keys(h, first, part.column(0))
+                if ordered:
+                    key = (part.column(2).to_numpy(zero_copy_only=False).astype(np.int64) << SLOT_SHIFT) | (key >> (63 - SLOT_SHIFT))
                 wide = encoder.tokenizer.get_vocab_size() > 65536
                 size = 4 if wide else 2
                 raw = pa.py_buffer(flat.astype(np.uint32 if wide else np.uint16).tobytes())
@@ -237,7 +243,9 @@ def _tokens(path: str, bounds: np.ndarray):
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long"
 
 
-def _pack(most: int):
+def _pack(most: int, ordered: bool = False):
+    """``ordered``: a stretch's sequences are its own and numbered from it."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         names = [x.split()[0] for x in PIECES.split(", ")]
         context = TaskContext.get()
@@ -249,8 +257,27 @@ def _pack(most: int):
             out.clear()
             return made
 
+        def rest() -> None:
+            """What is left over: sequences at powers of two."""
+            nonlocal sequence, fill
+            while fill:
+                room, offset = 1 << (fill.bit_length() - 1), 0
+                fill -= room
+                while offset < room:
+                    d, x, s, k, total = held.pop(0)
+                    take = min(k, room - offset)
+                    out.append((d, s, take, zlib.crc32(x[:take].astype("<u4").tobytes()), total, sequence, offset))
+                    offset += take
+                    if take < k:
+                        held.insert(0, (d, x[take:], s + take, k - take, total))
+                sequence += 1
+
+        stretch = None
         for batch in batches:
-            for doc, size, raw in zip(batch.column(0).to_pylist(), batch.column(3).to_pylist(), batch.column(4), strict=True):
+            for doc, where, size, raw in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), batch.column(3).to_pylist(), batch.column(4), strict=True):
+                if ordered and where != stretch:
+                    rest()
+                    stretch, sequence = where, where << 40
                 ids = np.frombuffer(raw.as_buffer(), dtype="<u2" if size == 2 else "<u4")
                 at, n = 0, len(ids)
                 while at < n:
@@ -266,34 +293,31 @@ def _pack(most: int):
                         sequence, fill = sequence + 1, 0
                 if len(out) >= 20000:
                     yield table()
-        # the rest: sequences at powers of two
-        while fill:
-            room, offset = 1 << (fill.bit_length() - 1), 0
-            fill -= room
-            while offset < room:
-                d, x, s, k, total = held.pop(0)
-                take = min(k, room - offset)
-                out.append((d, s, take, zlib.crc32(x[:take].astype("<u4").tobytes()), total, sequence, offset))
-                offset += take
-                if take < k:
-                    held.insert(0, (d, x[take:], s + take, k - take, total))
-            sequence += 1
+        rest()
         if out:
             yield table()
 
     return run
 
 
-def packed(docs: DataFrame, path: str, most: int = 1024) -> DataFrame:
-    """The pieces of all documents (doc_id, text), in sequences of at most ``most`` ids (a power of two)."""
+def packed(docs: DataFrame, path: str, most: int = 1024, slot: str | None = None) -> DataFrame:
+    """The pieces of all documents (doc_id, text), in sequences of at most ``most`` ids (a power of two).
+
+    ``slot``: a column of slots from 0 to 2 ** 31 - 1, not null; sequence ids then ascend with the slots.
+    """
     if most & (most - 1):
         raise ValueError("the sequence length must be a power of two")
-    docs = docs.select("doc_id", "text")
+    docs = docs.select("doc_id", "text", *[F.col(slot).cast("long").alias("slot")] * bool(slot))
     parts = partitions(docs.sparkSession)
-    every = max(1, docs.count() // (SAMPLE_PER_RANGE * parts))
-    # places of the cuts only; all rows are packed
-    sample = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(every)) == 0).mapInArrow(tb.tidy(_keys), "key long").toPandas()["key"].to_numpy()
     stretches = 4 * parts
-    bounds = np.unique(np.quantile(sample, np.arange(1, stretches) / stretches, method="nearest")) if len(sample) else np.zeros(0, dtype=np.int64)
-    tokens = docs.mapInArrow(tb.tidy(_tokens(path, bounds)), "doc_id long, key long, stretch long, size int, ids binary")
-    return tokens.repartition(parts, "stretch").sortWithinPartitions("stretch", "key", "doc_id").mapInArrow(tb.tidy(_pack(most)), PIECES)
+    if slot:
+        # slots hold about the same text each
+        slots = (docs.agg(F.max("slot")).first()[0] or 0) + 1
+        bounds = np.unique(np.arange(1, stretches) * slots // stretches) << SLOT_SHIFT
+    else:
+        every = max(1, docs.count() // (SAMPLE_PER_RANGE * parts))
+        # places of the cuts only; all rows are packed
+        sample = docs.where(F.pmod(F.xxhash64("doc_id"), F.lit(every)) == 0).mapInArrow(tb.tidy(_keys), "key long").toPandas()["key"].to_numpy()
+        bounds = np.unique(np.quantile(sample, np.arange(1, stretches) / stretches, method="nearest")) if len(sample) else np.zeros(0, dtype=np.int64)
+    tokens = docs.mapInArrow(tb.tidy(_tokens(path, bounds, bool(slot))), "doc_id long, key long, stretch long, size int, ids binary")
+    return tokens.repartition(parts, "stretch").sortWithinPartitions("stretch", "key", "doc_id").mapInArrow(tb.tidy(_pack(most, bool(slot))), PIECES)
