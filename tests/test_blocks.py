@@ -83,3 +83,12 @@ def test_invalid_masks(spark, nulls):
     bad = {k for k, m in enumerate(every) if sides.violators(m).take(1)}
     began = time.perf_counter()
     assert sides.invalid(every) == bad and time.perf_counter() - began < 60
+
+
+def test_maximal_masks_come_to_the_driver(spark):
+    """Of 2 ** 10 masks of a vector only the maximal ones."""
+    rng = random.Random(2)
+    names = [f"c{k}" for k in range(10)]
+    rows = spark.createDataFrame([tuple(rng.randrange(2) for _ in names) for _ in range(3000)] + [(0,) * 10], ", ".join(f"{c} int" for c in names))
+    sides = Sides(rows, rows, unary((c, c) for c in names))
+    assert sides.families_of([(0,) * 10, (7,) * 10], 1023) == [[1023], []]
