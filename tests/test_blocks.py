@@ -92,3 +92,19 @@ def test_maximal_masks_come_to_the_driver(spark):
     rows = spark.createDataFrame([tuple(rng.randrange(2) for _ in names) for _ in range(3000)] + [(0,) * 10], ", ".join(f"{c} int" for c in names))
     sides = Sides(rows, rows, unary((c, c) for c in names))
     assert sides.families_of([(0,) * 10, (7,) * 10], 1023) == [[1023], []]
+
+
+def test_large_sides_are_read_as_they_are(spark, monkeypatch):
+    """A near miss whose copies are neither reduced nor written, tested mask by mask."""
+    from inclusion_engine import workloads as w
+    from inclusion_engine.plans import sides as s
+    from inclusion_engine.plans.baselines.levelwise import levelwise
+
+    monkeypatch.setattr(s, "LARGE", 100)
+    x = w.near_miss(spark, "/root/testdata/sf0.001", 4)
+    sides = s.Sides(x.left, x.right, x.unary).stored()
+    assert not hasattr(sides.right, "_written_path") and sides.right.count() == 4 * x.left.count()
+    assert sides.invalid([15, 7, 11, 3]) == {0}
+    assert max_inclusions(x.left, x.right, x.unary, "refine").masks == [7, 11, 13, 14] == levelwise(x.left, x.right, x.unary).masks
+    plan = sides.violators(7)._jdf.queryExecution().optimizedPlan().toString()
+    assert "Union" not in plan
