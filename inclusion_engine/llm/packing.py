@@ -307,7 +307,7 @@ def packed(docs: DataFrame, path: str, most: int = 1024, slot: str | None = None
     """
     if most & (most - 1):
         raise ValueError("the sequence length must be a power of two")
-    docs = docs.select("doc_id", "text", *[F.col(slot).cast("long").alias("slot")] * bool(slot))
+    docs = docs.select("doc_id", "text", *([F.col(slot).cast("long").alias("slot")] if slot else []))
     parts = partitions(docs.sparkSession)
     stretches = 4 * parts
     if slot:
