@@ -159,8 +159,9 @@ class Template:
         close = [(i - p, i - p + n) for p in spots if any(0 <= p + d < n and words[k] == self.words[p + d] for k, d in beside)] + [(i - spots[-1] - m, i - spots[0] + n + m) for m in (n // 4, n)]
         for x, y in [*close, (low, high)]:
             x, y = max(low, x), min(high, y)
-            pairs = align(words[x:y], self.words) if y - x >= self.least else []
-            if len(pairs) < self.least:
+            count = Counter(words[x:y])
+            # no alignment matches a word more often than both have it
+            if sum(min(k, count[w]) for w, k in self.count.items()) < self.least or len(pairs := align(words[x:y], self.words)) < self.least:
                 continue
             first, last, matched = x + pairs[0][0], x + pairs[-1][0], len(pairs)
             # a wider stretch has to match more, and what it adds must not be strewn: that is another text
