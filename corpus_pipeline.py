@@ -17,7 +17,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from inclusion_engine.llm import mixing, ngram_join, packing, secrets_scan, toxicity
-from inclusion_engine.llm.shared import forget, table, written
+from inclusion_engine.llm.shared import forget, small_batches, table, written
 
 #: The column of the slots of the schedule.
 SLOT = "mix_slot"
@@ -25,11 +25,13 @@ SLOT = "mix_slot"
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the fitted grammar scores below its threshold."""
+    small_batches(spark)
     return toxicity.drop_toxic(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The document with the smallest doc_id of each group."""
+    small_batches(spark)
     return ngram_join.drop_near_duplicates(docs)
 
 
@@ -47,6 +49,7 @@ def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The pieces of all documents in sequences of 1024 tokens, which follow the schedule where there is one."""
     from inclusion_engine import _tokenizer_assets
 
+    small_batches(spark)
     return packing.packed(docs, _tokenizer_assets.path("byte_bpe_50k.json"), slot=SLOT if SLOT in docs.columns else None)
 
 

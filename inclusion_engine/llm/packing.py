@@ -37,6 +37,10 @@ DIMENSIONS, BITS = 4, 10
 TIE_BITS = 63 - DIMENSIONS * BITS
 SAMPLE_PER_RANGE = 64
 CACHE = 600_000
+#: Remembered ids for each remembered chunk, on average, at most.
+CACHE_IDS = 8
+#: Text bytes that are encoded at once: the arrays of a slice take some 25 times as many.
+SLICE = 500_000
 #: A slot stands above so many bits of the curve.
 SLOT_SHIFT = 32
 SLOT_BITS = 20
@@ -154,7 +158,7 @@ class Encoder:
 
     def encode(self, buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """The ids of all texts one after another, each text closed by id 0; the number of ids of each text; the hashes of the chunks, and each text's first one."""
-        if len(self.known) > CACHE:
+        if len(self.known) > CACHE or len(self.ids) > CACHE * CACHE_IDS:
             self._clear()
         raw = buf.tobytes()
         # an added token is matched before words are split, so no cut may fall into one
@@ -213,7 +217,7 @@ def curve_keys(h: np.ndarray, first: np.ndarray, ids: pa.Array) -> np.ndarray:
 
 def _keys(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        for part in tb.slices(batch):
+        for part in tb.slices(batch, SLICE):
             buf, offs = tb.column_bytes(part.column(1))
             start = chunk_starts(buf, offs)
             yield pa.record_batch([pa.array(curve_keys(chunk_hashes(buf, start), np.searchsorted(start, offs), part.column(0)))], names=["key"])
@@ -223,7 +227,7 @@ def _tokens(path: str, bounds: np.ndarray, ordered: bool = False):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = None
         for batch in batches:
-            for part in tb.slices(batch):
+            for part in tb.slices(batch, SLICE):
                 encoder = encoder or Encoder(path)
                 flat, count, h, first = encoder.encode(*tb.column_bytes(part.column(1)))
                 key = curve_keys(h, first, part.column(0))

@@ -39,6 +39,8 @@ from .context_tree import held_out
 
 SAMPLE_LABELLED = 6000
 THRESHOLD = 0.7
+#: Text bytes that drop_toxic reads at once.
+CLEAN_SLICE = 500_000
 #: Bytes of a learnt stem, the shares of words at which it is tried, and how many toxic documents it must find.
 STEM_BYTES = (4, 10)
 STEM_SHARES = (0.004, 0.007, 0.01, 0.015)
@@ -444,7 +446,7 @@ def _clean(classifier: Classifier, text: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         lexicon, machine = Lexicon(classifier.learnt), grammar()
         for batch in batches:
-            for part in tb.slices(batch):
+            for part in tb.slices(batch, CLEAN_SLICE):
                 keep = [classifier.score(x) < THRESHOLD for x in _reads(part, lexicon, machine, text)]
                 yield part.filter(pa.array(keep, pa.bool_()))
 
